@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import jaccard, licenses, packing, pii, sharding, sketches, warc
+from . import decontamination, jaccard, licenses, packing, pii, sharding, sketches, warc
 
 QUERIES = {
     "op1_sharding": sharding.op1_sharding,
     "op3_licenses": licenses.op3_licenses,
     "op4_pii": pii.op4_pii,
     "op6_packing": packing.op6_packing,
+    "op7_decontamination": decontamination.op7_decontamination,
     "op8_jaccard": jaccard.op8_jaccard,
     "op9_fingerprints": sketches.op9_fingerprints,
     "op10_warc": warc.op10_warc,
