@@ -127,7 +127,18 @@ def redact(text: Column, found: Column) -> Column:
         )
 
     rest = lambda acc: F.concat(acc["out"], F.substring(text, acc["end"].cast("int") + 1, F.length(text)))
-    return F.when(F.size(found) > 0, F.aggregate(found, start, step, rest)).otherwise(text)
+    return let(found, lambda f: F.when(F.size(f) > 0, F.aggregate(f, start, step, rest)).otherwise(text))
+
+
+def redacted(docs: DataFrame) -> DataFrame:
+    """All rows and columns of `docs`, texts redacted and n_chars, where there is one, counted anew; null texts stay null."""
+    parts = docs.select("*", *[spans(F.coalesce("text", F.lit("")), k).alias(f"_{k}") for k in KINDS])
+    order = lambda a, b: F.when(a["start"] != b["start"], F.when(a["start"] < b["start"], -1).otherwise(1)).otherwise(a["kind"] - b["kind"])
+    found = F.array_sort(F.concat(*[f"_{k}" for k in KINDS]), order)
+    parts = parts.withColumn("text", redact(F.col("text"), found))
+    if "n_chars" in docs.columns:
+        parts = parts.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return parts.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontamination, jaccard, licenses, packing, pii, sharding, sketches, warc
+from . import decontamination, jaccard, licenses, packing, pii, sharding, sketches, toxicity, warc
 
 QUERIES = {
     "op1_sharding": sharding.op1_sharding,
     "op3_licenses": licenses.op3_licenses,
     "op4_pii": pii.op4_pii,
+    "op5_toxicity": toxicity.op5_toxicity,
     "op6_packing": packing.op6_packing,
     "op7_decontamination": decontamination.op7_decontamination,
     "op8_jaccard": jaccard.op8_jaccard,
