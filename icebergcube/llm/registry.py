@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontamination, jaccard, licenses, packing, pii, sharding, sketches, toxicity, warc
+from . import chat, decontamination, jaccard, licenses, packing, pii, sharding, sketches, toxicity, warc
 
 QUERIES = {
     "op1_sharding": sharding.op1_sharding,
+    "op2_chat": chat.op2_chat,
     "op3_licenses": licenses.op3_licenses,
     "op4_pii": pii.op4_pii,
     "op5_toxicity": toxicity.op5_toxicity,
