@@ -8,7 +8,9 @@ from pyspark.sql import functions as F
 from .common import materialise, ranked, table
 
 SHARDS = 40
-ROUNDS = 4
+ROUNDS = 8
+#: While labels move a shard may hold this share of its quota; the last step evens counts exactly.
+SLACK = 1.05
 
 
 def quotas(flow: dict[tuple[int, int], int], load: list[int], cap: float, sweeps: int = 30) -> list[float]:
@@ -53,7 +55,7 @@ def propagate(nodes: DataFrame, links: DataFrame, shards: int = SHARDS, rounds:
         flow = {k: n for k, n in flow.items() if k[0] != k[1]}
         if not flow:
             break
-        share = quotas(flow, load, cap)
+        share = quotas(flow, load, cap * SLACK)
         admit = F.element_at(F.array(*[F.lit(float(x)) for x in share]), F.col("want") + 1)
         draw = F.pmod(F.xxhash64("lead", F.lit(1000 + k)), F.lit(1 << 20)) / float(1 << 20)
         moved = wish.select("node", F.when(draw < admit, F.col("want")).otherwise(F.col("was")).alias("now"))
