@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import math
+import os
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,9 +19,17 @@ _LOCAL: dict[str, str] = {}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    reach(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def reach(spark: SparkSession) -> None:
+    """Lets Python workers of a local session import this package from wherever the driver found it."""
+    root, env = str(Path(__file__).resolve().parents[2]), spark.sparkContext.environment
+    if root not in env.get("PYTHONPATH", "").split(os.pathsep):
+        env["PYTHONPATH"] = os.pathsep.join(x for x in (root, env.get("PYTHONPATH", "")) if x)
+
+
 def work_dir(spark: SparkSession) -> str:
     """The shared folder named by spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
@@ -54,10 +65,18 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
-def release(df: DataFrame) -> None:
-    """Deletes what materialise wrote; only for steps that no later plan reads."""
-    if getattr(df, "work_path", None):
-        remove(df.sparkSession, df.work_path)
+def release(*steps: DataFrame | str) -> None:
+    """Deletes what materialise wrote (or a path) once no later plan reads it, and lets Spark's cleaner drop the shuffle
+    files of plans that nothing refers to any more."""
+    spark = None
+    for step in steps:
+        path = step if isinstance(step, str) else getattr(step, "work_path", None)
+        spark = SparkSession.active()
+        if path:
+            remove(spark, path)
+    if spark is not None:
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
 
 
 def ranked(df: DataFrame, key: str, row_id: str, rows: int, out: str, first=None, per_bucket: int = 250_000) -> DataFrame:
@@ -97,7 +116,7 @@ def connected_components(edges: DataFrame, name: str = "cc", max_rounds: int = 6
         small = small.select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         nxt = materialise(small, name)
         now = tuple(nxt.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        release(current)
+        remove(current.sparkSession, current.work_path)
         current = nxt
         if now == mark:
             break
