@@ -6,6 +6,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ..runtime import reach
+
 _LINE = "lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey"
 _FIVE = "l_returnflag, l_linestatus, p_type, o_orderpriority, c_mktsegment"
 _PRICE = "CAST(l_extendedprice AS DECIMAL(14,2))"
@@ -64,4 +66,5 @@ def views(spark: SparkSession, sf_dir: str, text: str) -> str:
 
 def fact(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """The fact as one plan: column-pruned scans and equi-joins; join strategies are left to the planner."""
+    reach(spark)
     return spark.sql(views(spark, sf_dir, sql(name, "spark")))
