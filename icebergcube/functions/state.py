@@ -139,10 +139,6 @@ class State:
     def merged(self) -> list[Column]:
         return [MERGE[how](n).alias(n) for n, _, how in self.fields]
 
-    def tuples(self, df: DataFrame, keys: list[str]) -> DataFrame:
-        """Every tuple as a summary of one; the same columns as summarise gives."""
-        return df.select(*keys, *[e.alias(n) for n, e, _ in self.fields])
-
     def summarise(self, df: DataFrame, keys: list[str]) -> DataFrame:
         return df.groupBy(*keys).agg(*self.raw())
 

@@ -34,8 +34,8 @@ def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None
     own = spec.relevant(df)
     order = order or order_dims(own, dims)[0]
     report = RunReport("partition_wise", scans=len(dims))
-    rows = materialise(state.tuples(own, list(dims)).select(F.lit(full(dims)).alias("gid"), *dims, *state.names), "tuples")
-    apex = materialise(rows.groupBy("gid").agg(*state.merged()), "apex")
+    rows = own.select(F.lit(full(dims)).alias("gid"), *dims, "m")
+    apex = materialise(state.summarise(rows, ["gid"]), "apex")
     apex = apex.select("gid", *[F.lit(None).cast(rows.schema[d].dataType).alias(d) for d in dims], *state.names)
     out = [apex.where(state.output)]
     report.candidates.append(apex.count())
@@ -45,8 +45,8 @@ def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None
         if not going:
             break
         dealt = rows.withColumn("gid", F.explode(extend(order, dims)))
-        keyed = dealt.select("gid", *masked(dims, F.col("gid")), *state.names)
-        header = materialise(state.merge(keyed, ["gid", *dims]), f"header{g + 1}")
+        keyed = dealt.select("gid", *masked(dims, F.col("gid")), "m")
+        header = materialise(state.summarise(keyed, ["gid", *dims]), f"header{g + 1}")
         out.append(header.where(state.output))
         n, m = header.agg(F.count(F.lit(1)), F.count_if(state.live)).first()
         report.candidates.append(n)
