@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import connected_components, materialise, new_path, table
+from .common import connected_components, materialise, new_path, release, table
 from .textnum import chunks, mix, shingle_sets
 
 #: Sets of at most so many shingles meet by pairs of their lowest hashes, larger ones by whole segments.
@@ -21,9 +21,15 @@ SMALL = 47
 #: A band ends at this multiple of its first size.
 BAND = 1.3
 #: Bits of a signature.
-BITS = 1024
+BITS = 4096
 #: Members of a tile that are compared in one block.
 BLOCK = 256
+#: (one tile of so many, partners for each member): early passes join most components, the last leaves nothing untested.
+PASSES = ((64, 1), (8, 2), (1, 1 << 30))
+#: Pairs that a task remembers as sent.
+SEEN = 200_000
+#: Signatures that a task gathers before it ties equal ones and sends them.
+GATHER = 400_000
 #: Words of 64 bits in the filter of documents whose sets are fetched: 8 MB at any input size.
 FILTER_WORDS = 1 << 20
 
@@ -77,7 +83,7 @@ def bands(percent: int) -> Bands:
     return Bands(percent)
 
 
-@lru_cache(4096)
+@lru_cache(64)
 def _pairs(p: int) -> tuple[np.ndarray, np.ndarray]:
     c = np.array(list(combinations(range(p), 2)), np.int64).reshape(-1, 2)
     return c[:, 0], c[:, 1]
@@ -96,6 +102,12 @@ def low_pairs(values: np.ndarray, percent: int, salt: int) -> np.ndarray:
     return mix(mix(values[i] + np.uint64(salt)) * np.uint64(3) + values[j])
 
 
+def low_singles(values: np.ndarray, percent: int, salt: int) -> np.ndarray:
+    """Signatures of a large set with too many empty segments: linked sets share one of their lowest n - ceil(t n) + 1 hashes."""
+    n = len(values)
+    return mix(values[: n - -(-percent * n // 100) + 1] + np.uint64(salt * 2 + 1))
+
+
 def segment_signs(values: np.ndarray, bounds: np.ndarray, rows: np.ndarray, band: np.ndarray, b: Bands) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(signature, row, sparse rows): one signature per segment of the hash range that is not empty."""
     size = bounds[rows + 1] - bounds[rows]
@@ -117,10 +129,10 @@ def segment_signs(values: np.ndarray, bounds: np.ndarray, rows: np.ndarray, band
 
 
 def signatures(n: int, percent: int):
-    """Batches of (doc_id, key, text) -> kind 0: (doc_id, set, size, key); 1: (signature, set); 2: (signature, set, the batch's lowest set).
+    """Batches of (doc_id, key, text) -> kind 0: (doc_id, set, size, key); 1: (signature, set); 2: (signature, set, lowest set).
 
-    Inside a batch a signature's further sets are tied to the lowest one at once, and equal sets count
-    once, so a hot signature reaches the shuffle with a row per batch.
+    Among the signatures gathered at once the further sets of one are tied to its lowest set, and a task counts
+    equal sets once, so a hot signature reaches the shuffle with a row per gathering.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -133,8 +145,20 @@ def signatures(n: int, percent: int):
             arrays += [pa.nulls(m, pa.int64())] * (4 - len(arrays))
             return pa.RecordBatch.from_arrays([pa.array(np.full(m, kind, np.int32)), *arrays], names=list(names))
 
+        def tie(signs: list[np.ndarray], refs: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+            sign, ref = np.concatenate(signs), np.concatenate(refs)
+            order = np.lexsort((ref.view(np.int64), sign))
+            sign, ref = sign[order], ref[order]
+            head = np.ones(len(sign), bool)
+            head[1:] = sign[1:] != sign[:-1]
+            yield out(1, sign[head], ref[head])
+            rest = np.flatnonzero(~head)
+            if len(rest):
+                lowest = np.flatnonzero(head)[np.cumsum(head)[rest] - 1]
+                yield out(2, sign[rest], ref[rest], ref[lowest])
+
+        signs, refs = [], []
         for batch in batches:
-            signs, refs = [], []
             for first, end, data, offsets in chunks(batch.column(2)):
                 values, bounds = shingle_sets(data, offsets, n)
                 size = np.diff(bounds)
@@ -153,23 +177,16 @@ def signatures(n: int, percent: int):
                     s, row, sparse = segment_signs(values, bounds, rows, band, b)
                     signs.append(s)
                     refs.append(ref[row])
-                    for k in sparse:  # too many empty segments to be sure: pairs of low hashes, in the band's own space
+                    for k in sparse:  # in the band's own space
                         r = rows[k]
-                        s = low_pairs(values[bounds[r] : bounds[r + 1]], percent, int(band[k]))
+                        s = low_singles(values[bounds[r] : bounds[r + 1]], percent, int(band[k]))
                         signs.append(s)
                         refs.append(np.full(len(s), ref[r]))
-            if not signs:
-                continue
-            sign, ref = np.concatenate(signs), np.concatenate(refs)
-            order = np.lexsort((ref.view(np.int64), sign))
-            sign, ref = sign[order], ref[order]
-            head = np.ones(len(sign), bool)
-            head[1:] = sign[1:] != sign[:-1]
-            yield out(1, sign[head], ref[head])
-            rest = np.flatnonzero(~head)
-            if len(rest):
-                lowest = np.flatnonzero(head)[np.cumsum(head)[rest] - 1]
-                yield out(2, sign[rest], ref[rest], ref[lowest])
+                if sum(map(len, signs)) >= GATHER:
+                    yield from tie(signs, refs)
+                    signs, refs = [], []
+        if signs:
+            yield from tie(signs, refs)
 
     return run
 
@@ -236,31 +253,57 @@ def verify(percent: int):
     return run
 
 
-def tile_blocks(percent: int):
-    """Rows of one (tile, block pair) after another -> pairs of different components that the bit counts allow."""
+def tile_blocks(percent: int, limit: int):
+    """Rows of one (tile, block pair) after another -> for each member its `limit` most promising partners of other
+    components that the bit counts allow; a pair that the task has sent already is not sent again."""
 
-    def flush(rows: list[tuple]) -> tuple[np.ndarray, np.ndarray]:
-        ref, part, n, bits, side = (np.array(x) for x in zip(*[(r[3], r[4], r[5], np.frombuffer(r[6], np.uint64), r[7]) for r in rows], strict=True))
+    def compare(ref, part, n, bits, side) -> np.ndarray:
         left, right = np.flatnonzero(side <= 0), np.flatnonzero(side >= 0)
-        out = []
-        for i in left:
-            js = right[(part[right] != part[i]) & (ref[right] != ref[i])]
-            js = js[(100 * np.minimum(n[js], n[i])) >= percent * np.maximum(n[js], n[i])]
-            if len(js):
-                out += [(ref[i], ref[j]) for j in js[enough(overlap_at_most(bits[i], bits[js], n[i], n[js]), n[i], n[js], percent)]]
-        pairs = np.array(out, np.int64).reshape(-1, 2)
-        return pairs.min(1), pairs.max(1)
+        nl, nr = n[left][:, None], n[right][None, :]
+        may = (part[left][:, None] != part[right][None, :]) & (100 * np.minimum(nl, nr) >= percent * np.maximum(nl, nr))
+        if not may.any():
+            return np.zeros((0, 2), np.int64)
+        ones = np.bitwise_count(bits).sum(1, dtype=np.int64)
+        both = np.bitwise_count(bits[left][:, None, :] & bits[right][None, :, :]).sum(2, dtype=np.int64)
+        most = np.minimum(nl - ones[left][:, None] + both, nr - ones[right][None, :] + both)
+        may &= enough(most, nl, nr, percent)
+        like = np.where(may, most / (nl + nr - most), -1.0)
+        pick = np.zeros_like(may)
+        for axis in (0, 1):
+            many = may.sum(axis)
+            if many.max(initial=0) > limit:
+                rank = np.argsort(np.argsort(-like, axis=axis, kind="stable"), axis=axis)
+                pick |= may & (rank < limit)
+            else:
+                pick |= may
+        i, j = np.nonzero(pick)
+        return np.stack([np.minimum(ref[left[i]], ref[right[j]]), np.maximum(ref[left[i]], ref[right[j]])], 1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+        held: list[np.ndarray] = []
+        sent: set[tuple[int, int]] = set()
         for batch in batches:
-            for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if held and held[0][:3] != r[:3]:
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in flush(held)], names=["a", "b"])
-                    held = []
-                held.append(r)
+            numbers = np.stack([c.to_numpy(zero_copy_only=False).astype(np.int64) for c in batch.columns[:7]], 1)
+            bits = np.frombuffer(b"".join(batch.column(7).to_pylist()), np.int64).reshape(len(numbers), -1)
+            rows = np.concatenate([*held, np.concatenate([numbers, bits], 1)])
+            new = np.flatnonzero((rows[1:, :3] != rows[:-1, :3]).any(1)) + 1
+            found = [_compare(rows[i:j]) for i, j in zip([0, *new[:-1]], new, strict=True) if j - i > 1] if len(new) else []
+            held = [rows[new[-1] :] if len(new) else rows]
+            yield _rows(found, sent)
         if held:
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in flush(held)], names=["a", "b"])
+            yield _rows([_compare(held[0])], sent)
+
+    def _compare(rows: np.ndarray) -> np.ndarray:
+        return compare(rows[:, 3], rows[:, 4], rows[:, 5], np.ascontiguousarray(rows[:, 7:]).view(np.uint64), rows[:, 6])
+
+    def _rows(found: list[np.ndarray], sent: set[tuple[int, int]]) -> pa.RecordBatch:
+        pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
+        new = [p not in sent for p in map(tuple, pairs.tolist())]
+        if len(sent) > SEEN:
+            sent.clear()
+        sent.update(map(tuple, pairs.tolist()))
+        pairs = pairs[np.array(new, bool)]
+        return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy())], names=["a", "b"])
 
     return run
 
@@ -282,12 +325,39 @@ def linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return full.select("a", "b", "x1", "x2", "s1", "s2").mapInArrow(verify(percent), "a long, b long")
 
 
+def joined_parts(parts: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after further links, worked out between components: one edge for each pair of them."""
+    at = lambda s: parts.select(F.col("node").alias(f"n{s}"), F.col("component").alias(f"p{s}"))
+    new = links.join(at(1), F.col("a") == F.col("n1"), "left").join(at(2), F.col("b") == F.col("n2"), "left")
+    new = materialise(new.select("a", "b", F.coalesce("p1", "a").alias("u"), F.coalesce("p2", "b").alias("v")), "edges")
+    merged = connected_components(new.select(F.col("u").alias("a"), F.col("v").alias("b")).distinct())
+    fresh = new.select(F.col("a").alias("node"), F.col("u").alias("component")).union(new.select("b", "v"))
+    every = parts.union(fresh).distinct()
+    top = merged.select(F.col("node").alias("_from"), F.col("component").alias("_to"))
+    return every.join(top, F.col("component") == F.col("_from"), "left").select("node", F.coalesce("_to", "component").alias("component"))
+
+
+def mixed_tiles(full: DataFrame, parts: DataFrame, sets: DataFrame) -> DataFrame:
+    """Members of tiles that hold several components, dealt into pairs of blocks of at most about BLOCK members."""
+    placed = full.join(parts, F.col("ref") == F.col("node"), "left").select("sign", "ref", F.coalesce("component", "ref").alias("part"))
+    per = placed.groupBy("sign").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.count(F.lit(1)).alias("members")).where("p0 <> p1")
+    mixed = placed.join(per.select("sign", "members"), "sign").join(sets.select("ref", "n", "bitmap"), "ref")
+    blocks = F.greatest(F.lit(1), F.ceil(F.col("members") / BLOCK)).cast("int")
+    mixed = mixed.withColumn("block", F.pmod(F.xxhash64("ref", F.lit(7)), blocks).cast("int"))
+    spread = mixed.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    low, high = F.least("block", "other"), F.greatest("block", "other")
+    side = F.when(low == high, 0).when(F.col("block") == low, -1).otherwise(1)
+    dealt = spread.select("sign", low.alias("lo"), high.alias("hi"), "ref", "part", "n", side.alias("side"), "bitmap")
+    return dealt.repartition("sign", "lo", "hi").sortWithinPartitions("sign", "lo", "hi")
+
+
 def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id") -> DataFrame:
     """-> doc_id, n_shingles, component_id, key: one row per row of `docs`; linked sets share the smallest doc_id.
 
     Every link between different sets is found: tiles come from exact counting arguments (see Bands and
-    low_pairs), tiles are first tied as stars, then every tile that still holds several components is
-    compared in blocks across them. Texts without words, and null texts, have no shingles and stay alone;
+    low_pairs). Each set is first compared with the one it shares most tiles with, which joins groups of
+    near copies in a row per set. Tiles that still hold several components are then compared in blocks
+    across them, a few partners per set at first, until a pass leaves no partner untested. Texts without words, and null texts, have no shingles and stay alone;
     rows with equal sets are one class; null doc_ids never name a class unless nothing else can. `key` is a hash of
     text and id that other steps use to address a row.
     """
@@ -300,6 +370,7 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     own.mapInArrow(signatures(n, percent), SIGNS).write.partitionBy("kind").parquet(path)
     signs = spark.read.schema(SIGNS).parquet(path)
     rows = signs.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("ref"), F.col("c").alias("n_shingles"), F.col("d").alias("key"))
+    rows = materialise(rows, "rows")
     reps = materialise(rows.where("ref IS NOT NULL").groupBy("ref").agg(F.min("doc_id").alias("low"), F.min("key").alias("key")), "sets")
     tile = Window.partitionBy("a").orderBy("b")
     heads = signs.where("kind = 1").select("a", "b")
@@ -309,30 +380,30 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     members = wide.where("low <> high AND (before IS NULL OR before <> b)")
     stars = members.select(F.col("a").alias("sign"), F.col("b").alias("ref"), F.col("low").alias("hub"))
     stars = materialise(stars.unionByName(tied.select(F.col("a").alias("sign"), F.col("b").alias("ref"), F.col("c").alias("hub"))), "stars")
-    pairs = stars.where("ref <> hub").select(F.least("ref", "hub").alias("a"), F.greatest("ref", "hub").alias("b")).distinct()
-    pairs = materialise(pairs, "pairs")
-    met = pairs.select(F.col("a").alias("ref")).union(pairs.select(F.col("b").alias("ref"))).distinct()
+    del heads, tied, wide, members, signs
+    release(path)
+    shared = stars.where("ref <> hub").groupBy("ref", "hub").agg(F.count(F.lit(1)).alias("n"))
+    best = shared.groupBy("ref").agg(F.max(F.struct("n", "hub")).alias("best")).select("ref", "best.hub")
+    pairs = materialise(best.select(F.least("ref", "hub").alias("a"), F.greatest("ref", "hub").alias("b")).distinct(), "pairs")
+    met = stars.select("ref").union(stars.select("hub")).distinct()
     words = spark.sparkContext.broadcast(bytes(key_filter(reps.join(met, "ref", "left_semi").select("key"))))
     sets = materialise(own.select("key", "text").mapInArrow(fetch(n, words), SETS).dropDuplicates(["ref"]), "arrays")
     links = materialise(linked(pairs, sets, percent), "links")
     parts = materialise(connected_components(links), "parts")
 
-    full = stars.select("sign", "ref").union(stars.select("sign", F.col("hub").alias("ref"))).distinct()
-    placed = full.join(parts, F.col("ref") == F.col("node"), "left").select("sign", "ref", F.coalesce("component", "ref").alias("part"))
-    per = placed.groupBy("sign").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.count(F.lit(1)).alias("members")).where("p0 <> p1 AND members > 2")
-    mixed = placed.join(per.select("sign", "members"), "sign")
-    mixed = mixed.join(sets.select("ref", "n", "bitmap"), "ref").withColumn("block", F.pmod(F.xxhash64("ref", F.lit(7)), F.greatest(F.lit(1), F.ceil(F.col("members") / BLOCK))).cast("int"))
-    blocks = F.greatest(F.lit(1), F.ceil(F.col("members") / BLOCK)).cast("int")
-    spread = mixed.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    low, high = F.least("block", "other"), F.greatest("block", "other")
-    dealt = spread.select("sign", low.alias("lo"), high.alias("hi"), "ref", "part", "n", "bitmap", F.when(low == high, 0).when(F.col("block") == low, -1).otherwise(1).alias("side"))
-    dealt = dealt.repartition("sign", "lo", "hi").sortWithinPartitions("sign", "lo", "hi")
-    across = dealt.mapInArrow(tile_blocks(percent), "a long, b long").distinct()
-    across = materialise(across.join(pairs, ["a", "b"], "left_anti"), "across")
-    more = linked(across, sets, percent)
-    every = connected_components(links.unionByName(more))
-
-    classed = reps.join(every, F.col("ref") == F.col("node"), "left").select("ref", "low", F.coalesce("component", "ref").alias("root"))
+    full = materialise(stars.select("sign", "ref").union(stars.select("sign", F.col("hub").alias("ref"))).distinct(), "members")
+    release(stars)
+    spare = [full, pairs, sets, links]
+    for share, limit in PASSES:
+        dealt = mixed_tiles(full.where(F.pmod("sign", F.lit(share)) == 0), parts, sets)
+        across = dealt.mapInArrow(tile_blocks(percent, limit), "a long, b long").distinct()
+        more = materialise(across.join(pairs, ["a", "b"], "left_anti"), "across")
+        pairs = pairs.unionByName(more)
+        old, parts = parts, materialise(joined_parts(parts, linked(more, sets, percent)), "parts")
+        spare += [more, old]
+    del dealt, across, more, pairs, old, full, sets, links
+    release(*spare)
+    classed = reps.join(parts, F.col("ref") == F.col("node"), "left").select("ref", "low", F.coalesce("component", "ref").alias("root"))
     roots = classed.groupBy("root").agg(F.min("low").alias("component_id"))
     named = classed.join(roots, "root").select(F.col("ref").alias("set"), "component_id")
     out = rows.join(named, F.col("ref") == F.col("set"), "left")
