@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -22,7 +22,7 @@ WORD_ROWS, CHAR_ROWS = 1 << 16, 1 << 15
 HEADS, TAILS = (3, 4, 5, 6, 7), (3, 5)
 INPUTS = 1 + len(HEADS) + len(TAILS)
 #: The fit's bound: so many labelled documents at most, those of the lowest hashes, and so many bytes of each read in order.
-FIT_DOCS, FIT_BYTES = 3000, 20_000
+FIT_DOCS, FIT_BYTES = 2500, 12_000
 THRESHOLD = 0.3
 EPOCHS, RATE, BATCH = 8, 0.02, 256
 PAD = 0
@@ -143,12 +143,6 @@ class Net:
         return g
 
 
-def padded(tokens: np.ndarray, starts: np.ndarray, count: int) -> tuple[np.ndarray, np.ndarray]:
-    at = starts[:, None] + np.arange(WINDOW)
-    mask = at < count
-    return np.where(mask, at, 0), mask
-
-
 def leaning(docs: list[np.ndarray], label: np.ndarray) -> np.ndarray:
     """Smoothed log odds of each table row between toxic and other documents, scaled to small numbers."""
     has = np.zeros((2, WORD_ROWS + CHAR_ROWS), np.float32)
@@ -161,18 +155,18 @@ def leaning(docs: list[np.ndarray], label: np.ndarray) -> np.ndarray:
     return np.clip(odds / 4, -1, 1).astype(np.float32)
 
 
-def fit(texts: list[bytes], label: np.ndarray, seed: int = 7) -> Net:
+def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed: int = 7) -> Net:
     """Windows inherit their document's label at first; later a toxic document vouches for its strongest windows only,
     and other documents for their strongest and a few more."""
     r = np.random.default_rng(seed)
-    epochs = max(EPOCHS, min(40, EPOCHS * FIT_DOCS // max(1, len(texts))))  # few documents: as many steps
-    size = max(32, min(BATCH, BATCH * len(texts) // FIT_DOCS))
+    epochs = max(EPOCHS, min(40, EPOCHS * FIT_DOCS // max(1, count)))  # few documents: as many steps
+    size = max(32, min(BATCH, BATCH * count // FIT_DOCS))
     docs = []
     for t in texts:
         data = np.frombuffer(t, np.uint8)
         docs.append(features(data, np.array([0, len(data)]))[0])
     label = label.astype(np.int64)
-    if not len(docs) or label.min(initial=1) == label.max(initial=0):
+    if not any(map(len, docs)) or label.min(initial=1) == label.max(initial=0):
         return Net.fresh(seed, np.zeros(WORD_ROWS + CHAR_ROWS, np.float32))
     # half the documents give the other half their leanings, so that none sees its own label in its inputs
     side = r.integers(0, 2, len(docs))
@@ -184,23 +178,28 @@ def fit(texts: list[bytes], label: np.ndarray, seed: int = 7) -> Net:
     rare = often < LEAST_DOCS
     net.p["table"][rare] = 0
     shift = np.stack([np.where(rare, 0, v - net.p["table"][:, 0]) for v in lean]).astype(np.float32)
-    owner, ids, mask = [], [], []
-    for k, d in enumerate(docs):
-        if not len(d):
-            continue
-        at, m = padded(d, window_starts(len(d)), len(d))
-        ids.append(d[at] * m[:, :, None])
-        mask.append(m)
-        owner.append(np.full(len(at), k))
-    ids, mask, owner = np.concatenate(ids), np.concatenate(mask).astype(np.float32), np.concatenate(owner)
+    # all words once, and for each window where it starts and how far its document goes
+    tokens = np.concatenate([np.zeros((1, INPUTS), np.int32), *docs])
+    ends = 1 + np.cumsum([len(d) for d in docs])
+    starts = [window_starts(len(d)) + e - len(d) for d, e in zip(docs, ends, strict=True) if len(d)]
+    owner = np.repeat([k for k, d in enumerate(docs) if len(d)], [len(x) for x in starts])
+    starts, stops = np.concatenate(starts), ends[owner]
+    many = len(docs)
+    del docs
+
+    def gather(pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = starts[pick][None, :] + np.arange(WINDOW)[:, None]
+        inside = at < stops[pick][None, :]
+        return tokens[np.where(inside, at, 0)], inside.astype(np.float32)
+
     weight = np.ones(len(owner), np.float32)
     moment = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in net.p.items() if k != "table"}
     square = np.full(WORD_ROWS + CHAR_ROWS, 1e-8, np.float32)
     step = 0
     for epoch in range(epochs):
         if epoch:
-            logit = np.concatenate([net.forward(ids[k : k + 4096].transpose(1, 0, 2), mask[k : k + 4096].T)[0] for k in range(0, len(ids), 4096)])
-            best = np.full(len(docs), -np.inf)
+            logit = np.concatenate([net.forward(*gather(np.arange(k, min(k + 1024, len(starts)))))[0] for k in range(0, len(starts), 1024)])
+            best = np.full(many, -np.inf)
             np.maximum.at(best, owner, logit)
             top = logit >= best[owner] - 1e-6
             weight = np.where(label[owner] == 1, top | (logit > 0), top | (r.random(len(owner)) < 0.15)).astype(np.float32)
@@ -209,7 +208,7 @@ def fit(texts: list[bytes], label: np.ndarray, seed: int = 7) -> Net:
             pick = chosen[k : k + size]
             step += 1
             y = label[owner[pick]].astype(np.float32)
-            x, m = ids[pick].transpose(1, 0, 2), mask[pick].T
+            x, m = gather(pick)
             e = net.p["table"][x].sum(2)
             e[:, :, 0] += shift[side[owner[pick]][None, :, None], x].sum(2)
             logit, saved = net.run(*[e @ net.p[f"w{d}"] + net.p[f"c{d}"] for d in "fb"], m, True, e)
@@ -290,8 +289,7 @@ def train(docs: DataFrame, labels: DataFrame, limit: int = FIT_DOCS) -> Net:
     chosen = known.orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(limit)
     text = F.substring(F.coalesce("text", F.lit("")).cast("binary"), 1, FIT_BYTES)
     rows = docs.select("doc_id", text.alias("text")).join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "text").toArrow()  # `limit` rows
-    texts = [bytes(t) for t in rows.column("text").to_pylist()]
-    return fit(texts, rows.column("toxic").to_numpy().astype(np.int64))
+    return fit((t.as_buffer() for t in rows.column("text")), len(rows), rows.column("toxic").to_numpy().astype(np.int64))
 
 
 def score(docs: DataFrame, net: Net, keep: list[str]) -> DataFrame:
