@@ -23,6 +23,29 @@ def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, l
     return cells.withColumn("live", state.live).withColumn("good", state.output).select("gid", *spec.dims, "n", "s", "live", "good")
 
 
+def tight_cells(df: DataFrame, spec: IcebergSpec, v: float, bins: BinSpec) -> DataFrame:
+    """Cells that stay live when the crossing bin is capped by the largest value seen in it instead of its edge.
+
+    The cap is a value of the cell, so it is not below any of the values it stands for: as safe, never looser.
+    """
+    edges = bins.edges
+    inside = []
+    for b, e in enumerate(edges):
+        inside.append((F.col("m") >= F.lit(e)) & (F.lit(True) if b == 0 else F.col("m") < F.lit(edges[b - 1])))
+    inside.append(F.col("m") < F.lit(edges[-1]))
+    aggs = [F.count(F.lit(1)).alias("n")]
+    for b, i in enumerate(inside):
+        aggs += [F.count_if(i).alias(f"c{b}"), F.coalesce(F.sum(F.when(i, F.col("m"))), F.lit(0)).alias(f"s{b}"), F.max(F.when(i, F.col("m"))).alias(f"x{b}")]
+    cells = spec.relevant(df).cube(*spec.dims).agg(F.grouping_id().cast("long").alias("gid"), *aggs)
+    live = F.when(F.col("n") < spec.k, False).when(F.col("c0") >= spec.k, True)
+    for b in range(1, len(inside)):
+        count = reduce(lambda x, y: x + y, [F.col(f"c{j}") for j in range(b)])
+        total = reduce(lambda x, y: x + y, [F.col(f"s{j}") for j in range(b)])
+        need = (F.lit(spec.k) - count).cast("decimal(12,0)")
+        live = live.when(count + F.col(f"c{b}") >= spec.k, total + F.col(f"x{b}") * need >= F.lit(money(v)) * F.lit(spec.k))
+    return cells.where(live).select(*spec.dims, "gid", "n")
+
+
 def cell_counts(df: DataFrame, spec: IcebergSpec, v: float, bins: BinSpec | None = None) -> DataFrame:
     """all_cells, live_exact, live_binned, good_cells: one row."""
     exact = topk_avg(df, spec).agg(F.count(F.lit(1)).alias("all_cells"), F.count_if(F.col("top") >= F.lit(money(v)) * F.lit(spec.k)).alias("live_exact"))

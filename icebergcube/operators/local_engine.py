@@ -15,9 +15,10 @@ class Test:
 
     def __init__(self, spec: IcebergSpec, bins: BinSpec | None) -> None:
         avg = [c for c in spec.conditions if c.kind == "avg_ge"]
-        if len(avg) != len(spec.conditions) or len(avg) > 1:
-            raise ValueError("the local engines take a count and at most one avg_ge")
-        self.k = spec.k
+        counts = [int(c.value) for c in spec.conditions if c.kind == "count_ge"]
+        if len(avg) + len(counts) != len(spec.conditions) or len(avg) > 1 or spec.any_of or any(c.strict for c in avg):
+            raise ValueError("the local engines take counts and at most one avg_ge")
+        self.k = max([spec.k, *counts])
         self.v = None if not avg else int(Decimal(str(avg[0].value)) * 100)
         edges = () if self.v is None else (bins or BinSpec.relative(avg[0].value)).edges
         self.edges = [int(e * 100) for e in edges]

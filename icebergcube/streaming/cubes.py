@@ -64,3 +64,24 @@ def enriched(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey", "c_mktsegment")
     s = events(spark, sf_dir).join(c, F.col("user_id") == F.col("c_custkey")).groupBy("c_mktsegment", "event_type").agg(F.count(F.lit(1)).alias("cnt"), F.sum("price").cast("double").alias("total"))
     return drain(s, "complete")
+
+
+def stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Count and sum per event type kept in managed state, one row per key and batch."""
+    import pandas as pd
+
+    def fold(key, frames, state):
+        n, total = state.get if state.exists else (0, 0.0)
+        for pdf in frames:
+            n, total = n + len(pdf), total + float(pdf["value"].sum())
+        state.update((n, total))
+        yield pd.DataFrame({"event_type": [key[0]], "cnt": [n], "total": [round(total, 2)]})
+
+    s = events(spark, sf_dir).select("event_type", "value")
+    out = s.groupBy("event_type").applyInPandasWithState(fold, "event_type string, cnt long, total double", "n long, total double", "append", "NoTimeout")
+    return drain(out)
+
+
+def late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Days that the watermark has closed; what comes later for them is dropped, what is still open is held back."""
+    return drain(windowed(events(spark, sf_dir), F.window("ts", "1 day"), 1, 0).select("start", "event_type", "cnt"))

@@ -136,6 +136,8 @@ register("s01_tumbling", cubes.tumbling, f"SELECT * FROM ({stream_sql('date_trun
 register("s02_sliding", cubes.sliding)
 register("s02_session", cubes.sessions)
 register("s03_running_base", cubes.running_base, "SELECT event_type, user_id, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events GROUP BY ALL")
+register("s04_stateful", cubes.stateful, "SELECT event_type, COUNT(*) AS cnt, round(CAST(SUM(value) AS DOUBLE), 2) AS total FROM events GROUP BY event_type")
+register("s05_late", cubes.late)
 register("s06_static_join", cubes.enriched, "SELECT c_mktsegment, event_type, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events JOIN customer ON user_id = c_custkey GROUP BY ALL")
 
 

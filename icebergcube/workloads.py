@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import uuid
 from functools import reduce
 
@@ -180,6 +181,22 @@ for _n, _w, _v, _k, _b in (
     register(f"b02_bins_{_n}", on(_w, lambda f, w=_w, v=_v, k=_k, b=_b: bound_live(f, w, v, k, b)), bound_sql(_w, _b.edges, _v, _k))
 
 
+def tight_sql(name: str, edges, v: float, k: int) -> str:
+    """The same test capped by the largest value of the crossing bin, from ordered lists of each bin."""
+    d = ", ".join(FACTS[name].dims)
+    inside = [f"price >= {edges[0]}"] + [f"price >= {e} AND price < {u}" for u, e in itertools.pairwise(edges)] + [f"price < {edges[-1]}"]
+    c = [f"COUNT(*) FILTER ({i})" for i in inside]
+    s = [f"COALESCE(SUM(price) FILTER ({i}), 0)" for i in inside]
+    x = [f"MAX(price) FILTER ({i})" for i in inside]
+    cases = [f"WHEN {' + '.join(c[: b + 1])} >= {k} THEN {' + '.join(s[:b])} + {x[b]} * ({k} - ({' + '.join(c[:b])})) >= {k} * {v}" for b in range(1, len(inside))]
+    return f"WITH f AS ({sql(name)}) SELECT {d}, CAST(GROUPING({d}) AS BIGINT) AS gid, COUNT(*) AS n FROM f GROUP BY CUBE({d}) HAVING COUNT(*) >= {k} AND CASE WHEN {c[0]} >= {k} THEN TRUE {' '.join(cases)} END"
+
+
+register("b02_bins_tight", on("W5", lambda f: measures.tight_cells(f, avg_spec("W5", 80000, 20), 80000, BinSpec.relative(80000))), tight_sql("W5", BinSpec.relative(80000).edges, 80000, 20))
+register("m08a_descend_scope", on("W5", lambda f: choose.descendants(prefix_tree_cube(f, avg_spec("W5", 53000, 50)).cells, FACTS["W5"].dims, l_returnflag="R")), f"SELECT * FROM ({cube_sql('W5', avg_having(53000, 50))}) WHERE l_returnflag = 'R' AND gid <> 15")
+register("x10_cube_five_bins", on("W5", lambda f: prefix_tree_cube(f, avg_spec("W5", 56000, 10), BinSpec.graded(56000, 5)).cells), cube_sql("W5", avg_having(56000, 10)))
+
+
 def having(name: str, conds: tuple[Cond, ...], k: int, text: str, method: str = "tree", low: float | None = None, any_of: bool = False):
     spec = IcebergSpec(FACTS[name].dims, "price", conds, k, any_of)
     run = {"tree": prefix_tree_cube, "partition": partition_wise, "level": level_wise}[method]
@@ -202,6 +219,9 @@ CONDITIONS = {
     "b08_conjunction": having("W5", (Cond("avg_ge", 53000), Cond("max_le", 104000), Cond("psum_ge", 1000000)), 20, "COUNT(*) >= 20 AND SUM(price) >= 53000 * COUNT(*) AND MAX(price) <= 104000 AND SUM(price) >= 1000000"),
     "b08a_alternatives": having("W5", (Cond("avg_ge", 60000), Cond("min_ge", 20000)), 10, "COUNT(*) >= 10 AND (SUM(price) >= 60000 * COUNT(*) OR MIN(price) >= 20000)", any_of=True),
     "b08a_output_only": having("W5", (Cond("avg_ge", 53000), Cond("count_le", 200, prune=False)), 10, "COUNT(*) >= 10 AND SUM(price) >= 53000 * COUNT(*) AND COUNT(*) <= 200"),
+    "x16_avg_le": having("W7", (Cond("avg_le", 45000),), 10, "COUNT(*) >= 10 AND SUM(price) <= 45000 * COUNT(*)"),
+    "x18_psum_orders": having("WO", (Cond("psum_ge", 20000000),), 1, "COALESCE(SUM(price) FILTER (price >= 0), 0) >= 20000000", "partition"),
+    "x19_conjunction": having("W5", (Cond("avg_ge", 55000), Cond("max_le", 104500)), 30, "COUNT(*) >= 30 AND SUM(price) >= 55000 * COUNT(*) AND MAX(price) <= 104500", "partition"),
     "x02_q2": having("WP", (Cond("sum_ge", 600000, strict=True),), 50, "COUNT(*) >= 50 AND SUM(price) > 600000", low=-150000),
 }
 for _n, (_q, _o) in CONDITIONS.items():
