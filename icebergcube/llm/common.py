@@ -68,15 +68,13 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 def release(*steps: DataFrame | str) -> None:
     """Deletes what materialise wrote (or a path) once no later plan reads it, and lets Spark's cleaner drop the shuffle
     files of plans that nothing refers to any more."""
-    spark = None
+    spark = SparkSession.active()
     for step in steps:
         path = step if isinstance(step, str) else getattr(step, "work_path", None)
-        spark = SparkSession.active()
         if path:
             remove(spark, path)
-    if spark is not None:
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
 def ranked(df: DataFrame, key: str, row_id: str, rows: int, out: str, first=None, per_bucket: int = 250_000) -> DataFrame:

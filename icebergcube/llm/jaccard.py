@@ -13,8 +13,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import connected_components, materialise, new_path, release, table
-from .textnum import chunks, mix, shingle_sets
+from .common import connected_components, materialise, release, table
+from .textnum import chunks, hand_back, mix, shingle_sets
 
 #: Sets of at most so many shingles meet by pairs of their lowest hashes, larger ones by whole segments.
 SMALL = 47
@@ -25,7 +25,7 @@ BITS = 4096
 #: Members of a tile that are compared in one block.
 BLOCK = 256
 #: (one tile of so many, partners for each member): early passes join most components, the last leaves nothing untested.
-PASSES = ((64, 1), (8, 2), (1, 1 << 30))
+PASSES = ((8, 1), (1, 1 << 30))
 #: Pairs that a task remembers as sent.
 SEEN = 200_000
 #: Signatures that a task gathers before it ties equal ones and sends them.
@@ -33,7 +33,10 @@ GATHER = 400_000
 #: Words of 64 bits in the filter of documents whose sets are fetched: 8 MB at any input size.
 FILTER_WORDS = 1 << 20
 
-SIGNS = "kind int, a long, b long, c long, d long"
+ROWS = "doc_id long, key long, ref long, n_shingles long"
+SIGNS = "a long, b long, c long"
+#: Tasks over which the tied sets of one signature are dealt.
+DEALT = 64
 SETS = "ref long, n int, shingles binary, bitmap binary"
 
 
@@ -128,22 +131,32 @@ def segment_signs(values: np.ndarray, bounds: np.ndarray, rows: np.ndarray, band
     return sign, rows[whose], np.flatnonzero(sparse)
 
 
+def describe(n: int):
+    """Batches of (doc_id, key, text) -> (doc_id, key, set, size); no set without words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first, end, data, offsets in chunks(batch.column(2)):
+                values, bounds = shingle_sets(data, offsets, n)
+                size = np.diff(bounds)
+                yield pa.RecordBatch.from_arrays([batch.column(0)[first:end], batch.column(1)[first:end], pa.array(set_ids(values, bounds), mask=size == 0), pa.array(size)], names=["doc_id", "key", "ref", "n_shingles"])
+
+    return run
+
+
 def signatures(n: int, percent: int):
-    """Batches of (doc_id, key, text) -> kind 0: (doc_id, set, size, key); 1: (signature, set); 2: (signature, set, lowest set).
+    """Batches of texts -> (signature, set, null), or (signature, set, lowest set) for a further set of those gathered at once.
 
-    Among the signatures gathered at once the further sets of one are tied to its lowest set, and a task counts
-    equal sets once, so a hot signature reaches the shuffle with a row per gathering.
+    Only rows of the first kind meet by signature alone, and a task counts equal sets once, so a hot signature
+    brings a row per gathering to one task.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         b, seen = bands(percent), set()
-        names = ("kind", "a", "b", "c", "d")
 
-        def out(kind: int, *cols) -> pa.RecordBatch:
-            m = len(cols[0])
-            arrays = [c if isinstance(c, pa.Array) else pa.array(c.view(np.int64)) for c in cols]
-            arrays += [pa.nulls(m, pa.int64())] * (4 - len(arrays))
-            return pa.RecordBatch.from_arrays([pa.array(np.full(m, kind, np.int32)), *arrays], names=list(names))
+        def out(sign: np.ndarray, ref: np.ndarray, hub: np.ndarray | None = None) -> pa.RecordBatch:
+            hubs = pa.nulls(len(sign), pa.int64()) if hub is None else pa.array(hub.view(np.int64))
+            return pa.RecordBatch.from_arrays([pa.array(sign.view(np.int64)), pa.array(ref.view(np.int64)), hubs], names=["a", "b", "c"])
 
         def tie(signs: list[np.ndarray], refs: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
             sign, ref = np.concatenate(signs), np.concatenate(refs)
@@ -151,19 +164,18 @@ def signatures(n: int, percent: int):
             sign, ref = sign[order], ref[order]
             head = np.ones(len(sign), bool)
             head[1:] = sign[1:] != sign[:-1]
-            yield out(1, sign[head], ref[head])
+            yield out(sign[head], ref[head])
             rest = np.flatnonzero(~head)
             if len(rest):
                 lowest = np.flatnonzero(head)[np.cumsum(head)[rest] - 1]
-                yield out(2, sign[rest], ref[rest], ref[lowest])
+                yield out(sign[rest], ref[rest], ref[lowest])
 
         signs, refs = [], []
         for batch in batches:
-            for first, end, data, offsets in chunks(batch.column(2)):
+            for _, _, data, offsets in chunks(batch.column(0)):
                 values, bounds = shingle_sets(data, offsets, n)
                 size = np.diff(bounds)
                 ref = set_ids(values, bounds)
-                yield out(0, batch.column(0)[first:end], pa.array(ref, mask=size == 0), pa.array(size), batch.column(1)[first:end])
                 fresh = np.array([r not in seen and not seen.add(r) for r in ref.tolist()], bool) & (size > 0)
                 home = b.home(size)
                 small = np.flatnonzero(fresh & (home == 0))
@@ -187,6 +199,8 @@ def signatures(n: int, percent: int):
                     signs, refs = [], []
         if signs:
             yield from tie(signs, refs)
+        del signs, refs, seen
+        hand_back()
 
     return run
 
@@ -235,20 +249,25 @@ def enough(common, na, nb, percent: int):
 def verify(percent: int):
     """Batches of (a, b, both bitmaps and sets) -> linked pairs: bit counts first, then the sorted arrays."""
 
+    def some(batch: pa.RecordBatch) -> pa.RecordBatch:
+        a, b, xa, xb, sa, sb = (c.to_pylist() for c in batch.columns)
+        keep = []
+        for k in range(len(a)):
+            x, y = np.frombuffer(sa[k], np.uint64), np.frombuffer(sb[k], np.uint64)
+            u, v = np.frombuffer(xa[k], np.uint64), np.frombuffer(xb[k], np.uint64)
+            if enough(int(overlap_at_most(u, v, len(x), len(y))), len(x), len(y), percent):
+                small, large = (x, y) if len(x) <= len(y) else (y, x)
+                at = np.searchsorted(large, small)
+                at[at == len(large)] = 0
+                if enough(int((large[at] == small).sum()), len(x), len(y), percent):
+                    keep.append(k)
+        return pa.RecordBatch.from_arrays([pa.array([a[k] for k in keep], pa.int64()), pa.array([b[k] for k in keep], pa.int64())], names=["a", "b"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            a, b, xa, xb, sa, sb = (c.to_pylist() for c in batch.columns)
-            keep = []
-            for k in range(len(a)):
-                x, y = np.frombuffer(sa[k], np.uint64), np.frombuffer(sb[k], np.uint64)
-                u, v = np.frombuffer(xa[k], np.uint64), np.frombuffer(xb[k], np.uint64)
-                if enough(int(overlap_at_most(u, v, len(x), len(y))), len(x), len(y), percent):
-                    small, large = (x, y) if len(x) <= len(y) else (y, x)
-                    at = np.searchsorted(large, small)
-                    at[at == len(large)] = 0
-                    if enough(int((large[at] == small).sum()), len(x), len(y), percent):
-                        keep.append(k)
-            yield pa.RecordBatch.from_arrays([pa.array([a[k] for k in keep], pa.int64()), pa.array([b[k] for k in keep], pa.int64())], names=["a", "b"])
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                yield some(whole.slice(at, 256))
+        hand_back()
 
     return run
 
@@ -292,6 +311,8 @@ def tile_blocks(percent: int, limit: int):
             yield _rows(found, sent)
         if held:
             yield _rows([_compare(held[0])], sent)
+        del held, sent
+        hand_back()
 
     def _compare(rows: np.ndarray) -> np.ndarray:
         return compare(rows[:, 3], rows[:, 4], rows[:, 5], np.ascontiguousarray(rows[:, 7:]).view(np.uint64), rows[:, 6])
@@ -366,22 +387,16 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     spark = docs.sparkSession
     key = F.xxhash64("text", F.col(id_col).cast("long"), F.lit(17))
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), key.alias("key"), "text")
-    path = new_path(spark, "signatures")
-    own.mapInArrow(signatures(n, percent), SIGNS).write.partitionBy("kind").parquet(path)
-    signs = spark.read.schema(SIGNS).parquet(path)
-    rows = signs.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("ref"), F.col("c").alias("n_shingles"), F.col("d").alias("key"))
-    rows = materialise(rows, "rows")
+    rows = materialise(own.mapInArrow(describe(n), ROWS), "rows")
     reps = materialise(rows.where("ref IS NOT NULL").groupBy("ref").agg(F.min("doc_id").alias("low"), F.min("key").alias("key")), "sets")
-    tile = Window.partitionBy("a").orderBy("b")
-    heads = signs.where("kind = 1").select("a", "b")
-    tied = signs.where("kind = 2").select("a", "b", "c")
+    signs = own.select("text").mapInArrow(signatures(n, percent), SIGNS).withColumn("deal", F.when(F.col("c").isNotNull(), F.pmod("b", F.lit(DEALT))).cast("int"))
+    tile = Window.partitionBy("a", "deal").orderBy("b")
     whole = tile.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    wide = heads.select("a", "b", F.first("b").over(whole).alias("low"), F.last("b").over(whole).alias("high"), F.lag("b").over(tile).alias("before"))
-    members = wide.where("low <> high AND (before IS NULL OR before <> b)")
-    stars = members.select(F.col("a").alias("sign"), F.col("b").alias("ref"), F.col("low").alias("hub"))
-    stars = materialise(stars.unionByName(tied.select(F.col("a").alias("sign"), F.col("b").alias("ref"), F.col("c").alias("hub"))), "stars")
-    del heads, tied, wide, members, signs
-    release(path)
+    wide = signs.select("a", "b", "c", F.first("b").over(whole).alias("low"), F.last("b").over(whole).alias("high"), F.lag("b").over(tile).alias("before"))
+    met = wide.where("c IS NOT NULL OR (low <> high AND (before IS NULL OR before <> b))")
+    stars = materialise(met.select(F.col("a").alias("sign"), F.col("b").alias("ref"), F.coalesce("c", "low").alias("hub")), "stars")
+    del signs, wide, met
+    release()  # the signatures' shuffle is the largest there is
     shared = stars.where("ref <> hub").groupBy("ref", "hub").agg(F.count(F.lit(1)).alias("n"))
     best = shared.groupBy("ref").agg(F.max(F.struct("n", "hub")).alias("best")).select("ref", "best.hub")
     pairs = materialise(best.select(F.least("ref", "hub").alias("a"), F.greatest("ref", "hub").alias("b")).distinct(), "pairs")
@@ -390,6 +405,7 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     sets = materialise(own.select("key", "text").mapInArrow(fetch(n, words), SETS).dropDuplicates(["ref"]), "arrays")
     links = materialise(linked(pairs, sets, percent), "links")
     parts = materialise(connected_components(links), "parts")
+    release()
 
     full = materialise(stars.select("sign", "ref").union(stars.select("sign", F.col("hub").alias("ref"))).distinct(), "members")
     release(stars)
@@ -401,6 +417,7 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
         pairs = pairs.unionByName(more)
         old, parts = parts, materialise(joined_parts(parts, linked(more, sets, percent)), "parts")
         spare += [more, old]
+        release()  # each pass moves sets anew
     del dealt, across, more, pairs, old, full, sets, links
     release(*spare)
     classed = reps.join(parts, F.col("ref") == F.col("node"), "left").select("ref", "low", F.coalesce("component", "ref").alias("root"))

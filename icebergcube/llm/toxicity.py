@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
-from .textnum import Hasher, chunks, words
+from .textnum import Hasher, chunks, hand_back, words
 
 #: Words in a window, and words from one window to the next.
 WINDOW, STRIDE = 32, 24
@@ -272,6 +272,7 @@ def score_batches(model):
             parts = [scorer(data, offsets) for _, _, data, offsets in chunks(batch.column(batch.num_columns - 1), 1 << 19)]
             score = np.concatenate(parts).astype(np.float64) if parts else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(score)], names=[*batch.schema.names[:-1], "score"])
+        hand_back()
 
     return run
 
