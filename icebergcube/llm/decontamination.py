@@ -76,9 +76,10 @@ def items(benchmark: DataFrame) -> DataFrame:
 def openings(parts: DataFrame) -> DataFrame:
     """(h, size): shingles among which the first common one of a window that is similar enough must be.
 
-    Words in order, a window lacks at most 1 - 2s / (1 + s) of the item's shingles, so the first that it has stands so early.
+    Words in order, a window that ends with its text may lack 1 - s of the item's shingles (others lack less), so the first
+    that it has stands so early. Counted in hundredths, for a product with 1 - s would round below whole numbers.
     """
-    early = F.floor(F.size("item") * (1 - SIMILARITY) / (1 + SIMILARITY)).cast("int") + 1
+    early = F.floor(F.size("item") * round(100 * (1 - SIMILARITY)) / 100).cast("int") + 1
     return parts.select(F.explode(F.slice("item", F.lit(1), early)).alias("h"), F.size("item").alias("size")).distinct()
 
 
