@@ -24,24 +24,55 @@ def quotas(flow: dict[tuple[int, int], int], load: list[int], cap: float, sweeps
     return share
 
 
+def homes(large: list[tuple[int, int]], shards: int, cap: int) -> tuple[list[tuple[int, int, int]], list[float]]:
+    """(hub, size) of large hubs -> (hub, part, shard) and the shards' rows. A hub above a shard is cut into whole shards
+    and a rest; parts go, largest first, where they fit most tightly, or else where most room is."""
+    parts = [(min(cap, n - at), hub, k) for hub, n in large for k, at in enumerate(range(0, n, cap))]
+    held, out = [0.0] * shards, []
+    for n, hub, k in sorted(parts, key=lambda p: (-p[0], p[1:])):
+        fits = [s for s in range(shards) if held[s] + n <= cap]
+        at = max(fits, key=lambda s: (held[s], -s)) if fits else min(range(shards), key=lambda s: (held[s], s))
+        held[at] += n
+        out.append((hub, k, at))
+    return out, held
+
+
 def propagate(nodes: DataFrame, links: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS, count: int | None = None) -> DataFrame:
     """`nodes(rid)` and `links(rid, hub)` (a node is linked with all others of its hubs) -> (rid, shard, linked).
 
-    A hub stands for its links, so no pairs are made. A hub larger than a quarter of a shard is cut into
-    parts by a hash of rid first (at most 4 * shards such hubs: their table is broadcast by that bound).
+    A hub stands for its links, so no pairs are made. A hub larger than a quarter of a shard (at most 4 * shards
+    where a node has one hub: they are few enough to collect) would not get through the quotas whole: it starts
+    in a shard of its own choice, whole if it fits one, and the other rows start where room is left.
     Each round: count labels in every hub part, let the part ask for its most frequent label (ties by
     a hash), let a node follow its strongest hub, and admit moves by the quota of the target. Quotas
     count linked rows alone: the others make room when counts are evened.
     Null hubs link nothing; no rows give no rows.
     """
     count = nodes.count() if count is None else count
+    spark = nodes.sparkSession
     cap = max(1.0, count / shards)
+    whole = max(1, count // shards)
     sizes = links.where("hub IS NOT NULL").groupBy("hub").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    large = sizes.where(F.col("n") > cap / 4).select("hub", F.ceil(F.col("n") * 4 / cap).cast("long").alias("parts"))
-    start = F.pmod(F.xxhash64("rid", F.lit(3)), F.lit(shards)).cast("int")
-    shared = links.join(sizes.select("hub"), "hub", "left_semi").join(F.broadcast(large), "hub", "left")
-    part = F.xxhash64("hub", F.when(F.col("parts").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64("rid", F.lit(5)), F.col("parts"))))
-    state = materialise(shared.select("rid", part.alias("hub"), start.alias("shard")).distinct(), "labels")
+    large = [(r["hub"], r["n"]) for r in sizes.where(F.col("n") > cap / 4).collect()]
+    chosen, held = homes(large, shards, whole)
+    room = [max(0.0, cap - h) for h in held]
+    room = room if sum(room) > 0 else [1.0] * shards
+    draw = F.pmod(F.xxhash64("rid", F.lit(3)), F.lit(1 << 20)) / float(1 << 20)
+    start = F.lit(max(s for s in range(shards) if room[s] > 0))
+    for s in reversed([s for s in range(shards) if room[s] > 0]):
+        start = F.when(draw < sum(room[: s + 1]) / sum(room), F.lit(s)).otherwise(start)
+    large_at = spark.createDataFrame([(h, k, s, n) for (h, k, s) in chosen for n in [dict(large)[h]]], "_hub long, _part int, _home int, _n long")
+    shared = links.join(sizes.select("hub"), "hub", "left_semi")
+    own = F.broadcast(large_at.select("_hub", F.col("_n")).distinct())
+    shared = shared.join(own, F.col("hub") == F.col("_hub"), "left").drop("_hub")
+    part = F.floor(F.pmod(F.xxhash64("rid", F.lit(5)), F.col("_n")) / F.lit(whole)).cast("int")
+    shared = shared.select("rid", "hub", part.alias("part"))
+    shared = shared.join(F.broadcast(large_at), (F.col("hub") == F.col("_hub")) & (F.col("part") == F.col("_part")), "left")
+    shared = shared.select("rid", F.xxhash64("hub", F.coalesce("part", F.lit(0))).alias("hub"), F.col("_home").alias("home"), start.alias("start"))
+    home = shared.where("home IS NOT NULL").groupBy("rid").agg(F.min("home").alias("home"))  # a node of several large hubs has one label
+    if large:
+        shared = shared.drop("home").join(home, "rid", "left")
+    state = materialise(shared.select("rid", "hub", F.coalesce("home", "start").alias("shard")).distinct(), "labels")
     plain = nodes.select("rid", start.alias("start"))
     for k in range(rounds):
         votes = state.groupBy("hub", "shard").agg(F.count(F.lit(1)).alias("n"))
