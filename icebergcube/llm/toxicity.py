@@ -14,8 +14,10 @@ from pyspark.sql import functions as F
 from .common import table
 from .textnum import Hasher, chunks, hand_back, words
 
-#: Words in a window, and words from one window to the next.
-WINDOW, STRIDE = 32, 24
+#: Words in a window; a window begins at every word from which so many follow, and at the first word of a shorter text.
+WINDOW = 32
+#: One in so many windows is drawn anew for each epoch's steps, beside the strongest of each document among all windows.
+DRAW = 24
 HIDDEN, EMBED = 8, 8
 WORD_ROWS, CHAR_ROWS = 1 << 16, 1 << 15
 #: Bytes from the start and from the end of a word that its character inputs cover.
@@ -50,10 +52,8 @@ def features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndar
 
 
 def window_starts(count: int) -> np.ndarray:
-    """Starts of overlapping windows that cover `count` words; the last ends with the text."""
-    if count <= WINDOW:
-        return np.zeros(1, np.int64)
-    return np.append(np.arange(0, count - WINDOW, STRIDE), count - WINDOW)
+    """Starts of all overlapping windows of `count` words."""
+    return np.arange(max(1, count - WINDOW + 1))
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -143,6 +143,76 @@ class Net:
         return g
 
 
+class Sweep:
+    """Logits of the windows at all words: neighbours share their words' projections, which lie in rows, so a step reads a slice."""
+
+    BLOCK = 2048
+
+    def __init__(self, net: Net) -> None:
+        H, self.net = HIDDEN, net
+        half = np.concatenate([np.full(2 * H, 0.5, np.float32), np.ones(H, np.float32)])  # sigmoid(x) is 0.5 tanh(x / 2) + 0.5
+        self.w = np.concatenate([net.p[f"w{d}"] * half for d in "fb"], 1).T.copy()
+        self.c = np.concatenate([net.p[f"c{d}"] * half for d in "fb"])[:, None]
+        self.u = [np.ascontiguousarray((net.p[f"u{d}"] * half).T) for d in "fb"]
+        self.ends = [np.stack([net.p["att"][k * H : (k + 1) * H], net.p["out"][k * H : (k + 1) * H]]) for k in (0, 1)]
+
+    def embed(self, ids: np.ndarray) -> np.ndarray:
+        t = self.net.p["table"]
+        e = t[ids[:, 0]]
+        for c in range(1, INPUTS):
+            e += t[ids[:, c]]
+        return e
+
+    def full(self, ids: np.ndarray) -> np.ndarray:
+        """Logits of the windows that lie within consecutive words."""
+        H, n = HIDDEN, len(ids) - WINDOW + 1
+        x = self.w @ self.embed(ids).T + self.c
+        a, q = np.zeros((WINDOW, n), np.float32), np.zeros((WINDOW, n), np.float32)
+        for k, order in enumerate((range(WINDOW), range(WINDOW - 1, -1, -1))):
+            gates, news = self.u[k][: 2 * H], self.u[k][2 * H :]
+            xg, xn = x[3 * H * k : 3 * H * k + 2 * H], x[3 * H * k + 2 * H : 3 * H * (k + 1)]
+            h = np.zeros((H, n), np.float32)
+            for t in order:
+                zr = gates @ h
+                zr += xg[:, t : t + n]
+                np.tanh(zr, out=zr)
+                zr *= np.float32(0.5)
+                zr += np.float32(0.5)
+                g = zr[H:]
+                g *= h
+                g = news @ g
+                g += xn[:, t : t + n]
+                np.tanh(g, out=g)
+                g -= h
+                g *= zr[:H]
+                h += g
+                both = self.ends[k] @ h
+                a[t] += both[0]
+                q[t] += both[1]
+        a -= a.max(0)
+        np.exp(a, out=a)
+        q *= a
+        return q.sum(0) / a.sum(0) + self.net.p["bias"][0]
+
+    def __call__(self, ids: np.ndarray, count: np.ndarray) -> np.ndarray:
+        """Words of texts in order and the words of each text -> per word, the logit of the window that begins there; -inf where none does."""
+        last = np.cumsum(count)
+        left = np.repeat(last, count) - np.arange(len(ids))
+        out = np.full(len(ids), -np.inf, np.float32)
+        for k in range(0, len(ids) - WINDOW + 1, self.BLOCK):
+            x = self.full(ids[k : k + self.BLOCK + WINDOW - 1])
+            out[k : k + len(x)] = x
+        out[left < WINDOW] = -np.inf
+        short = np.flatnonzero((count > 0) & (count < WINDOW))
+        for k in range(0, len(short), 1024):
+            some = short[k : k + 1024]
+            first = last[some] - count[some]
+            inside = np.arange(WINDOW)[:, None] < count[some][None, :]
+            at = np.where(inside, first[None, :] + np.arange(WINDOW)[:, None], first[None, :])
+            out[first] = self.net.forward(ids[at], inside.astype(np.float32))[0]
+        return out
+
+
 def leaning(docs: list[np.ndarray], label: np.ndarray) -> np.ndarray:
     """Smoothed log odds of each table row between toxic and other documents, scaled to small numbers."""
     has = np.zeros((2, WORD_ROWS + CHAR_ROWS), np.float32)
@@ -157,7 +227,8 @@ def leaning(docs: list[np.ndarray], label: np.ndarray) -> np.ndarray:
 
 def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed: int = 7) -> Net:
     """Windows inherit their document's label at first; later a toxic document vouches for its strongest windows only,
-    and other documents for their strongest and a few more."""
+    and other documents for their strongest and a few more. Before each epoch all windows of all documents are scored to
+    find the strongest; the steps take those and windows drawn anew."""
     r = np.random.default_rng(seed)
     epochs = max(EPOCHS, min(40, EPOCHS * FIT_DOCS // max(1, count)))  # few documents: as many steps
     size = max(32, min(BATCH, BATCH * count // FIT_DOCS))
@@ -184,6 +255,7 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
     starts = [window_starts(len(d)) + e - len(d) for d, e in zip(docs, ends, strict=True) if len(d)]
     owner = np.repeat([k for k, d in enumerate(docs) if len(d)], [len(x) for x in starts])
     starts, stops = np.concatenate(starts), ends[owner]
+    sizes = np.array([len(d) for d in docs], np.int64)
     many = len(docs)
     del docs
 
@@ -192,18 +264,22 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
         inside = at < stops[pick][None, :]
         return tokens[np.where(inside, at, 0)], inside.astype(np.float32)
 
-    weight = np.ones(len(owner), np.float32)
+    per = np.bincount(owner, minlength=many)
+    one = (np.cumsum(per) - per + (r.random(many) * per).astype(np.int64))[per > 0]
+    weight = r.random(len(owner)) < 1 / DRAW
+    weight[one] = True
     moment = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in net.p.items() if k != "table"}
     square = np.full(WORD_ROWS + CHAR_ROWS, 1e-8, np.float32)
     step = 0
     for epoch in range(epochs):
         if epoch:
-            logit = np.concatenate([net.forward(*gather(np.arange(k, min(k + 1024, len(starts)))))[0] for k in range(0, len(starts), 1024)])
+            logit = Sweep(net)(tokens[1:], sizes)[starts - 1]
             best = np.full(many, -np.inf)
             np.maximum.at(best, owner, logit)
             top = logit >= best[owner] - 1e-6
-            weight = np.where(label[owner] == 1, top | (logit > 0), top | (r.random(len(owner)) < 0.15)).astype(np.float32)
-        chosen = r.permutation(np.flatnonzero(weight > 0))
+            drawn = r.random(len(owner))
+            weight = top | np.where(label[owner] == 1, (logit > 0) & (drawn < 1 / DRAW), drawn < 0.15 / DRAW)
+        chosen = r.permutation(np.flatnonzero(weight))
         for k in range(0, len(chosen), size):
             pick = chosen[k : k + size]
             step += 1
@@ -231,37 +307,19 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
 
 
 class Scorer:
-    """Scores whole texts: every word's inputs are projected once, every overlapping window is run."""
+    """Scores whole texts: the windows at all words are run."""
 
     def __init__(self, net: Net) -> None:
-        self.net = net
-        self.w = np.concatenate([net.p["wf"], net.p["wb"]], 1)
-        self.c = np.concatenate([net.p["cf"], net.p["cb"]])
+        self.sweep, self.empty = Sweep(net), net.p["bias"][0]
 
     def __call__(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """A score in 0..1 per row: that of its strongest window; without words, that of an empty window."""
         ids, row = features(data, offsets)
         count = np.bincount(row, minlength=len(offsets) - 1)
-        base = np.concatenate([[0], np.cumsum(count)])
-        starts = [window_starts(int(c)) + b for c, b in zip(count, base, strict=False)]
-        owner = np.repeat(np.arange(len(count)), [len(s) for s in starts])
-        starts = np.concatenate(starts) if starts else np.zeros(0, np.int64)
-        best = np.full(len(count), -np.inf, np.float32)
-        x = np.zeros((len(ids) + 1, 6 * HIDDEN), np.float32)
-        t = self.net.p["table"]
-        for k in range(0, len(ids), 65536):
-            e = t[ids[k : k + 65536, 0]]
-            for c in range(1, INPUTS):
-                e += t[ids[k : k + 65536, c]]
-            x[k : k + len(e)] = e @ self.w + self.c
-        x[-1] = self.c
-        for k in range(0, len(starts), 1024):
-            s, o = starts[k : k + 1024], owner[k : k + 1024]
-            at = s[None, :] + np.arange(WINDOW)[:, None]
-            inside = at < base[o + 1][None, :]
-            xs = x[np.where(inside, at, len(ids))]
-            logit, _ = self.net.run(xs[:, :, : 3 * HIDDEN], xs[:, :, 3 * HIDDEN :], inside.astype(np.float32))
-            np.maximum.at(best, o, logit)
+        best = np.full(len(count), self.empty, np.float32)
+        if len(ids):
+            some = np.flatnonzero(count)
+            best[some] = np.maximum.reduceat(self.sweep(ids, count), np.cumsum(count)[some] - count[some])
         return sigmoid(best)
 
 
