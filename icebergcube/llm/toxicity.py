@@ -23,8 +23,8 @@ WORD_ROWS, CHAR_ROWS = 1 << 16, 1 << 15
 #: Bytes from the start and from the end of a word that its character inputs cover.
 HEADS, TAILS = (3, 4, 5, 6, 7), (3, 5)
 INPUTS = 1 + len(HEADS) + len(TAILS)
-#: The fit's bound: so many labelled documents at most, those of the lowest hashes, and so many bytes of each read in order.
-FIT_DOCS, FIT_BYTES = 2500, 12_000
+#: The fit's bound: so many labelled documents at most, those of the lowest hashes, each read whole.
+FIT_DOCS = 3000
 THRESHOLD = 0.3
 EPOCHS, RATE, BATCH = 8, 0.02, 256
 PAD = 0
@@ -342,11 +342,11 @@ def held_out(id_col: str = "doc_id"):
 
 def train(docs: DataFrame, labels: DataFrame, limit: int = FIT_DOCS) -> Net:
     """Fits on labelled rows outside the held-out part: of all there are, `limit` by lowest hash of the id (a top-k
-    over ids and labels, then one over their texts); a document's first FIT_BYTES bytes are read. Null labels and
-    repeated labels of one document count once."""
+    over ids and labels, then one over their texts), each read whole. Null labels and repeated labels of one document
+    count once."""
     known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     chosen = known.orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(limit)
-    text = F.substring(F.coalesce("text", F.lit("")).cast("binary"), 1, FIT_BYTES)
+    text = F.coalesce("text", F.lit("")).cast("binary")
     rows = docs.select("doc_id", text.alias("text")).join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "text").toArrow()  # `limit` rows
     return fit((t.as_buffer() for t in rows.column("text")), len(rows), rows.column("toxic").to_numpy().astype(np.int64))
 

@@ -18,3 +18,12 @@ def test_all_windows_scored():
             runs = [ids[k : k + toxicity.WINDOW] for k in range(max(1, len(ids) - toxicity.WINDOW + 1))]
             best = max(net.forward(x[:, None], np.ones((len(x), 1), np.float32))[0][0] for x in runs)
         assert abs(toxicity.sigmoid(best) - score) < 1e-4
+
+
+def test_fit_reads_whole_texts(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(toxicity, "fit", lambda texts, count, label, **_: seen.extend(bytes(t) for t in texts))
+    text = "clean words " * 3000 + "the end"
+    docs = spark.createDataFrame([(i, text) for i in range(40)], "doc_id long, text string")
+    toxicity.train(docs, spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, toxic int"))
+    assert seen and all(t == text.encode() for t in seen)
