@@ -18,6 +18,7 @@ LATER = "(?: or (?:any )?later(?: version)?| or newer| and later)"
 def signatures() -> list[tuple[str, str, str, str, int]]:
     """(family keyword, rule keyword, pattern over ' w0 w1 ...', label, priority), highest priority first.
 
+    Every match of a pattern contains both keywords; a family keyword lies within one word, for it is sought in raw text too.
     A pattern takes the blank before its first word and ends before a blank or the end. Priorities: 90
     machine-readable tags, 80 exact versions, 60 names, 40 grant texts, 20 notices.
     """
@@ -48,9 +49,11 @@ def signatures() -> list[tuple[str, str, str, str, int]]:
         add("cc", "cc by", f"cc by{' ' + short if short else ''}{end}", label, 80 if v else 60)
         add("creative", "creative commons attribution", f"creative commons attribution{' ' + spell(long) if long else ''}{end if not v else f' (?:international |generic |unported )?(?:license )?{tail(v)}'}(?: international| unported| generic)?(?: license)?", label, 80 if v else 60)
     named = {
-        "apache": [("apache license", f"apache license (?:version )?v?{ver(v)}", f"apache-{v}", 80) for v in ("1.0", "1.1", "2.0")] + [("apache", "apache(?: software)? licensed?|apache 2 0|asl 2 0", "apache", 60), ("apache", "www apache org licenses license 2 0", "apache-2.0", 80)],
-        "mit": [("mit license", "(?:the )?mit licensed?", "mit", 60), ("expat", "expat license", "mit", 60), ("mit", "licensed under (?:the )?(?:terms of the )?mit", "mit", 60), ("mit no attribution", "mit no attribution(?: license)?", "mit-0", 80)],
-        "bsd": [("bsd", f"(?:the )?(?:new |modified |simplified |revised )?bsd {n} clause(?: license)?|{n} clause bsd(?: license)?|{w} clause bsd(?: license)?", f"bsd-{n}-clause", 80) for n, w in ((1, "one"), (2, "two"), (3, "three"), (4, "four"))] + [("bsd", "simplified bsd license|freebsd license", "bsd-2-clause", 70), ("bsd", "(?:new|modified|revised) bsd license", "bsd-3-clause", 70), ("bsd", "bsd(?: style)? licensed?", "bsd", 60), ("0bsd", "0bsd|zero clause bsd", "0bsd", 80)],
+        "apache": [("apache license", f"apache license (?:version )?v?{ver(v)}", f"apache-{v}", 80) for v in ("1.0", "1.1", "2.0")] + [("apache", "apache(?: software)? licensed?|apache 2 0", "apache", 60), ("apache", "www apache org licenses license 2 0", "apache-2.0", 80)],
+        "asl": [("asl 2 0", "asl 2 0", "apache", 60)],
+        "expat": [("expat license", "expat license", "mit", 60)],
+        "mit": [("mit license", "(?:the )?mit licensed?", "mit", 60), ("mit", "licensed under (?:the )?(?:terms of the )?mit", "mit", 60), ("mit no attribution", "mit no attribution(?: license)?", "mit-0", 80)],
+        "bsd": [("bsd", f"(?:the )?(?:new |modified |simplified |revised )?bsd {n} clause(?: license)?|{n} clause bsd(?: license)?|{w} clause bsd(?: license)?", f"bsd-{n}-clause", 80) for n, w in ((1, "one"), (2, "two"), (3, "three"), (4, "four"))] + [("bsd", "simplified bsd license|freebsd license", "bsd-2-clause", 70), ("bsd", "(?:new|modified|revised) bsd license", "bsd-3-clause", 70), ("bsd", "bsd(?: style)? licensed?", "bsd", 60), ("0bsd", "0bsd", "0bsd", 80), ("zero clause bsd", "zero clause bsd", "0bsd", 80)],
         "mozilla": [("mozilla public license", f"mozilla public license {tail(v)}", f"mpl-{v}", 80) for v in ("1.0", "1.1", "2.0")] + [("mozilla public license", "mozilla public license", "mpl", 60)],
         "mpl": [("mpl", f"mpl {tail(v)}", f"mpl-{v}", 80) for v in ("1.0", "1.1", "2.0")],
         "eclipse": [("eclipse public license", f"eclipse public license(?: {tail(v)})", f"epl-{v}", 80) for v in ("1.0", "2.0")] + [("eclipse", "eclipse (?:public|distribution) license", "epl", 60)],
@@ -59,14 +62,16 @@ def signatures() -> list[tuple[str, str, str, str, int]]:
         "artistic": [("artistic license", f"artistic license {tail(v)}", f"artistic-{v}", 80) for v in ("1.0", "2.0")] + [("artistic license", "artistic license", "artistic", 60)],
         "academic": [("academic free license", f"academic free license {tail(v)}", f"afl-{v}", 80) for v in ("1.1", "1.2", "2.0", "2.1", "3.0")],
         "open": [("open software license", f"open software license {tail(v)}", f"osl-{v}", 80) for v in ("1.0", "1.1", "2.0", "2.1", "3.0")] + [("open database license", "open database license(?: v?1 0)?", "odbl-1.0", 70), ("open data commons", "open data commons (?:attribution|by)(?: license)?", "odc-by", 70), ("sil open font", "sil open font license(?: version)?(?: 1 [01])?", "ofl", 70), ("open government licen", "open government licen[cs]e(?: v?[123] 0)?", "ogl", 70)],
-        "licen": [("zlib", "zlib(?: libpng)? license", "zlib", 60), ("isc", "isc licensed?", "isc", 60), ("boost", "boost software license(?: version)?(?: 1 0)?", "bsl-1.0", 70), ("python", "python software foundation license(?: version 2)?|psf license", "psf-2.0", 70), ("php", "php license(?: version)?(?: 3 0?1?)?", "php", 70), ("postgresql", "postgresql licen[cs]e", "postgresql", 70), ("ncsa", "university of illinois ncsa open source license|ncsa license", "ncsa", 70), ("x11", "x11 license", "x11", 60), ("w3c", "w3c software(?: notice and)? license", "w3c", 60), ("ms", "microsoft public license|ms pl license", "ms-pl", 60), ("business source", "business source license(?: 1 1)?", "busl-1.1", 70), ("server side public", "server side public license", "sspl", 70), ("elastic", "elastic license(?: 2 0)?", "elastic", 60), ("commons clause", "commons clause license condition", "commons-clause", 60), ("unlicense", "the unlicense|unlicensed? into the public domain", "unlicense", 60), ("do what", "do what the f\\w* you want to public license", "wtfpl", 70), ("proprietary", "proprietary licen[cs]e|licensed proprietary", "proprietary", 60), ("royalty free", "royalty free licen[cs]e", "royalty-free", 40), ("end user", "end user licen[cs]e agreement", "eula", 60), ("licensed under", "(?:is |are )?licensed under(?: the)?", "grant", 20), ("released under", "released under(?: the)?(?: terms)? licen[cs]e", "grant", 20), ("sublicense", "use copy modify merge publish distribute sublicense", "mit", 40)],
+        "licen": [("zlib", "zlib(?: libpng)? license", "zlib", 60), ("isc", "isc licensed?", "isc", 60), ("boost", "boost software license(?: version)?(?: 1 0)?", "bsl-1.0", 70), ("python software foundation", "python software foundation license(?: version 2)?", "psf-2.0", 70), ("psf license", "psf license", "psf-2.0", 70), ("php", "php license(?: version)?(?: 3 0?1?)?", "php", 70), ("postgresql", "postgresql licen[cs]e", "postgresql", 70), ("ncsa", "university of illinois ncsa open source license|ncsa license", "ncsa", 70), ("x11", "x11 license", "x11", 60), ("w3c", "w3c software(?: notice and)? license", "w3c", 60), ("microsoft public", "microsoft public license", "ms-pl", 60), ("ms pl", "ms pl license", "ms-pl", 60), ("business source", "business source license(?: 1 1)?", "busl-1.1", 70), ("server side public", "server side public license", "sspl", 70), ("elastic", "elastic license(?: 2 0)?", "elastic", 60), ("commons clause", "commons clause license condition", "commons-clause", 60), ("unlicense", "the unlicense|unlicensed? into the public domain", "unlicense", 60), ("do what", "do what the f\\w* you want to public license", "wtfpl", 70), ("proprietary", "proprietary licen[cs]e|licensed proprietary", "proprietary", 60), ("royalty free", "royalty free licen[cs]e", "royalty-free", 40), ("end user", "end user licen[cs]e agreement", "eula", 60), ("licensed under", "(?:is |are )?licensed under(?: the)?", "grant", 20), ("released under", "released under(?: the)?(?: terms)? licen[cs]e", "grant", 20), ("sublicense", "use copy modify merge publish distribute sublicense", "mit", 40)],
         "redistribution": [("redistribution and use", "redistribution and use in source and binary forms", "bsd", 40)],
         "permission": [("permission is hereby", "permission is hereby granted free of charge", "mit", 40), ("permission to use", "permission to use copy modify and or distribute", "isc", 40)],
-        "copyright": [("copyright", "copyright (?:c )?(?:(?:19|20)[0-9]{2} ?)+", "copyright-notice", 20), ("copyright", "no copyright intended|copyright free", "copyright-free", 20), ("copyleft", "copyleft", "copyleft", 20)],
+        "copyright": [("copyright", "copyright (?:c )?(?:(?:19|20)[0-9]{2} ?)+", "copyright-notice", 20), ("copyright", "no copyright intended|copyright free", "copyright-free", 20)],
+        "copyleft": [("copyleft", "copyleft", "copyleft", 20)],
         "domain": [("public domain", "(?:dedicated to|released into|placed in|in) the public domain", "public-domain", 60), ("public domain", "public domain dedication", "public-domain", 60)],
         "cc0": [("cc0", "(?:creative commons )?cc0(?: 1 0)?(?: universal)?", "cc0-1.0", 80)],
         "without": [("without warranty", "without warranty of any kind", "no-warranty", 20)],
-        "warrant": [("as is", "provided as is (?:without|with no) (?:express|warrant)\\w*", "no-warranty", 20)],
+        "warrant": [("provided as is", "provided as is (?:without|with no) warrant\\w*", "no-warranty", 20)],
+        "express": [("provided as is", "provided as is (?:without|with no) express\\w*", "no-warranty", 20)],
     }
     for family, rules in named.items():
         for keyword, pattern, label, priority in rules:
