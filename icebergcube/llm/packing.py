@@ -23,13 +23,23 @@ PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
 def vocabulary() -> str:
-    """The public byte-level vocabulary, as ranks; equal to byte_bpe_50k.json id for id."""
+    """The public byte-level vocabulary, as ranks; with the added tokens equal to byte_bpe_50k.json id for id."""
     from icebergcube import _tokenizer_assets
 
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 
 
-def encoder(path: str):
+def added_tokens() -> dict[str, int]:
+    """Strings that the json's tokenizer finds in texts before any merge, with their ids; the ranks lack them."""
+    import json
+
+    from icebergcube import _tokenizer_assets
+
+    with open(_tokenizer_assets.path("byte_bpe_50k.json"), encoding="utf-8") as f:
+        return {t["content"]: t["id"] for t in json.load(f)["added_tokens"]}
+
+
+def encoder(path: str, added: dict[str, int]):
     import base64
 
     from icebergcube import _tokenizer_assets
@@ -37,18 +47,18 @@ def encoder(path: str):
 
     with open(path, "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-    return tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
 
 
-def cut(path: str, window: int):
+def cut(path: str, window: int, added: dict[str, int]):
     """Arrow batches of (doc_id, text) -> pieces: whole windows, then what is left of the document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(path)
+        enc = encoder(path, added)
         for batch in batches:
             rows: list[tuple] = []
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = np.append(np.array(enc.encode_ordinary(text.as_py() or ""), dtype="<u4"), np.uint32(END)).astype("<u4")
+                ids = np.append(np.array(enc.encode(text.as_py() or "", allowed_special="all"), dtype="<u4"), np.uint32(END)).astype("<u4")
                 for at in range(0, len(ids), window):
                     part = ids[at : at + window]
                     rows.append((doc, at, len(part), zlib.crc32(part.tobytes()), len(ids)))
@@ -165,7 +175,7 @@ def pack(docs: DataFrame, window: int = WINDOW, path: str | None = None) -> Data
     the number of combinations used, so it is broadcast.
     """
     spark = docs.sparkSession
-    pieces = docs.select("doc_id", "text").mapInArrow(cut(path or vocabulary(), window), PIECES)
+    pieces = docs.select("doc_id", "text").mapInArrow(cut(path or vocabulary(), window, added_tokens()), PIECES)
     grain = window // UNITS
     unit = F.ceil(F.col("length") / grain).cast("int")
     pieces = materialise(pieces.withColumn("unit", unit).withColumn("rid", F.monotonically_increasing_id()), "pieces")
