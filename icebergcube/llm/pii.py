@@ -12,7 +12,9 @@ EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Z
 IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}(?![A-Za-z0-9])"
+#: Takes an account's head alone and captures the longest run behind it, so that no run hides the next head.
+IBAN = r"(?<![A-Za-z0-9])(?=([A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30})(?![A-Za-z0-9]))[A-Z]{2}[0-9]{2}"
+HEAD = 4
 #: kind: (pattern, score of a confirmed span, words nearby that raise it)
 KINDS = {
     "email": (EMAIL, 0.9, "mail|contact|write"),
@@ -65,6 +67,8 @@ def confirmed(kind: str, value: Column) -> Column:
 
 def spans(text: Column, kind: str) -> Column:
     """Confirmed spans of one kind, in code points. The texts between matches give the places and the context."""
+    if kind == "iban":
+        return accounts(text)
     pattern, score, words = KINDS[kind]
     at = list(KINDS).index(kind)
     empty = F.array().cast(f"array<{SPAN}>")
@@ -88,6 +92,45 @@ def spans(text: Column, kind: str) -> Column:
     return let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), walk)
 
 
+def accounts(text: Column) -> Column:
+    """Confirmed account numbers: from each head the longest run of whole blocks that passes, unless inside the one before."""
+    pattern, score, words = KINDS["iban"]
+    at = list(KINDS).index("iban")
+    empty = F.array().cast(f"array<{SPAN}>")
+
+    def longest(run: Column) -> Column:
+        def ends(w: Column) -> Column:
+            tries = F.transform(F.sequence(F.lit(1), F.size(w)), lambda n: F.array_join(F.slice(w, F.lit(1), n), " "))
+            return let(F.filter(tries, lambda v: confirmed("iban", v)), lambda good: F.get(good, F.size(good) - 1))
+
+        return let(F.split(run, " "), ends)
+
+    def walk(runs: Column) -> Column:
+        def place(gaps: Column) -> Column:
+            start = F.struct(F.lit(0).cast("bigint").alias("at"), F.lit(0).cast("bigint").alias("end"), empty.alias("out"))
+
+            def step(acc: Column, i: Column) -> Column:
+                first = acc["at"] + F.length(F.get(gaps, i))
+                head = (first + HEAD).cast("bigint")
+
+                def take(value: Column) -> Column:
+                    end = (first + F.length(value)).cast("bigint")
+                    before = F.substring(text, F.greatest(first - NEAR, F.lit(0)).cast("int") + 1, F.least(first, F.lit(NEAR)).cast("int"))
+                    near = F.concat(before, F.lit(" "), F.substring(text, end.cast("int") + 1, F.lit(NEAR)))
+                    rank = F.lit(score) + F.when(near.rlike(f"(?i)({words})"), RAISE).otherwise(0.0)
+                    one = F.struct(first.alias("start"), end.alias("end"), F.lit(at).alias("kind"), rank.alias("score"), value.alias("value")).cast(SPAN)
+                    kept = F.struct(head.alias("at"), end.alias("end"), F.concat(acc["out"], F.array(one)).alias("out"))
+                    return F.when(value.isNotNull() & (first >= acc["end"]), kept).otherwise(F.struct(head.alias("at"), acc["end"].alias("end"), acc["out"].alias("out")))
+
+                return let(longest(F.get(runs, i)), take)
+
+            return F.aggregate(F.sequence(F.lit(0), F.size(runs) - 1), start, step)["out"]
+
+        return F.when(F.size(runs) > 0, let(F.split(text, pattern), place)).otherwise(empty)
+
+    return let(F.regexp_extract_all(text, F.lit(pattern), F.lit(1)), walk)
+
+
 def find(docs: DataFrame) -> DataFrame:
     """-> doc_id, text, found: array of (start, end, kind index in KINDS, score, value), by start, then kind.
 
