@@ -335,7 +335,7 @@ register("x12_tree_growth", tree_growth)
 
 
 def cardinality(f: DataFrame) -> DataFrame:
-    """Good cells for an attribute of few and of many values: fewer values make denser cubes."""
+    """Good cells of one cube over p_type; the comparison with other attributes and cardinalities is not done yet."""
     return bg.base_first_cube(f, IcebergSpec(("l_returnflag", "p_type", "c_mktsegment"), "price", (Cond("count_ge", 50),), 1)).agg(F.lit("p_type").alias("attribute"), F.count(F.lit(1)).alias("good"))
 
 
