@@ -1,4 +1,9 @@
-"""Toxicity: a bidirectional gated recurrent network with attention over word and character inputs, in numpy."""
+"""Toxicity: a bidirectional gated recurrent network with attention over word and character inputs, in numpy.
+
+Both recurrences run once over a text, in blocks of BLOCK words that each begin LEAD words early (at the text's border: at
+the border); attention then pools the states of every window, one beginning at every word. So the windows, which
+overlap in all but one word, share their states, and a word costs about one step of each recurrence.
+"""
 
 from __future__ import annotations
 
@@ -16,8 +21,10 @@ from .textnum import Hasher, chunks, hand_back, words
 
 #: Words in a window; a window begins at every word from which so many follow, and at the first word of a shorter text.
 WINDOW = 32
+#: Words of context that a recurrence has read before its first state counts, and words of a block.
+LEAD, BLOCK = 16, 32
 #: One in so many windows is drawn anew for each epoch's steps, beside the strongest of each document among all windows.
-DRAW = 24
+DRAW = 200
 HIDDEN, EMBED = 8, 8
 WORD_ROWS, CHAR_ROWS = 1 << 16, 1 << 15
 #: Bytes from the start and from the end of a word that its character inputs cover.
@@ -28,8 +35,9 @@ FIT_DOCS = 3000
 THRESHOLD = 0.3
 EPOCHS, RATE, BATCH = 8, 0.02, 256
 PAD = 0
-#: Table rows that fewer fitted documents hold stay zero: they would only be learnt by heart.
-LEAST_DOCS = 4
+#: Table rows that fewer fitted documents hold (of FIT_DOCS; of fewer documents in proportion, 4 at least) stay zero: they
+#: would only be learnt by heart.
+LEAST_DOCS = 8
 
 #: Bytes of words are digits, letters and whatever is not ASCII.
 WORD_BYTES = np.zeros(256, bool)
@@ -62,7 +70,7 @@ def sigmoid(x: np.ndarray) -> np.ndarray:
 
 @dataclass
 class Net:
-    """Parameters by name; inputs are summed embeddings, two directions share nothing."""
+    """Parameters by name; inputs are summed embeddings, the two recurrences share nothing else."""
 
     p: dict[str, np.ndarray]
 
@@ -96,34 +104,39 @@ class Net:
             h = out[t] = new
         return out, saved
 
-    def forward(self, ids: np.ndarray, mask: np.ndarray, keep: bool = False):
-        """ids (time, batch, INPUTS), mask (time, batch) -> logits of the windows, and what backward needs."""
-        e = self.p["table"][ids].sum(2)
-        return self.run(*[e @ self.p[f"w{d}"] + self.p[f"c{d}"] for d in "fb"], mask, keep, e)
+    def run(self, e: np.ndarray, mask: np.ndarray, keep: bool = False):
+        """Embedded clips (LEAD + WINDOW + LEAD, batch, EMBED) with their masks -> logits of the windows, what backward needs.
 
-    def run(self, xf, xb, mask, keep=False, e=None):
-        f, sf = self._pass(xf, mask, "f", keep)
-        b, sb = self._pass(xb, mask, "b", keep)
-        s = np.concatenate([f, b], 2)
-        a = s @ self.p["att"] + np.where(mask > 0, 0, np.float32(-1e9))
+        One recurrence reads from the clip's start to the window's end, the other from the clip's end to the window's start.
+        """
+        p, far = self.p, LEAD + WINDOW
+        f, sf = self._pass(e[:far] @ p["wf"] + p["cf"], mask[:far], "f", keep)
+        b, sb = self._pass(e[LEAD:] @ p["wb"] + p["cb"], mask[LEAD:], "b", keep)
+        s = np.concatenate([f[LEAD:], b[:WINDOW]], 2)
+        a = s @ p["att"] + np.where(mask[LEAD:far] > 0, 0, np.float32(-1e9))
         a = np.exp(a - a.max(0))
         a /= a.sum(0)
         pooled = (a[:, :, None] * s).sum(0)
-        return pooled @ self.p["out"] + self.p["bias"][0], (e, s, a, pooled, sf, sb)
+        return pooled @ p["out"] + p["bias"][0], (e, s, a, pooled, sf, sb)
 
-    def backward(self, ids, mask, saved, dlogit) -> dict[str, np.ndarray]:
+    def backward(self, saved, dlogit) -> dict[str, np.ndarray]:
+        """Gradients by name; `values` holds those of the embedded words of the windows themselves."""
         e, s, a, pooled, sf, sb = saved
-        H, g = HIDDEN, {}
+        H, g, far = HIDDEN, {}, LEAD + WINDOW
         g["out"], g["bias"] = pooled.T @ dlogit, np.array([dlogit.sum()], np.float32)
         dp = dlogit[:, None] * self.p["out"]
         da = (s * dp).sum(2)
         da = a * (da - (a * da).sum(0))
         g["att"] = np.einsum("tbh,tb->h", s, da)
         ds = a[:, :, None] * dp + da[:, :, None] * self.p["att"]
-        de = np.zeros_like(e)
-        for d, steps, part in (("f", sf, ds[:, :, :H]), ("b", sb, ds[:, :, H:])):
+        lead = np.zeros((LEAD, *ds.shape[1:2], H), np.float32)
+        de = np.zeros((WINDOW, *e.shape[1:]), np.float32)
+        for d, steps, part, own, inner in (
+            ("f", sf, np.concatenate([lead, ds[:, :, :H]]), e[:far], slice(LEAD, None)),
+            ("b", sb, np.concatenate([ds[:, :, H:], lead]), e[LEAD:], slice(None, WINDOW)),
+        ):
             u, w = self.p[f"u{d}"], self.p[f"w{d}"]
-            gu, gx = np.zeros_like(u), np.zeros((*e.shape[:2], 3 * H), np.float32)
+            gu, gx = np.zeros_like(u), np.zeros((*own.shape[:2], 3 * H), np.float32)
             dh = np.zeros((e.shape[1], H), np.float32)
             for t, h, z, r, n, m in reversed(steps):
                 dh = dh + part[t]
@@ -137,24 +150,24 @@ class Net:
                 gx[t] = np.concatenate([zr, dn], 1)
                 dh = dh * (1 - m * z) + drh * r + zr @ u[:, : 2 * H].T
             g[f"u{d}"], g[f"c{d}"] = gu, gx.sum((0, 1))
-            g[f"w{d}"] = np.einsum("tbe,tbh->eh", e, gx)
-            de += gx @ w.T
-        g["rows"], g["values"] = ids, de * mask[:, :, None]
+            g[f"w{d}"] = own.reshape(-1, EMBED).T @ gx.reshape(-1, 3 * H)
+            de += gx[inner] @ w.T
+        g["values"] = de
         return g
 
 
 class Sweep:
-    """Logits of the windows at all words: neighbours share their words' projections, which lie in rows, so a step reads a slice."""
+    """Logits of the windows at all words of many texts; blocks of all texts take their steps side by side."""
 
-    BLOCK = 2048
+    WORDS = 1 << 18
 
     def __init__(self, net: Net) -> None:
         H, self.net = HIDDEN, net
         half = np.concatenate([np.full(2 * H, 0.5, np.float32), np.ones(H, np.float32)])  # sigmoid(x) is 0.5 tanh(x / 2) + 0.5
-        self.w = np.concatenate([net.p[f"w{d}"] * half for d in "fb"], 1).T.copy()
-        self.c = np.concatenate([net.p[f"c{d}"] * half for d in "fb"])[:, None]
-        self.u = [np.ascontiguousarray((net.p[f"u{d}"] * half).T) for d in "fb"]
-        self.ends = [np.stack([net.p["att"][k * H : (k + 1) * H], net.p["out"][k * H : (k + 1) * H]]) for k in (0, 1)]
+        self.w = [np.ascontiguousarray(net.p[f"w{d}"] * half) for d in "fb"]
+        self.c = [net.p[f"c{d}"] * half for d in "fb"]
+        self.u = [np.ascontiguousarray(net.p[f"u{d}"] * half) for d in "fb"]
+        self.ends = [np.stack([net.p["att"][k * H : (k + 1) * H], net.p["out"][k * H : (k + 1) * H]], 1) for k in (0, 1)]
 
     def embed(self, ids: np.ndarray) -> np.ndarray:
         t = self.net.p["table"]
@@ -163,54 +176,79 @@ class Sweep:
             e += t[ids[:, c]]
         return e
 
-    def full(self, ids: np.ndarray) -> np.ndarray:
-        """Logits of the windows that lie within consecutive words."""
-        H, n = HIDDEN, len(ids) - WINDOW + 1
-        x = self.w @ self.embed(ids).T + self.c
-        a, q = np.zeros((WINDOW, n), np.float32), np.zeros((WINDOW, n), np.float32)
-        for k, order in enumerate((range(WINDOW), range(WINDOW - 1, -1, -1))):
-            gates, news = self.u[k][: 2 * H], self.u[k][2 * H :]
-            xg, xn = x[3 * H * k : 3 * H * k + 2 * H], x[3 * H * k + 2 * H : 3 * H * (k + 1)]
-            h = np.zeros((H, n), np.float32)
-            for t in order:
-                zr = gates @ h
-                zr += xg[:, t : t + n]
-                np.tanh(zr, out=zr)
-                zr *= np.float32(0.5)
-                zr += np.float32(0.5)
-                g = zr[H:]
-                g *= h
-                g = news @ g
-                g += xn[:, t : t + n]
-                np.tanh(g, out=g)
-                g -= h
-                g *= zr[:H]
-                h += g
-                both = self.ends[k] @ h
-                a[t] += both[0]
-                q[t] += both[1]
-        a -= a.max(0)
-        np.exp(a, out=a)
-        q *= a
-        return q.sum(0) / a.sum(0) + self.net.p["bias"][0]
+    def direction(self, k: int, e: np.ndarray, begin: np.ndarray, size: np.ndarray, out: np.ndarray) -> None:
+        """Writes attention and output shares of each word's state. A word that another block only reads as its lead is
+        written by that block first (or with the same state), as a lead ends before any later block comes so far."""
+        H = HIDDEN
+        x = e @ self.w[k]
+        x += self.c[k]
+        order = np.argsort(-size, kind="stable")
+        begin, size = begin[order], size[order]
+        gates, news = np.ascontiguousarray(self.u[k][:, : 2 * H]), np.ascontiguousarray(self.u[k][:, 2 * H :])
+        h = np.zeros((len(size), H), np.float32)
+        going = np.searchsorted(-size, -np.arange(size[0]), "left")
+        for t in range(size[0]):
+            n = going[t]
+            h = h[:n]
+            at = begin[:n] + t if k == 0 else begin[:n] - t
+            now = x[at]
+            zr = h @ gates
+            zr += now[:, : 2 * H]
+            np.tanh(zr, out=zr)
+            zr *= np.float32(0.5)
+            zr += np.float32(0.5)
+            g = (zr[:, H:] * h) @ news
+            g += now[:, 2 * H :]
+            np.tanh(g, out=g)
+            g -= h
+            g *= zr[:, :H]
+            h += g
+            out[at] = h @ self.ends[k]
+
+    def shares(self, ids: np.ndarray, count: np.ndarray) -> np.ndarray:
+        """(words, 2): attention logit and output share of each word's two states."""
+        stop = np.cumsum(count)
+        blocks = -(-count // BLOCK)
+        first = np.repeat(stop - count, blocks)
+        last = np.repeat(stop, blocks)
+        start = first + BLOCK * (np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks))
+        end = np.minimum(start + BLOCK, last)
+        e = self.embed(ids)
+        out = np.zeros((2, len(ids), 2), np.float32)
+        early, late = np.maximum(start - LEAD, first), np.minimum(end + LEAD, last)
+        self.direction(0, e, early, end - early, out[0])
+        self.direction(1, e, late - 1, late - start, out[1])
+        return out.sum(0)
+
+    def some(self, ids: np.ndarray, count: np.ndarray) -> np.ndarray:
+        both = self.shares(ids, count).astype(np.float64)
+        e = np.exp(both[:, 0] - both[:, 0].max())
+        q = e * both[:, 1]
+        stop = np.cumsum(count)
+        out = np.full(len(ids), -np.inf, np.float32)
+        if len(ids) >= WINDOW:
+            sums = [e, q]
+            for k in range(WINDOW.bit_length() - 1):  # sums over 2, 4, 8 ... words
+                sums = [x[: -(1 << k)] + x[1 << k :] for x in sums]
+            out[: len(sums[0])] = sums[1] / sums[0]
+        out[np.repeat(stop, count) - np.arange(len(ids)) < WINDOW] = -np.inf
+        short = np.flatnonzero((count > 0) & (count < WINDOW))
+        if len(short):
+            full = np.flatnonzero(count)
+            head = stop[full] - count[full]
+            whole = np.add.reduceat(q, head) / np.add.reduceat(e, head)
+            out[stop[short] - count[short]] = whole[np.searchsorted(full, short)]
+        return out + self.net.p["bias"][0]
 
     def __call__(self, ids: np.ndarray, count: np.ndarray) -> np.ndarray:
         """Words of texts in order and the words of each text -> per word, the logit of the window that begins there; -inf where none does."""
-        last = np.cumsum(count)
-        left = np.repeat(last, count) - np.arange(len(ids))
-        out = np.full(len(ids), -np.inf, np.float32)
-        for k in range(0, len(ids) - WINDOW + 1, self.BLOCK):
-            x = self.full(ids[k : k + self.BLOCK + WINDOW - 1])
-            out[k : k + len(x)] = x
-        out[left < WINDOW] = -np.inf
-        short = np.flatnonzero((count > 0) & (count < WINDOW))
-        for k in range(0, len(short), 1024):
-            some = short[k : k + 1024]
-            first = last[some] - count[some]
-            inside = np.arange(WINDOW)[:, None] < count[some][None, :]
-            at = np.where(inside, first[None, :] + np.arange(WINDOW)[:, None], first[None, :])
-            out[first] = self.net.forward(ids[at], inside.astype(np.float32))[0]
-        return out
+        out, stop, row = [np.zeros(0, np.float32)], np.concatenate([[0], np.cumsum(count)]), 0
+        while row < len(count):
+            to = max(row + 1, int(np.searchsorted(stop, stop[row] + self.WORDS, "right")) - 1)
+            if stop[to] > stop[row]:
+                out.append(self.some(ids[stop[row] : stop[to]], count[row:to]))
+            row = to
+        return np.concatenate(out)
 
 
 def leaning(docs: list[np.ndarray], label: np.ndarray) -> np.ndarray:
@@ -246,7 +284,7 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
     often = np.zeros(WORD_ROWS + CHAR_ROWS, np.int32)
     for d in docs:
         often[np.unique(d)] += 1
-    rare = often < LEAST_DOCS
+    rare = often < min(LEAST_DOCS, max(4, LEAST_DOCS * count // FIT_DOCS))
     net.p["table"][rare] = 0
     shift = np.stack([np.where(rare, 0, v - net.p["table"][:, 0]) for v in lean]).astype(np.float32)
     # all words once, and for each window where it starts and how far its document goes
@@ -255,13 +293,14 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
     starts = [window_starts(len(d)) + e - len(d) for d, e in zip(docs, ends, strict=True) if len(d)]
     owner = np.repeat([k for k, d in enumerate(docs) if len(d)], [len(x) for x in starts])
     starts, stops = np.concatenate(starts), ends[owner]
+    begins = stops - np.array([len(d) for d in docs], np.int64)[owner]
     sizes = np.array([len(d) for d in docs], np.int64)
     many = len(docs)
     del docs
 
     def gather(pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        at = starts[pick][None, :] + np.arange(WINDOW)[:, None]
-        inside = at < stops[pick][None, :]
+        at = starts[pick][None, :] + np.arange(-LEAD, WINDOW + LEAD)[:, None]
+        inside = (at >= begins[pick][None, :]) & (at < stops[pick][None, :])
         return tokens[np.where(inside, at, 0)], inside.astype(np.float32)
 
     per = np.bincount(owner, minlength=many)
@@ -287,9 +326,10 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
             x, m = gather(pick)
             e = net.p["table"][x].sum(2)
             e[:, :, 0] += shift[side[owner[pick]][None, :, None], x].sum(2)
-            logit, saved = net.run(*[e @ net.p[f"w{d}"] + net.p[f"c{d}"] for d in "fb"], m, True, e)
-            g = net.backward(x, m, saved, (sigmoid(logit) - y).astype(np.float32) / len(pick))
-            rows, values = g.pop("rows").reshape(-1, INPUTS), g.pop("values").reshape(-1, EMBED)
+            logit, saved = net.run(e, m, True)
+            g = net.backward(saved, (sigmoid(logit) - y).astype(np.float32) / len(pick))
+            inner = slice(LEAD, LEAD + WINDOW)
+            rows, values = x[inner].reshape(-1, INPUTS), (g.pop("values") * m[inner, :, None]).reshape(-1, EMBED)
             rate = RATE * min(1.0, 3 * (1 - epoch / epochs))
             for name, v in g.items():
                 a, b = moment[name]
@@ -307,7 +347,7 @@ def fit(texts: Iterable[bytes | pa.Buffer], count: int, label: np.ndarray, seed:
 
 
 class Scorer:
-    """Scores whole texts: the windows at all words are run."""
+    """Scores whole texts by the windows at all their words."""
 
     def __init__(self, net: Net) -> None:
         self.sweep, self.empty = Sweep(net), net.p["bias"][0]
@@ -342,12 +382,13 @@ def held_out(id_col: str = "doc_id"):
 
 def train(docs: DataFrame, labels: DataFrame, limit: int = FIT_DOCS) -> Net:
     """Fits on labelled rows outside the held-out part: of all there are, `limit` by lowest hash of the id (a top-k
-    over ids and labels, then one over their texts), each read whole. Null labels and repeated labels of one document
-    count once."""
+    over ids and labels, then one over their texts), each read whole. Null labels are skipped, a document with several labels
+    counts once (toxic if any is 1), and of several texts under one id one is read."""
     known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     chosen = known.orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(limit)
-    text = F.coalesce("text", F.lit("")).cast("binary")
-    rows = docs.select("doc_id", text.alias("text")).join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "text").toArrow()  # `limit` rows
+    own = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id")
+    rows = own.groupBy("doc_id", "toxic").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).cast("binary").alias("text"))
+    rows = rows.orderBy("doc_id").select("text", "toxic").toArrow()  # `limit` rows
     return fit((t.as_buffer() for t in rows.column("text")), len(rows), rows.column("toxic").to_numpy().astype(np.int64))
 
 
