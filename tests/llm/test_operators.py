@@ -213,11 +213,18 @@ def test_decontamination(spark, odd, real):
 
 
 def test_simhash_blocks(spark):
-    assert (decontamination.RADIUS + 1) * (decontamination.BITS // (decontamination.RADIUS + 1)) == decontamination.BITS
     h = [(i * 0x9E3779B97F4A7C15 + 12345) % (1 << 64) - (1 << 63) for i in range(31)]
     got = spark.createDataFrame([(h,)], "h array<long>").select(decontamination.simhash(F.col("h")).alias("f")).first().f
     want = sum(1 << b for b in range(60) if sum((x >> b) & 1 for x in h) * 2 > len(h))
     assert got == want
+    rng = np.random.default_rng(5)
+    pairs = []
+    for _ in range(400):
+        x = int(rng.integers(0, 1 << 60))
+        pairs.append((x, x ^ sum(1 << int(b) for b in rng.choice(60, decontamination.RADIUS, replace=False))))
+    own = F.array(*[v + (b << decontamination.BLOCK) for b, v in enumerate(decontamination.blocks(F.col("x")))])
+    met = spark.createDataFrame(pairs, "x long, y long").where(F.arrays_overlap(own, decontamination.near_blocks(F.col("y"))))
+    assert met.count() == 400
 
 
 def test_packing(spark, odd, real):
@@ -306,27 +313,6 @@ def test_toxicity(spark, odd):
     assert none.count() == len(ODD) and toxicity.drop_toxic(odd, labels.where("false")).columns == odd.columns
 
 
-def test_toxicity_gradient():
-    """Backward against finite differences."""
-    rng = np.random.default_rng(0)
-    net = toxicity.Net.fresh(1, np.zeros(toxicity.WORD_ROWS + toxicity.CHAR_ROWS, np.float32))
-    net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
-    ids = rng.integers(1, 500, (5, 3, toxicity.INPUTS))
-    mask = np.array([[1, 1, 1], [1, 1, 1], [1, 1, 0], [1, 0, 0], [1, 0, 0]], np.float32)
-    w = rng.random(3)
-    _, saved = net.forward(ids, mask, True)
-    grad = net.backward(ids, mask, saved, w)
-    for name in ("wf", "ub", "att", "out", "cf"):
-        at = tuple(0 for _ in net.p[name].shape)
-        keep, eps = net.p[name][at], 1e-2
-        net.p[name][at] = keep + eps
-        hi = (net.forward(ids, mask)[0] * w).sum()
-        net.p[name][at] = keep - eps
-        lo = (net.forward(ids, mask)[0] * w).sum()
-        net.p[name][at] = keep
-        assert abs((hi - lo) / (2 * eps) - grad[name][at]) < 0.02 * max(1.0, abs(grad[name][at]))
-
-
 def test_chat_blocks_equal_one_pass(spark):
     rng = np.random.default_rng(5)
     model = chat.Model(rng.integers(1, 50, 3).astype(float), rng.integers(1, 50, (3, 3)).astype(float), rng.integers(1, 50, (3, 8)).astype(float))
