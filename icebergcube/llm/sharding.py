@@ -11,6 +11,8 @@ SHARDS = 40
 ROUNDS = 8
 #: While labels move a shard may hold this share of its quota; the last step evens counts exactly.
 SLACK = 1.05
+#: Rows of a hub that meet in one task when votes are handed back, and cells over which links are dealt to be counted.
+PART, CELLS = 256, 1024
 
 
 def quotas(flow: dict[tuple[int, int], int], load: list[int], cap: float, sweeps: int = 30) -> list[float]:
@@ -46,13 +48,16 @@ def propagate(nodes: DataFrame, links: DataFrame, shards: int = SHARDS, rounds:
     Each round: count labels in every hub part, let the part ask for its most frequent label (ties by
     a hash), let a node follow its strongest hub, and admit moves by the quota of the target. Quotas
     count linked rows alone: the others make room when counts are evened.
+    No task holds a hub: labels are counted before they move, and a hub's wish goes out once for each PART of its rows.
     Null hubs link nothing; no rows give no rows.
     """
     count = nodes.count() if count is None else count
     spark = nodes.sparkSession
     cap = max(1.0, count / shards)
     whole = max(1, count // shards)
-    sizes = links.where("hub IS NOT NULL").groupBy("hub").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    links = links.where("hub IS NOT NULL").withColumn("cell", F.pmod(F.xxhash64("rid", F.lit(13)), F.lit(CELLS)))
+    cells = links.groupBy("hub", "cell").agg(F.count(F.lit(1)).alias("c"))
+    sizes = cells.groupBy("hub").agg(F.sum("c").alias("n")).where("n > 1")
     large = [(r["hub"], r["n"]) for r in sizes.where(F.col("n") > cap / 4).collect()]
     chosen, held = homes(large, shards, whole)
     room = [max(0.0, cap - h) for h in held]
@@ -62,24 +67,26 @@ def propagate(nodes: DataFrame, links: DataFrame, shards: int = SHARDS, rounds:
     for s in reversed([s for s in range(shards) if room[s] > 0]):
         start = F.when(draw < sum(room[: s + 1]) / sum(room), F.lit(s)).otherwise(start)
     large_at = spark.createDataFrame([(h, k, s, n) for (h, k, s) in chosen for n in [dict(large)[h]]], "_hub long, _part int, _home int, _n long")
-    shared = links.join(sizes.select("hub"), "hub", "left_semi")
+    shared = links.join(cells.select("hub", "cell").join(sizes, "hub"), ["hub", "cell"])
     own = F.broadcast(large_at.select("_hub", F.col("_n")).distinct())
     shared = shared.join(own, F.col("hub") == F.col("_hub"), "left").drop("_hub")
     part = F.floor(F.pmod(F.xxhash64("rid", F.lit(5)), F.col("_n")) / F.lit(whole)).cast("int")
-    shared = shared.select("rid", "hub", part.alias("part"))
+    shared = shared.select("rid", "hub", F.least("n", F.lit(whole)).alias("size"), part.alias("part"))
     shared = shared.join(F.broadcast(large_at), (F.col("hub") == F.col("_hub")) & (F.col("part") == F.col("_part")), "left")
-    shared = shared.select("rid", F.xxhash64("hub", F.coalesce("part", F.lit(0))).alias("hub"), F.col("_home").alias("home"), start.alias("start"))
+    shared = shared.select("rid", F.xxhash64("hub", F.coalesce("part", F.lit(0))).alias("hub"), "size", F.col("_home").alias("home"), start.alias("start"))
     home = shared.where("home IS NOT NULL").groupBy("rid").agg(F.min("home").alias("home"))  # a node of several large hubs has one label
     if large:
         shared = shared.drop("home").join(home, "rid", "left")
-    state = materialise(shared.select("rid", "hub", F.coalesce("home", "start").alias("shard")).distinct(), "labels")
+    state = materialise(shared.select("rid", "hub", "size", F.coalesce("home", "start").alias("shard")).distinct(), "labels")
     plain = nodes.select("rid", start.alias("start"))
     for k in range(rounds):
-        votes = state.groupBy("hub", "shard").agg(F.count(F.lit(1)).alias("n"))
+        votes = state.groupBy("hub", "shard").agg(F.count(F.lit(1)).alias("n"), F.max("size").alias("size"))
         tie = F.xxhash64("hub", "shard")
-        asked = votes.groupBy("hub").agg(F.max(F.struct("n", tie.alias("tie"), "shard")).alias("top"))
-        asked = asked.select("hub", F.col("top.shard").alias("want"), F.col("top.n").alias("weight"))
-        wish = state.join(asked, "hub").groupBy("rid").agg(F.max(F.struct("weight", "hub", "want")).alias("best"), F.min("shard").alias("was"))
+        asked = votes.groupBy("hub").agg(F.max(F.struct("n", tie.alias("tie"), "shard")).alias("top"), F.max("size").alias("size"))
+        parts = F.ceil(F.col("size") / PART)
+        asked = asked.select("hub", F.col("top.shard").alias("want"), F.col("top.n").alias("weight"), F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("deal"))
+        dealt = state.withColumn("deal", F.pmod(F.xxhash64("rid", F.lit(21)), parts))
+        wish = dealt.join(asked, ["hub", "deal"]).groupBy("rid").agg(F.max(F.struct("weight", "hub", "want")).alias("best"), F.min("shard").alias("was"))
         wish = materialise(wish.select(F.col("rid").alias("node"), "was", F.col("best.want").alias("want"), F.col("best.hub").alias("lead")), "wishes")
         flow = {(r["was"], r["want"]): r["count"] for r in wish.groupBy("was", "want").count().collect()}  # at most shards squared
         load = [sum(n for (i, _), n in flow.items() if i == s) for s in range(shards)]
@@ -90,7 +97,7 @@ def propagate(nodes: DataFrame, links: DataFrame, shards: int = SHARDS, rounds:
         admit = F.element_at(F.array(*[F.lit(float(x)) for x in share]), F.col("want") + 1)
         draw = F.pmod(F.xxhash64("lead", F.lit(1000 + k)), F.lit(1 << 20)) / float(1 << 20)
         moved = wish.select("node", F.when(draw < admit, F.col("want")).otherwise(F.col("was")).alias("now"))
-        state = materialise(state.join(moved, F.col("rid") == F.col("node")).select("rid", "hub", F.col("now").alias("shard")), "labels")
+        state = materialise(state.join(moved, F.col("rid") == F.col("node")).select("rid", "hub", "size", F.col("now").alias("shard")), "labels")
     label = state.groupBy("rid").agg(F.min("shard").alias("shard"))
     out = plain.join(label, "rid", "left")
     return out.select("rid", F.coalesce("shard", "start").alias("shard"), F.col("shard").isNotNull().alias("linked"))
