@@ -11,8 +11,9 @@ from .common import materialise, table
 WORDS = 5
 #: One of so many hashes is kept, whatever the length of the text.
 SCALE = 8
-#: Neighbouring ids are laid side by side in cells of about so many rows.
+#: Neighbouring ids are laid side by side in cells of about so many rows, cut at this many quantiles of the ids at most.
 CELL = 256
+CUTS = 2048
 
 
 def let(value: Column, body) -> Column:
@@ -58,7 +59,8 @@ def merge(a: Column, b: Column) -> Column:
 
 
 def previous_cells(cells: DataFrame) -> DataFrame:
-    """(cell, before): the next lower cell in use, null for the lowest; two levels, so that no task sorts all cells."""
+    """(cell, before): the next lower cell in use, null for the lowest; two levels, so that the one task that sorts gets a row
+    for each 1024 cells."""
     wide = cells.select("cell", F.floor(F.col("cell") / 1024).alias("block"))
     own = wide.withColumn("before", F.lag("cell").over(Window.partitionBy("block").orderBy("cell")))
     blocks = wide.groupBy("block").agg(F.max("cell").alias("last"))  # one row per 1024 cells of ids
@@ -66,6 +68,46 @@ def previous_cells(cells: DataFrame) -> DataFrame:
     return own.join(ahead, "block").select("cell", F.coalesce("before", "last_before").alias("before"))
 
 
+def longs(values: list[int]) -> Column:
+    """A constant array of longs, folded from one string: a literal each would make the plan slow to build."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>")
+
+
+def cells(doc_id: Column, tie: Column, low: int, high: int, cuts: list[int], rows: int, nulls: int, cell: int) -> Column:
+    """Number of the cell of a row, rising with (doc_id, tie), nulls lowest; about `cell` rows each however ids are spread.
+
+    Quantiles of the ids make up to CUTS buckets, each is cut again into equal ranges of ids. An id that several
+    quantiles fall on, and null ids, are cut by ranges of `tie`, a hash of the text.
+    """
+    edges, again = [low], [0]
+    for c in sorted(cuts):
+        if c == edges[-1]:
+            again[-1] += 1
+        else:
+            edges.append(c)
+            again.append(0)
+    part = rows / (len(cuts) + 1)
+    inner = max(1, round(part / cell))
+    tied = [max(1, round(n * part / cell)) for n in again]  # cells for the edge's own id
+    span = [max(1, b - a) for a, b in zip(edges, [*edges[1:], high + 1], strict=True)]
+    first = [0]
+    for n in tied:
+        first.append(first[-1] + n + inner)
+    steps = [1 << k for k in range(len(edges).bit_length() - 1, -1, -1)]
+    at = F.aggregate(F.array(*[F.lit(s) for s in steps]), F.lit(0), lambda b, s: b + F.when((b + s < len(edges)) & (F.get(longs(edges), b + s) <= doc_id), s).otherwise(0))
+    share = (tie.cast("double") / float(1 << 64) + 0.5)
+
+    def place(b: Column) -> Column:
+        base, away = F.get(longs(first), b), doc_id - F.get(longs(edges), b)
+        own = base + F.least(F.floor(share * F.get(longs(tied), b)), F.get(longs(tied), b) - 1)
+        step = F.least(F.floor(away.cast("double") / F.get(longs(span), b) * inner), F.lit(inner - 1).cast("long"))
+        return F.when(away == 0, own).otherwise(base + F.get(longs(tied), b) + step)
+
+    empty = max(1, round(nulls / cell))
+    low_end = F.least(F.floor(share * empty), F.lit(empty - 1).cast("long")) - empty
+    return F.when(doc_id.isNull(), low_end).otherwise(let(at, place)).cast("long")
+
+
 def spliced(half: Column) -> Column:
     """The text with its last `half` code points replaced by the first as many of the next text."""
     return F.concat(F.substring("text", F.lit(1), F.col("n_chars").cast("int") - half), F.substring("next_text", F.lit(1), half))
@@ -77,14 +119,16 @@ def fingerprints(docs: DataFrame, words: int = WORDS, scale: int = SCALE, cell:
     The next document is the one of the next lower doc_id (after the lowest: the highest; alone: itself).
     Rows that share a doc_id are ordered by their text's hash; null doc_ids come after all others; a null
     text is empty. Whole texts move once, into cells of neighbouring ids; what crosses a border between
-    cells (one row in about `cell`) is joined afterwards.
+    cells (one row in about `cell`) is joined afterwards. Rows equal in id and text share a cell.
     """
-    ids = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
-    low, high, count = ids[0] or 0, ids[1] or 0, ids[2]
-    width = max(1, (high - low + 1) * cell // max(1, count))
+    count, filled = docs.agg(F.count(F.lit(1)), F.count("doc_id")).first()
+    parts = max(1, min(CUTS, filled // cell))
+    got = docs.agg(F.min("doc_id"), F.max("doc_id"), F.percentile_approx("doc_id", [k / parts for k in range(1, parts)] or [0.5], F.lit(20 * CUTS))).first()
+    low, high, cuts = got[0] or 0, got[1] or 0, (got[2] or [])[: parts - 1]
     own = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     own = own.withColumn("n_chars", F.length("text").cast("long")).withColumn("sketch", sketch(F.col("text"), words, scale))
-    own = own.withColumn("cell", F.coalesce(F.floor((F.col("doc_id") - low) / width), F.lit(-1)).cast("long")).withColumn("tie", F.xxhash64("text"))
+    own = own.withColumn("tie", F.xxhash64("text"))
+    own = own.withColumn("cell", cells(F.col("doc_id").cast("long"), F.col("tie"), low, high, cuts, filled, count - filled, cell))
     side = Window.partitionBy("cell").orderBy(F.col("doc_id").asc_nulls_first(), "tie")
     laid = own.withColumn("next_text", F.lag("text").over(side)).withColumn("next_sketch", F.lag("sketch").over(side)).withColumn("last", F.lead("tie").over(side).isNull())
     half = F.floor(F.col("n_chars") / 2).cast("int")
