@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import column, table
 
 #: The patterns, written so that a run is entered at its start alone and loops never recurse.
 EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -15,6 +15,7 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 #: Takes an account's head alone and captures the longest run behind it, so that no run hides the next head.
 IBAN = r"(?<![A-Za-z0-9])(?=([A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30})(?![A-Za-z0-9]))[A-Z]{2}[0-9]{2}"
 HEAD = 4
+SSN = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 #: kind: (pattern, score of a confirmed span, words nearby that raise it)
 KINDS = {
     "email": (EMAIL, 0.9, "mail|contact|write"),
@@ -22,8 +23,11 @@ KINDS = {
     "card": (CARD, 0.7, "card|visa|master|amex|pay|credit|debit"),
     "phone": (PHONE, 0.7, "phone|tel|call|mobile|fax|cell"),
     "iban": (IBAN, 0.8, "iban|account|bank|konto|transfer"),
+    "ssn": (SSN, 0.5, r"ssn|social\s+security|tax\s*id|taxpayer"),
 }
+#: What words nearby add, and the least score of a span: without such words an "ssn" is but three numbers.
 RAISE = 0.1
+ADMIT = 0.6
 NEAR = 40
 SPAN = "struct<start:bigint,end:bigint,kind:int,score:double,value:string>"
 
@@ -62,11 +66,14 @@ def confirmed(kind: str, value: Column) -> Column:
         return F.length(F.regexp_replace(value, "[^0-9]", "")).between(9, 15)
     if kind == "iban":
         return let(F.replace(value, F.lit(" ")), lambda a: F.when(F.length(a).between(15, 34), mod97(a)).otherwise(False))
+    if kind == "ssn":  # numbers never given out: areas 000, 666 and 900 on, zero groups
+        return ~value.rlike("^(?:000|666|9)") & ~value.rlike("-00-|-0000$")
     return F.lit(True)
 
 
 def spans(text: Column, kind: str) -> Column:
-    """Confirmed spans of one kind, in code points. The texts between matches give the places and the context."""
+    """Confirmed spans of one kind that score ADMIT or more, in code points. The texts between matches give the places and the
+    context; base kinds score enough without it."""
     if kind == "iban":
         return accounts(text)
     pattern, score, words = KINDS[kind]
@@ -83,7 +90,7 @@ def spans(text: Column, kind: str) -> Column:
                 near = F.concat(F.right(gap, F.lit(NEAR)), F.lit(" "), F.left(after, F.lit(NEAR)))
                 rank = F.lit(score) + F.when(near.rlike(f"(?i)({words})"), RAISE).otherwise(0.0)
                 one = F.struct(first.alias("start"), (first + F.length(value)).alias("end"), F.lit(at).alias("kind"), rank.alias("score"), value.alias("value"))
-                return F.struct((first + F.length(value)).cast("bigint").alias("end"), F.when(confirmed(kind, value), F.concat(acc["out"], F.array(one.cast(SPAN)))).otherwise(acc["out"]).alias("out"))
+                return F.struct((first + F.length(value)).cast("bigint").alias("end"), F.when(confirmed(kind, value) & (rank >= ADMIT), F.concat(acc["out"], F.array(one.cast(SPAN)))).otherwise(acc["out"]).alias("out"))
 
             return F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), start, step)["out"]
 
@@ -148,12 +155,12 @@ def written(found: Column) -> Column:
 
 
 def digest_columns(docs: DataFrame) -> DataFrame:
-    """-> doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_iban, top_score."""
+    """-> doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_iban, n_ssn, top_score."""
     got = find(docs)
     base = F.filter("found", lambda s: s["kind"] < 4)
     return got.select(
         "doc_id", *[F.size(f"_{k}").cast("long").alias(f"n_{k}") for k in ("email", "ip", "card", "phone")],
-        F.sha2(written(base).cast("binary"), 256).alias("base_sha256"), written(F.col("found")).alias("spans"), F.size("_iban").cast("long").alias("n_iban"),
+        F.sha2(written(base).cast("binary"), 256).alias("base_sha256"), written(F.col("found")).alias("spans"), F.size("_iban").cast("long").alias("n_iban"), F.size("_ssn").cast("long").alias("n_ssn"),
         F.coalesce(F.array_max(F.transform("found", lambda s: s["score"])), F.lit(0.0)).alias("top_score"),
     )
 
@@ -175,13 +182,12 @@ def redact(text: Column, found: Column) -> Column:
 
 def redacted(docs: DataFrame) -> DataFrame:
     """All rows and columns of `docs`, texts redacted and n_chars, where there is one, counted anew; null texts stay null."""
-    parts = docs.select("*", *[spans(F.coalesce("text", F.lit("")), k).alias(f"_{k}") for k in KINDS])
     order = lambda a, b: F.when(a["start"] != b["start"], F.when(a["start"] < b["start"], -1).otherwise(1)).otherwise(a["kind"] - b["kind"])
-    found = F.array_sort(F.concat(*[f"_{k}" for k in KINDS]), order)
-    parts = parts.withColumn("text", redact(F.col("text"), found))
+    found = F.array_sort(F.concat(*[spans(F.coalesce("text", F.lit("")), k) for k in KINDS]), order)
+    parts = docs.withColumn("text", redact(F.col("text"), found))
     if "n_chars" in docs.columns:
         parts = parts.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return parts.select(*[F.col(f"`{c}`") for c in docs.columns])
+    return parts.select(*[column(c) for c in docs.columns])
 
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

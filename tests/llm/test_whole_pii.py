@@ -22,3 +22,11 @@ def test_pii_iban_before_other_blocks(spark):
         assert [t[a:b] for a, b in spans] == values
     out = {r.doc_id: r.text for r in pii.redacted(docs_of(spark, texts)).collect()}
     assert out[0] == "IBAN [IBAN] BIC DEUTDEFF"
+
+
+def test_pii_context_decides(spark):
+    """Three groups of digits are a number of its kind only where words nearby say so."""
+    texts = ["my SSN is 123-45-6789 ok", "part no 123-45-6789 in stock", "ssn 000-12-3456, ssn 666-12-3456, ssn 123-00-4567", "social  security: 219-09-9999."]
+    got = {r.doc_id: r for r in pii.digest_columns(docs_of(spark, texts)).collect()}
+    assert [got[k].n_ssn for k in range(4)] == [1, 0, 0, 1] and got[0].spans == "ssn:10:21"
+    assert pii.redacted(docs_of(spark, texts)).where("doc_id = 0").first().text == "my SSN is [SSN] ok"
