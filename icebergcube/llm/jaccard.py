@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import connected_components, materialise, release, table
+from .common import column, connected_components, materialise, release, table, unused
 from .textnum import chunks, hand_back, mix, shingle_sets
 
 #: Sets of at most so many shingles meet by pairs of their lowest hashes, larger ones by whole segments.
@@ -26,7 +26,7 @@ BITS = 4096
 BLOCK = 256
 #: (one tile of so many, partners for each member): early passes join most components, the last leaves nothing untested.
 PASSES = ((8, 1), (1, 1 << 30))
-#: Pairs that a task remembers as sent.
+#: Pairs or sets that a task remembers as sent; beyond, it forgets them and may send one again.
 SEEN = 200_000
 #: Signatures that a task gathers before it ties equal ones and sends them.
 GATHER = 400_000
@@ -176,6 +176,8 @@ def signatures(n: int, percent: int):
                 values, bounds = shingle_sets(data, offsets, n)
                 size = np.diff(bounds)
                 ref = set_ids(values, bounds)
+                if len(seen) > SEEN:
+                    seen.clear()  # a set sent twice meets itself, which links nothing
                 fresh = np.array([r not in seen and not seen.add(r) for r in ref.tolist()], bool) & (size > 0)
                 home = b.home(size)
                 small = np.flatnonzero(fresh & (home == 0))
@@ -225,6 +227,8 @@ def fetch(n: int, words):
             rows: list[tuple] = []
             for _, _, data, offsets in chunks(wanted):
                 values, bounds = shingle_sets(data, offsets, n)
+                if len(done) > SEEN:
+                    done.clear()
                 for r in range(len(bounds) - 1):
                     v = values[bounds[r] : bounds[r + 1]]
                     ref = set_ids(v, np.array([0, len(v)]))[0] if len(v) else 0
@@ -428,14 +432,20 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
 
 
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
-    """One row of each class stays: of its smallest doc_id (a null one only where there is no other); all columns of `docs`."""
+    """One row of each class stays: of its smallest doc_id (a null one only where there is no other); all columns of `docs`.
+
+    Rows are found again by a hash of text and id together with the id itself, so a collision would need two texts under
+    one id. Rows without words, null texts among them, are classes of their own; of repeated rows one stays.
+    """
     out = classes(docs, n, percent)
+    own, key, low, turn = unused(docs, "own", "key", "low", "turn")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("best")
-    keep = out.groupBy(F.coalesce("component_id", "key").alias("part"), F.col("component_id").isNull().alias("none")).agg(best).select(F.col("best.key").alias("_key"))
-    keyed = docs.withColumn("_own", F.xxhash64("text", F.col("doc_id").cast("long"), F.lit(17)))
-    one = keyed.join(keep, F.col("_own") == F.col("_key"), "left_semi")
-    one = one.withColumn("_turn", F.row_number().over(Window.partitionBy("_own").orderBy("_own")))
-    return one.where("_turn = 1").select(*[F.col(f"`{c}`") for c in docs.columns])
+    keep = out.groupBy(F.coalesce("component_id", "key").alias("part"), F.col("component_id").isNull().alias("none")).agg(best)
+    keep = keep.select(F.col("best.key").alias(key), F.col("best.doc_id").alias(low))
+    keyed = docs.withColumn(own, F.xxhash64("text", F.col("doc_id").cast("long"), F.lit(17)))
+    one = keyed.join(keep, (F.col(own) == F.col(key)) & F.col("doc_id").cast("long").eqNullSafe(F.col(low)), "left_semi")
+    one = one.withColumn(turn, F.row_number().over(Window.partitionBy(own, "doc_id").orderBy(own)))
+    return one.where(F.col(turn) == 1).select(*[column(c) for c in docs.columns])
 
 
 def op8_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import column, table
 from .textnum import Hasher, chunks, hand_back, words
 
 #: Words in a window; a window begins at every word from which so many follow, and at the first word of a shorter text.
@@ -408,7 +408,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -
 def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The rows whose text scores below `threshold`, with all their columns."""
     names = docs.columns
-    plain = docs.select(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(names)], F.col("text"))
+    plain = docs.select(*[column(c).alias(f"c{k}") for k, c in enumerate(names)], F.col("text"))
     out = score(plain, train(docs, labels), [f"c{k}" for k in range(len(names))]).where(F.col("score") < threshold)
     return out.select(*[F.col(f"c{k}").alias(c) for k, c in enumerate(names)])
 

@@ -3,6 +3,8 @@
 import re
 from itertools import product
 
+from pyspark.sql import functions as F
+
 from icebergcube.llm import licenses
 
 DOCS = "doc_id long, text string"
@@ -47,3 +49,21 @@ def test_license_alternatives_found(spark):
     want = {"licensed under the Expat License": "mit", "Zero-clause BSD": "0bsd", "the PSF license": "psf-2.0", "Microsoft Public License": "ms-pl", "ASL 2.0": "apache", "copyleft": "copyleft", "provided 'as is' without express": "no-warranty"}
     got = {r.doc_id: r.labels.split(",") for r in licenses.digest_columns(docs_of(spark, list(want))).collect()}
     assert all(label in got[k] for k, label in enumerate(want.values())), got
+
+
+def test_license_detections_by_brute_force(spark):
+    """All rules without their gates, by Python's matcher; then suppression, pair by pair."""
+    rules = [(re.compile(pattern), label, priority) for _, _, pattern, label, priority in licenses.signatures()]
+    made = ["Licensed under CC BY-NC 4.0. GNU Lesser General Public License version 2.1 or later", "MIT License; Apache License, Version 2.0; BSD 3-Clause", "GPL v3 gpl licensed GNU GPL 2.0 or later", "Copyright (c) 2019 2020 x. All rights reserved. Provided 'as is' without warranty of any kind"]
+    docs = docs_of(spark, made).unionByName(spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select((F.col("doc_id") + 100).alias("doc_id"), "text"))
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    for r in licenses.scan(docs).collect():
+        words = re.findall(licenses.WORD, texts[r.doc_id].lower())
+        joined = "".join(f" {w}" for w in words)
+        found = []
+        for rule, label, priority in rules:
+            for m in rule.finditer(joined):
+                first = joined[: m.start()].count(" ")
+                found.append((first, first + m.group().count(" "), priority, label))
+        kept = [d for d in found if not any(e[0] <= d[0] and e[1] >= d[1] and (e[2] > d[2] or (e[2] == d[2] and e[1] - e[0] > d[1] - d[0])) for e in found)]
+        assert sorted((d.first, d.end, d.priority, d.label) for d in r.kept) == sorted(kept), texts[r.doc_id][:200]
