@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..spec import IcebergSpec, money
+from ..spec import IcebergSpec
 
 
 def exploded(df: DataFrame, dims: tuple[str, ...]) -> DataFrame:
@@ -18,7 +18,7 @@ def exploded(df: DataFrame, dims: tuple[str, ...]) -> DataFrame:
 
 
 def topk_avg(df: DataFrame, spec: IcebergSpec, largest: bool = True) -> DataFrame:
-    """(dims, gid, n, s, top): a running count over the value histogram takes k tuples; spills like any sort. NULL under k tuples."""
+    """(dims, gid, n, s, top in units): a running count over the value histogram takes k tuples; spills like any sort. NULL under k tuples."""
     own = exploded(spec.relevant(df), spec.dims)
     cell = Window.partitionBy("gid", *spec.dims)
     order = cell.orderBy(F.col("m").desc() if largest else F.col("m").asc())
@@ -43,11 +43,11 @@ def topk_by_udaf(df: DataFrame, spec: IcebergSpec) -> DataFrame:
     @F.pandas_udf("double")
     def top(m: pd.Series, c: pd.Series) -> float:
         s = m.repeat(c).sort_values(ascending=False).head(k)
-        return float(s.astype(float).round(2).sum()) if len(s) == k else None
+        return float(s.sum()) if len(s) == k else None
 
     own = exploded(spec.relevant(df), spec.dims)
     return own.groupBy("gid", *spec.dims).agg(top(F.col("m").cast("double"), F.col("c")).alias("top"))
 
 
 def live_exact(df: DataFrame, spec: IcebergSpec, v: float) -> DataFrame:
-    return topk_avg(df, spec).where(F.col("top") >= F.lit(money(v)) * F.lit(spec.k))
+    return topk_avg(df, spec).where(F.col("top") >= spec.units(v) * spec.k)

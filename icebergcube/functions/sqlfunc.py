@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
 
 from ..operators.prefix_tree import prefix_tree_cube
+from ..runtime import reach
 from ..spec import Cond, IcebergSpec
 
 
@@ -19,9 +21,15 @@ def topk_ub(counts: list[int], sums: list[float], edges: list[float], k: int) ->
     return None
 
 
+def topk_mean(m: pd.Series, k: pd.Series) -> float | None:
+    """Mean of the k largest values of a group, NULL under k: as an aggregate function it gathers a group in one task."""
+    n = int(k.iloc[0])
+    return float(m.nlargest(n).mean()) if m.count() >= n else None
+
+
 @udtf(returnType="gid int, key string")
 class CellExpand:
-    """A tuple of two dims as its four cells; the explode in level_wise.spread is the fast way to the same."""
+    """A tuple of two dims as its four cells; the explode in level_wise is the fast way to the same."""
 
     def eval(self, a: str, b: str):
         for gid in range(4):
@@ -29,7 +37,9 @@ class CellExpand:
 
 
 def register(spark: SparkSession) -> None:
+    reach(spark)
     spark.udf.register("topk_ub", topk_ub, "double")
+    spark.udf.register("topk_mean", pandas_udf(topk_mean, "double"))
     spark.udtf.register("cell_expand", CellExpand)
 
 

@@ -2,142 +2,180 @@
 
 from __future__ import annotations
 
-from decimal import Decimal
+from dataclasses import dataclass
+from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..spec import BinSpec, Cond, IcebergSpec, money
+from ..spec import BinSpec, Cond, IcebergSpec
+from .expr import Expr, choose, col, num, some
 
-MERGE = {"sum": F.sum, "max": F.max, "min": F.min, "any": F.bool_or}
+MERGE = {"count": F.sum, "sum": F.sum, "max": F.max, "min": F.min}
 
 
-def lit(x) -> Column:
-    return F.lit(money(x))
+@dataclass(frozen=True)
+class Field:
+    """One summary column: how it merges, the tuples it takes in, and what it takes from each (a count: one)."""
 
+    name: str
+    how: str
+    where: Expr | None = None
+    value: Expr | None = None
 
-class State:
-    """Columns kept for a cell under a spec.
+    def raw(self) -> Column:
+        x = F.lit(1).cast("long") if self.value is None else self.value.column()
+        if self.where is None:
+            return x
+        taken = F.when(self.where.column(), x)
+        return taken.otherwise(F.lit(0).cast("long")) if self.how in ("count", "sum") else taken
+
+    def numpy(self, env: dict[str, np.ndarray]) -> np.ndarray:
+        x = np.ones(len(env["m"])) if self.value is None else self.value.numpy(env)
+        none = {"max": -np.inf, "min": np.inf}.get(self.how, 0.0)
+        return x if self.where is None else np.where(self.where.numpy(env), x, none)
+
+
+class Rules:
+    """Fields kept for a cell under a spec, and the tests on them; plain Python, so tasks can take it along.
 
-    fields: (name, expression over a tuple's measure m, how two summaries merge). A live test that is
-    false means that neither the cell nor any descendant can pass; it never divides and never rounds.
+    A live test that is false means that neither the cell nor any descendant can pass. `low` and `high`
+    are bounds of the measure, used where edges cannot follow from the threshold alone. Without `prune` only
+    what the output test reads is kept.
     """
 
-    def __init__(self, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None) -> None:
-        self.spec, self.k = spec, spec.k
-        self.fields: list[tuple[str, Column, str]] = [("n", F.lit(1).cast("long"), "sum"), ("s", F.col("m").cast("decimal(24,2)"), "sum")]
-        self.marked = False
+    def __init__(self, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, high: float | None = None, prune: bool = True) -> None:
+        self.spec, self.k, self.prune = spec, spec.k, prune
+        self.bins, self.low, self.high = bins, low, high
+        self.fields = [Field("n", "count"), Field("s", "sum", None, col("m"))]
+        self.bin_names: list[str] = []
+        self.mark_test: Expr | None = None
         output, live = [], []
-        for i, c in enumerate(spec.conditions):
-            o, lv = self._condition(i, c, bins, low)
+        for c in spec.conditions:
+            o, lv = self._condition(c)
             output.append(o)
             if c.prune:
                 live.append(lv)
             elif spec.any_of:
-                live.append(F.lit(True))
+                live.append(num(True))
         join = (lambda a, b: a | b) if spec.any_of else (lambda a, b: a & b)
-        self.output = F.col("n") >= self.k
-        self.live = F.col("n") >= self.k
-        if output:
-            self.output = self.output & self._fold(output, join)
-        if live:
-            self.live = self.live & self._fold(live, join)
+        enough = col("n") >= self.k
+        self.output = enough & reduce(join, output) if output else enough
+        self.live = enough & reduce(join, live) if live else enough
 
-    @staticmethod
-    def _fold(cs: list[Column], join) -> Column:
-        out = cs[0]
-        for c in cs[1:]:
-            out = join(out, c)
-        return out
+    @property
+    def names(self) -> list[str]:
+        return [f.name for f in self.fields]
 
-    def _add(self, name: str, raw: Column, merge: str) -> Column:
-        if name not in [f[0] for f in self.fields]:
-            self.fields.append((name, raw, merge))
-        return F.col(name)
+    def _add(self, name: str, how: str, where: Expr | None = None, value: Expr | None = None) -> Expr:
+        if name not in self.names:
+            self.fields.append(Field(name, how, where, value))
+        return col(name)
 
-    def _bins(self, tag: str, m: Column, edges: tuple[Decimal, ...]) -> list[tuple[Column, Column]]:
+    def _bins(self, tag: str, m: Expr, edges: list[int], tight: bool, part: Expr | None = None) -> list[tuple[Expr, Expr, Expr | None]]:
+        """(count, sum, largest value if `tight`) of each bin, from the top; `part` limits the tuples."""
         out, upper = [], None
         for b, e in enumerate(edges):
-            inside = m >= F.lit(e)
+            inside = m >= e
             if upper is not None:
-                inside = inside & (m < F.lit(upper))
-            c = self._add(f"{tag}c{b}", F.when(inside, 1).otherwise(0).cast("long"), "sum")
-            s = self._add(f"{tag}s{b}", F.when(inside, m).otherwise(0).cast("decimal(24,2)"), "sum")
-            out.append((c, s))
+                inside = inside & (m < upper)
+            if part is not None:
+                inside = part & inside
+            most = self._add(f"{tag}x{b}", "max", inside, m) if tight and b else None
+            out.append((self._add(f"{tag}c{b}", "count", inside), self._add(f"{tag}s{b}", "sum", inside, m), most))
             upper = e
         return out
 
-    def _filled(self, bins: list[tuple[Column, Column]], edges: tuple[Decimal, ...], k: Column, first_cap) -> Column:
-        """Upper bound of the sum of the k largest values: bins from the top down, the crossing one capped by its upper end."""
-        chain, count, total, cap = None, F.lit(0).cast("long"), F.lit(0).cast("decimal(24,2)"), first_cap
-        for (c, s), e in zip(bins, edges, strict=True):
+    @staticmethod
+    def _filled(bins, edges: list[int], k: Expr, first_cap: int | None, rest_most: Expr | None = None) -> Expr:
+        """Upper bound of the sum of the k largest values: bins from the top down, the crossing one capped by its upper
+        end or, if that was kept, by its largest value."""
+        cases, count, total, cap = [], num(0), num(0), first_cap
+        for (c, s, most), e in zip(bins, edges, strict=True):
             if cap is not None:
-                here = total + F.lit(cap) * (k - count).cast("decimal(12,0)")
-                chain = F.when(count + c >= k, here) if chain is None else chain.when(count + c >= k, here)
+                cases.append((count + c >= k, total + (most or num(cap)) * (k - count)))
             count, total, cap = count + c, total + s, e
-        rest = total + F.lit(cap) * (k - count).cast("decimal(12,0)")
-        return rest if chain is None else chain.otherwise(rest)
-
-    def topk_bound(self, tag: str, m: Column, v: float, edges: tuple[Decimal, ...]) -> tuple[Column, Column]:
-        """(live test of 'mean of the k largest >= v', upper bound of that mean)."""
-        bins = self._bins(tag, m, edges)
-        k = F.lit(self.k).cast("long")
-        top = self._filled(bins, edges, k, None)
-        live = F.when(bins[0][0] >= k, True).otherwise(top >= lit(v) * F.lit(self.k))
-        return live, F.when(bins[0][0] >= k, bins[0][1] / bins[0][0]).otherwise(top / F.lit(self.k))
-
-    def _condition(self, i: int, c: Cond, bins: BinSpec | None, low: float | None) -> tuple[Column, Column]:
-        m, v, n, s = F.col("m"), c.value, F.col("n"), F.col("s")
-        nonnull = self._add("nn", F.when(m.isNotNull(), 1).otherwise(0).cast("long"), "sum") if self.spec.null_measure != "drop" else n
+        return choose(cases, total + (rest_most or num(cap)) * (k - count))
+
+    def _topk(self, tag: str, m: Expr, v: int, edges: list[int], tight: bool) -> Expr:
+        """Live test of 'the mean of the k largest reaches v'."""
+        bins = self._bins(tag, m, edges, tight)
+        rest = self._add(f"{tag}r", "max", m < edges[-1], m) if tight else None
+        return choose([(bins[0][0] >= self.k, num(True))], self._filled(bins, edges, num(self.k), None, rest) >= v * self.k)
+
+    def _condition(self, c: Cond) -> tuple[Expr, Expr]:
+        unit = self.spec.units
+        m, v, n, s = col("m"), unit(c.value), col("n"), col("s")
+        full = self.spec.null_measure == "drop"
+        more = (lambda a, b: a > b) if c.strict else (lambda a, b: a >= b)
+        less = (lambda a, b: a < b) if c.strict else (lambda a, b: a <= b)
         if c.kind in ("avg_ge", "avg_le"):
-            sign = 1 if c.kind == "avg_ge" else -1
-            w = m if sign == 1 else (-m).cast("decimal(14,2)")
-            total = s if sign == 1 else -s
-            output = total > lit(sign * v) * nonnull if c.strict else total >= lit(sign * v) * nonnull
-            if self.k == 1 or self.spec.null_measure != "drop":  # a single value may carry a descendant
-                best = self._add("mx" if sign == 1 else "mn", m, "max" if sign == 1 else "min")
-                return output, best >= lit(v) if sign == 1 else best <= lit(v)
-            spec = (bins or BinSpec.relative(v, low)) if sign == 1 else BinSpec.relative(-v, None if low is None else low)
-            live, bound = self.topk_bound("b" if sign == 1 else "d", w, sign * v, spec.edges)
-            if sign == 1:
-                self.marked, self.bin_names = True, [f"b{x}{b}" for b in range(len(spec.edges)) for x in "cs"]
-                self.bound = bound
+            nonnull = n if full else self._add("nn", "count", some(m))
+            up = c.kind == "avg_ge"
+            output = (more if up else less)(s, nonnull * v)
+            if not self.prune:
+                return output, num(True)
+            if self.k == 1 or not full:  # a single value may carry a descendant
+                return output, self._add("mx", "max", None, m) >= v if up else self._add("mn", "min", None, m) <= v
+            spec = (self.bins or BinSpec.relative(c.value, self.low)) if up else BinSpec.mirrored(c.value, self.high)
+            tag, w, at = ("b", m, v) if up else ("d", num(0) - m, -v)
+            live = self._topk(tag, w, at, [unit(e) for e in spec.edges], spec.tight)
+            if up:
+                self.bin_names = [f.name for f in self.fields if f.name[0] == "b" and f.name[1] in "csxr"]
                 self.mark_test = live & (n >= self.k)
             return output, live
         if c.kind == "sum_ge":
-            output = s > lit(v) if c.strict else s >= lit(v)
-            if c.nonneg:
-                return output, s >= lit(v)
-            pc = self._add("pc", F.when(m >= 0, 1).otherwise(0).cast("long"), "sum")
-            ps = self._add("ps", F.when(m >= 0, m).otherwise(0).cast("decimal(24,2)"), "sum")
-            floor = abs(low or 0) or 1000.0
-            edges = tuple(dict.fromkeys(money(round(-f * floor, 2)) for f in (0.02, 0.08, 0.2, 0.45)))
-            neg = self._bins("g", F.when(m < 0, m), edges)
-            need = F.lit(self.k).cast("long") - pc
-            return output, F.when(pc >= self.k, ps >= lit(v)).otherwise(ps + self._filled(neg, edges, need, Decimal(0)) >= lit(v))
+            output = more(s, num(v))
+            if c.nonneg or not self.prune:
+                return output, s >= v
+            pc, ps = self._add("pc", "count", m >= 0), self._add("ps", "sum", m >= 0, m)
+            floor = abs(self.low or 0) or 1000.0
+            edges = list(dict.fromkeys(unit(round(-f * floor, 2)) for f in (0.02, 0.08, 0.2, 0.45)))
+            need = num(self.k) - pc
+            filled = self._filled(self._bins("g", m, edges, False, m < 0), edges, need, 0)
+            return output, choose([(pc >= self.k, ps >= v)], ps + filled >= v)
         if c.kind == "count_ge":
-            return n >= int(v), n >= int(v)
+            return n >= int(c.value), n >= int(c.value)
         if c.kind == "count_le":
-            return n <= int(v), F.lit(True)
+            return n <= int(c.value), num(True)
         if c.kind == "psum_ge":
-            ps = self._add("ps", F.when(m >= 0, m).otherwise(0).cast("decimal(24,2)"), "sum")
-            return (ps > lit(v) if c.strict else ps >= lit(v)), ps >= lit(v)
+            ps = self._add("ps", "sum", m >= 0, m)
+            return more(ps, num(v)), ps >= v
         what, way = c.kind.split("_")
-        mx, mn = (self._add(x, m, y) for x, y in (("mx", "max"), ("mn", "min")))
+        if not self.prune:
+            own = self._add("mx" if what == "max" else "mn", what, None, m)
+            return (more if way == "ge" else less)(own, num(v)), num(True)
+        mx, mn = self._add("mx", "max", None, m), self._add("mn", "min", None, m)
         own = mx if what == "max" else mn
-        output = (own > lit(v) if c.strict else own >= lit(v)) if way == "ge" else (own < lit(v) if c.strict else own <= lit(v))
-        live = {"max_ge": mx >= lit(v), "max_le": mn <= lit(v), "min_ge": mx >= lit(v), "min_le": mn <= lit(v)}[c.kind]
-        return output, live
+        live = {"max_ge": mx >= v, "max_le": mn <= v, "min_ge": mx >= v, "min_le": mn <= v}[c.kind]
+        return (more if way == "ge" else less)(own, num(v)), live
 
-    @property
-    def names(self) -> list[str]:
-        return [f[0] for f in self.fields]
+
+class State:
+    """The same as Spark columns."""
+
+    def __init__(self, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, high: float | None = None, prune: bool = True) -> None:
+        self.rules = Rules(spec, bins, low, high, prune)
+        self.spec, self.names = spec, self.rules.names
+        self.output, self.live = self.rules.output.column(), self.rules.live.column()
+        self.marked, self.bin_names = self.rules.mark_test is not None, self.rules.bin_names
+        self.mark_test = self.rules.mark_test.column() if self.marked else None
+
+    @staticmethod
+    def over(own: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None) -> State:
+        """With the measure's range read from `own` (one pass) where the edges need it and it is not given."""
+        high = None
+        if spec.needs_range() and (low is None or any(c.kind == "avg_le" for c in spec.conditions)):
+            least, most = (None if x is None else float(x) / spec.unit for x in own.agg(F.min("m"), F.max("m")).first())
+            low, high = least if low is None else low, most
+        return State(spec, bins, low, high)
 
     def raw(self) -> list[Column]:
-        return [MERGE[how](e).alias(n) for n, e, how in self.fields]
+        return [MERGE[f.how](f.raw()).alias(f.name) for f in self.rules.fields]
 
     def merged(self) -> list[Column]:
-        return [MERGE[how](n).alias(n) for n, _, how in self.fields]
+        return [MERGE[f.how](f.name).alias(f.name) for f in self.rules.fields]
 
     def summarise(self, df: DataFrame, keys: list[str]) -> DataFrame:
         return df.groupBy(*keys).agg(*self.raw())
@@ -148,11 +186,11 @@ class State:
     def bins_view(self) -> Column:
         """The bins as an array of (count, sum), for users."""
         pairs = sorted({n[2:] for n in self.names if n.startswith("bc")}, key=int)
-        return F.array(*[F.struct(F.col(f"bc{b}").alias("count"), F.col(f"bs{b}").alias("sum")) for b in pairs])
+        return F.array(*[F.struct(F.col(f"bc{b}").alias("count"), self.spec.money(F.col(f"bs{b}")).alias("sum")) for b in pairs])
 
 
-def finish(cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
+def finish(cells: DataFrame, spec: IcebergSpec) -> DataFrame:
     """Cell schema: dims, gid, cnt, total, avg; the mean comes from the exact sum."""
-    total = F.col("s").cast("double")
+    total = spec.money(F.col("s")).cast("double")
     mean = total / F.col("n") if "nn" not in cells.columns else total / F.col("nn")
-    return cells.select(*dims, F.col("gid").cast("long").alias("gid"), F.col("n").alias("cnt"), total.alias("total"), mean.alias("avg"))
+    return cells.select(*spec.dims, F.col("gid").cast("long").alias("gid"), F.col("n").alias("cnt"), total.alias("total"), mean.alias("avg"))

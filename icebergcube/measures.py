@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,8 +13,8 @@ from .functions.state import State
 from .operators.background import base_cells
 from .operators.prefix_tree import Tree, build_tree
 from .plans.lattice import parents
-from .runtime import CubeResult
-from .spec import BinSpec, IcebergSpec, money
+from .runtime import CubeResult, materialise, release
+from .spec import BinSpec, IcebergSpec
 
 
 def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None) -> DataFrame:
@@ -23,54 +24,36 @@ def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, l
     return cells.withColumn("live", state.live).withColumn("good", state.output).select("gid", *spec.dims, "n", "s", "live", "good")
 
 
-def tight_cells(df: DataFrame, spec: IcebergSpec, v: float, bins: BinSpec) -> DataFrame:
-    """Cells that stay live when the crossing bin is capped by the largest value seen in it instead of its edge.
-
-    The cap is a value of the cell, so it is not below any of the values it stands for: as safe, never looser.
-    """
-    edges = bins.edges
-    inside = []
-    for b, e in enumerate(edges):
-        inside.append((F.col("m") >= F.lit(e)) & (F.lit(True) if b == 0 else F.col("m") < F.lit(edges[b - 1])))
-    inside.append(F.col("m") < F.lit(edges[-1]))
-    aggs = [F.count(F.lit(1)).alias("n")]
-    for b, i in enumerate(inside):
-        aggs += [F.count_if(i).alias(f"c{b}"), F.coalesce(F.sum(F.when(i, F.col("m"))), F.lit(0)).alias(f"s{b}"), F.max(F.when(i, F.col("m"))).alias(f"x{b}")]
-    cells = spec.relevant(df).cube(*spec.dims).agg(F.grouping_id().cast("long").alias("gid"), *aggs)
-    live = F.when(F.col("n") < spec.k, False).when(F.col("c0") >= spec.k, True)
-    for b in range(1, len(inside)):
-        count = reduce(lambda x, y: x + y, [F.col(f"c{j}") for j in range(b)])
-        total = reduce(lambda x, y: x + y, [F.col(f"s{j}") for j in range(b)])
-        need = (F.lit(spec.k) - count).cast("decimal(12,0)")
-        live = live.when(count + F.col(f"c{b}") >= spec.k, total + F.col(f"x{b}") * need >= F.lit(money(v)) * F.lit(spec.k))
-    return cells.where(live).select(*spec.dims, "gid", "n")
-
-
-def cell_counts(df: DataFrame, spec: IcebergSpec, v: float, bins: BinSpec | None = None) -> DataFrame:
-    """all_cells, live_exact, live_binned, good_cells: one row."""
-    exact = topk_avg(df, spec).agg(F.count(F.lit(1)).alias("all_cells"), F.count_if(F.col("top") >= F.lit(money(v)) * F.lit(spec.k)).alias("live_exact"))
-    binned = bound_cells(df, spec, bins).agg(F.count_if("live").alias("live_binned"), F.count_if("good").alias("good_cells"))
-    return exact.crossJoin(binned)  # one row each
+def cell_counts(df: DataFrame, spec: IcebergSpec, vs: list[float], bins: BinSpec | None = None) -> DataFrame:
+    """v, all_cells, live_exact, live_binned, good_cells: one row per threshold of the mean; k is the spec's."""
+    of = lambda v: IcebergSpec.avg(spec.dims, spec.measure, v, spec.k)
+    tops = topk_avg(df, spec).agg(F.count(F.lit(1)).alias("all_cells"), *[F.count_if(F.col("top") >= spec.units(v) * spec.k).alias(f"e{i}") for i, v in enumerate(vs)])
+    exact = tops.select("all_cells", F.posexplode(F.array(*[f"e{i}" for i in range(len(vs))])).alias("i", "live_exact"))  # a row per threshold
+    binned = []
+    for i, v in enumerate(vs):
+        cells = bound_cells(df, of(v), bins)
+        binned.append(cells.agg(F.lit(i).alias("j"), F.lit(v).cast("int").alias("v"), F.count_if("live").alias("live_binned"), F.count_if("good").alias("good_cells")))
+    return exact.join(reduce(DataFrame.unionByName, binned), F.col("i") == F.col("j")).select("v", "all_cells", "live_exact", "live_binned", "good_cells")
 
 
 def bin_sweep(df: DataFrame, spec: IcebergSpec, v: float, counts: list[int], low: float = 0.0) -> DataFrame:
-    """(bins, live): live cells for each number of bins, all numbers in one pass over the base cells."""
-    states = {b: State(spec, BinSpec.graded(v, b, low)) for b in counts}
-    base = spec.relevant(df)
+    """(bins, live): live cells for each number of bins."""
     rows = []
-    for b, st in states.items():
-        cells = st.summarise(base, list(spec.dims)).cube(*spec.dims).agg(F.grouping_id().alias("gid"), *st.merged())
+    for b in counts:
+        st = State(spec, BinSpec.graded(v, b, low))
+        cells = base_cells(df, spec, st).cube(*spec.dims).agg(F.grouping_id().alias("gid"), *st.merged())
         rows.append(cells.agg(F.lit(b).alias("bins"), F.count_if(st.live).alias("live")))
     return reduce(DataFrame.unionByName, rows)
 
 
 def tree_size(df: DataFrame, dims: tuple[str, ...], measure: str = "price", order: tuple[str, ...] | None = None) -> DataFrame:
-    """nodes (without the root), bound n*m+1, db_values n*(m+1), ratio nodes to db_values."""
+    """nodes (without the root), bound n*m+1, db_values n*(m+1), ratio nodes to db_values, and bytes at eight a value: a node
+    holds a value, a leaf a summary (count, sum, five bins) too, a tuple its dims and measure."""
     spec = IcebergSpec(dims, measure)
     tree: Tree = build_tree(df, spec, order=order)
-    n = tree.leaf.agg(F.sum("n").alias("tuples"))
+    n = tree.leaf.agg(F.sum("n").alias("tuples"), F.count(F.lit(1)).alias("leaves"))
     m = len(dims)
-    return tree.nodes().agg(F.sum("nodes").alias("nodes")).crossJoin(n).select("nodes", (F.col("tuples") * m + 1).alias("bound"), (F.col("tuples") * (m + 1)).alias("db_values"), (F.col("nodes") / (F.col("tuples") * (m + 1))).alias("ratio"))
+    return tree.nodes().agg(F.sum("nodes").alias("nodes")).crossJoin(n).select("nodes", (F.col("tuples") * m + 1).alias("bound"), (F.col("tuples") * (m + 1)).alias("db_values"), (F.col("nodes") / (F.col("tuples") * (m + 1))).alias("ratio"), (8 * (F.col("nodes") + 12 * F.col("leaves"))).alias("tree_bytes"), (8 * F.col("tuples") * (m + 1)).alias("db_bytes"))
 
 
 def scan_model(m: int, kind: str) -> list[tuple[str, int, int]]:
@@ -78,6 +61,27 @@ def scan_model(m: int, kind: str) -> list[tuple[str, int, int]]:
     return [("database" if i == 0 else "partition", i, (m - i) if kind == "single" else 1) for i in range(m)]
 
 
+def observed_scans(df: DataFrame, runs: dict) -> DataFrame:
+    """(method, scans): how often each run reads the facts, counted in the plans that Spark executed: scan nodes over the
+    folder to which the facts were written. `runs`: method -> function of the facts that leaves nothing uncomputed."""
+    spark = df.sparkSession
+    facts = materialise(df, "facts")
+    name = facts.work_path.rsplit("/", 1)[1]
+    store, bus = spark._jsparkSession.sharedState().statusStore(), spark.sparkContext._jsc.sc().listenerBus()
+    rows = []
+    for method, run in runs.items():
+        bus.waitUntilEmpty()
+        before = store.executionsCount()
+        run(facts)
+        bus.waitUntilEmpty()
+        done = store.executionsList(int(before), int(store.executionsCount() - before))
+        plans = [done.apply(i).physicalPlanDescription() for i in range(done.size())]
+        # the plan in effect names each scan once in its tree and once, with its location, in its details
+        rows.append((method, sum(len(re.findall(rf"Location: [^\n]*{name}", p)) for p in plans)))
+    release(facts)
+    return spark.createDataFrame(rows, "method string, scans int")
+
+
 def header_model(cards: list[int], slot: int = 20) -> int:
     """Bytes of all header tables at most: dims squared times the largest cardinality times a slot."""
     return len(cards) ** 2 * max(cards) * slot
@@ -111,6 +115,7 @@ def dead_parents(cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
 
 
 def per_cell(seconds: float, cells: int) -> float:
+    """Run time per cell in the result."""
     return seconds / max(1, cells)
 
 

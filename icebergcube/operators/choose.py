@@ -27,7 +27,7 @@ def auto_cube(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None) ->
     own = spec.relevant(df)
     _, card = order_dims(own, spec.dims)
     v = next((c.value for c in spec.conditions if c.kind == "avg_ge"), None)
-    rows, large = own.agg(F.count(F.lit(1)), F.count_if(F.col("m") >= v) if v is not None else F.count(F.lit(1))).first()
+    rows, large = own.agg(F.count(F.lit(1)), F.count_if(F.col("m") >= spec.units(v)) if v is not None else F.count(F.lit(1))).first()
     method = choose_method(rows, card, spec, large / max(1, rows))
     if method == "base_first":
         from ..runtime import RunReport

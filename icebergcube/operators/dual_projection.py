@@ -1,22 +1,17 @@
-"""Partitions for data beyond one task: dual projection, and a hybrid that hands fitting partitions to a local engine."""
+"""Partitions for data beyond one task: dual projection, and a hybrid that hands fitting partitions to an engine in a task."""
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from ..functions.state import State, finish
 from ..plans.lattice import bit, full, masked, order_dims
-from ..runtime import CubeResult, RunReport, materialise
+from ..runtime import CubeResult, RunReport, materialise, release
 from ..spec import BinSpec, IcebergSpec
-from .local_engine import local_cube
-
-
-def cell_match(dims: tuple[str, ...], gid, other: str = "kg"):
-    return reduce(lambda a, d: a & F.when(gid.bitwiseAND(bit(dims, d)) == 0, F.col(d)).eqNullSafe(F.col(f"k_{d}")), dims, gid == F.col(other))
+from .generations import apex_cell, apex_frame, cell_keys, cell_match, passing, united
+from .partition_wise import partition_wise
+from .prefix_tree import build_tree, prefix_tree_cube
 
 
 def dual_projection(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, order: tuple[str, ...] | None = None) -> CubeResult:
@@ -25,86 +20,39 @@ def dual_projection(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = Non
     A row in partition F goes to F plus the next dim if F's cell is live, and to F with its last dim replaced
     by the next one: that needs only the rest of F to be live, so rows of dead last values stay until then.
     """
-    state, dims = State(spec, bins, low), spec.dims
-    own = spec.relevant(df)
-    order = order or order_dims(own, dims)[0]
-    report = RunReport("dual_projection", scans=1)
+    dims, own = spec.dims, spec.relevant(df)
+    state = State.over(own, spec, bins, low)
     base = materialise(state.summarise(own, list(dims)), "base")
-    apex = materialise(base.groupBy().agg(*state.merged()).where("n IS NOT NULL").select(F.lit(full(dims)).alias("gid"), *[F.lit(None).cast(base.schema[d].dataType).alias(d) for d in dims], *state.names), "apex")
-    out = [apex.where(state.output)]
-    alive = apex.where(state.live).count() > 0
-    first = bit(dims, order[0])
-    rows = base.select(F.lit(full(dims) - first).alias("gid"), *dims, *state.names)
-    for i, d in enumerate(order):
-        if not alive:
-            break
-        header = state.merge(rows.select("gid", *masked(dims, F.col("gid")), *state.names), ["gid", *dims])
-        header = materialise(header, f"header{i + 1}")
-        out.append(header.where(state.output))
+    order = order or order_dims(base, dims)[0]
+    found, good, alive = apex_cell(base, state)
+    report = RunReport("dual_projection", [], [])
+    out, spare = [apex_frame(base, found, good, state)], [base]
+    rows = base.select(F.lit(full(dims) - bit(dims, order[0])).alias("gid"), *dims, *state.names)
+    for i, d in enumerate(order if alive else ()):
+        header = materialise(state.merge(rows.select("gid", *masked(dims, F.col("gid")), *state.names), ["gid", *dims]), f"header{i + 1}")
+        out.append(passing(header, state))
         n, m = header.agg(F.count(F.lit(1)), F.count_if(state.live)).first()
         report.candidates.append(n)
         report.live.append(m)
         if i + 1 == len(order):
             break
         here, there = bit(dims, d), bit(dims, order[i + 1])
-        have = header.where(state.live).select(F.col("gid").alias("kg"), *[F.col(x).alias(f"k_{x}") for x in dims])
-        seen = rows.join(have, cell_match(dims, F.col("gid")), "left").withColumn("up", F.col("kg").isNotNull())
+        seen = rows.join(cell_keys(header.where(state.live), dims), cell_match(dims, F.col("gid")), "left").withColumn("up", F.col("kg").isNotNull())
         targets = F.array_compact(F.array(F.when(F.col("up"), F.col("gid") - there), F.col("gid") + here - there))
         rows = materialise(seen.select(F.explode(targets).alias("gid"), *dims, *state.names), f"round{i + 1}")
-    return CubeResult(finish(reduce(DataFrame.unionByName, out), dims), report)
+        spare.append(rows)
+    cells = materialise(finish(united(out), spec), "cells")
+    release(*spare)
+    return CubeResult(cells, report)
 
 
 def hybrid_cube(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, budget_rows: int = 20_000, how: str = "tree", order: tuple[str, ...] | None = None) -> CubeResult:
-    """Partitions by first dims; those within `budget_rows` go to a local engine in one task, larger ones are split by a
-    further dim (their own cells are tested natively). A cell with all dims fixed needs no engine, so no task exceeds the budget.
-    """
-    state, dims = State(spec, bins), spec.dims
-    own = spec.relevant(df)
-    order = order or order_dims(own, dims)[0]
-    report = RunReport(f"hybrid_{how}")
-    rows = materialise(own.select(F.lit(full(dims)).alias("gid"), *dims, "m"), "rows")
-    out = []
-    fields = [rows.schema[d] for d in dims]
-    schema = T.StructType([*[T.StructField(f.name, f.dataType) for f in fields], T.StructField("gid", T.LongType()), T.StructField("n", T.LongType()), T.StructField("s", T.DecimalType(24, 2))])
-    for g in range(len(dims) + 1):
-        sized = state.summarise(rows.select("gid", *masked(dims, F.col("gid")), "m"), ["gid", *dims])
-        sized = materialise(sized, f"sizes{g}")
-        last = F.col("gid").bitwiseAND(bit(dims, order[-1])) == 0
-        small = (F.col("n") <= budget_rows) & ~last
-        out.append(sized.where(~small & state.output).select(*dims, "gid", "n", "s"))
-        n, m, big = sized.agg(F.count(F.lit(1)), F.count_if(small & state.live), F.count_if(~small & ~last & state.live)).first()
-        report.candidates.append(n)
-        report.live.append(m)
-        if m:
-            out.append(run_local(rows, sized.where(small & state.live), spec, bins, how, order, schema))
-        out.append(sized.where(small & ~state.live & state.output).select(*dims, "gid", "n", "s"))
-        if not big:
-            break
-        have = sized.where(~small & ~last & state.live).select(F.col("gid").alias("kg"), *[F.col(d).alias(f"k_{d}") for d in dims])
-        kept = rows.join(have, cell_match(dims, F.col("gid")), "left_semi")
-        steps = []
-        for i, d in enumerate(order):
-            later = sum(bit(dims, x) for x in order[i:])
-            steps.append(F.when(F.col("gid").bitwiseAND(later) == later, F.col("gid") - bit(dims, d)))
-        rows = materialise(kept.select(F.explode(F.array_compact(F.array(*steps))).alias("gid"), *dims, "m"), f"rows{g + 1}")
-    cells = reduce(DataFrame.unionByName, [o.select(*dims, F.col("gid").cast("long").alias("gid"), "n", F.col("s").cast("decimal(24,2)").alias("s")) for o in out])
-    return CubeResult(finish(cells, dims), report)
-
-
-def run_local(rows: DataFrame, small: DataFrame, spec: IcebergSpec, bins: BinSpec | None, how: str, order: tuple[str, ...], schema: T.StructType) -> DataFrame:
-    """Local engine on each partition of `small`; a partition's free dims come after its last fixed one in the order."""
-    dims = spec.dims
-    have = small.select(F.col("gid").alias("kg"), *[F.col(d).alias(f"k_{d}") for d in dims])
-    own = rows.join(have, cell_match(dims, F.col("gid")))
-
-    def run(pdf):
-        gid = int(pdf["kg"].iloc[0])
-        fixed = [d for d in order if not gid & bit(dims, d)]
-        free = order[order.index(fixed[-1]) + 1 :] if fixed else order
-        use = tuple(reversed(free)) if how == "tree" else tuple(free)
-        return local_cube(pdf, spec, bins, how, tuple(fixed), use)
-
-    return own.groupBy("kg", *[f"k_{d}" for d in dims]).applyInPandas(run, schema)
+    """Projected until a partition fits `budget_rows`, then finished in one task: over a tree of merged nodes or over tuples.
+    `order` as partitions refine; the tree lies the other way round."""
+    if how == "tree":
+        tree = None if order is None else build_tree(df, spec, bins, order=tuple(reversed(order)))
+        return prefix_tree_cube(df, spec, bins, tree=tree, budget_rows=budget_rows)
+    return partition_wise(df, spec, bins, order=order, budget_rows=budget_rows)
 
 
 def dual_targets(dims: tuple[str, ...], order: tuple[str, ...], gid: int) -> list[int]:

@@ -4,65 +4,112 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..functions.state import State, finish
-from ..plans.lattice import full, level_masks, masked, parents
-from ..runtime import CubeResult, RunReport, materialise
+from ..plans.lattice import bit, full, masked
+from ..runtime import CubeResult, RunReport, materialise, release
 from ..spec import BinSpec, IcebergSpec
 from .background import base_cells
+from .generations import apex_cell, apex_frame, passing, united, within
 
 
-def spread(df: DataFrame, dims: tuple[str, ...], masks: list[int], state: State) -> DataFrame:
-    """Each row once per mask, dims under a wildcard set to NULL."""
-    out = df.withColumn("gid", F.explode(F.array(*[F.lit(g) for g in masks])))
-    return out.select("gid", *masked(dims, F.col("gid")), *state.names)
+def extensions(alive: Column, dims: tuple[str, ...], level: int) -> Column:
+    """Masks of `level` fixed dims all of whose parents are among a row's live masks: each live mask proposes itself with
+    one more dim fixed, and a mask that is proposed `level` times has that many live parents, which are all."""
+    bits = F.array(*[F.lit(bit(dims, d)) for d in dims])
+    proposed = F.flatten(F.transform(alive, lambda g: F.transform(F.filter(bits, lambda b: g.bitwiseAND(b) != 0), lambda b: g - b)))
+    return F.element_at(F.transform(F.array(F.sort_array(proposed)), lambda s: F.filter(s, lambda g, i: F.get(s, i + level - 1) == g)), 1)
 
 
-def level_candidates(cells: DataFrame, live: DataFrame, dims: tuple[str, ...], masks: list[int]) -> DataFrame:
-    """Distinct cells of a level of which every parent is live: parents are looked up in one join and counted."""
-    above = [[p for p in parents(dims, g)] for g in masks]
-    lookup = F.array(*[F.lit(p) for p in above[0]])
-    for g, ps in zip(masks[1:], above[1:], strict=True):
-        lookup = F.when(F.col("gid") == g, F.array(*[F.lit(p) for p in ps])).otherwise(lookup)
-    up = cells.select("gid", *dims).withColumn("up", F.explode(lookup))
-    keyed = up.select("gid", *dims, F.col("up").alias("pg"), *[F.when(F.col("up").bitwiseAND(1 << (len(dims) - 1 - i)) == 0, F.col(d)).alias(f"p_{d}") for i, d in enumerate(dims)])
+def level_candidates(live: DataFrame, dims: tuple[str, ...], level: int) -> DataFrame:
+    """Cells of `level` fixed dims by cells alone, without a look at the data: live cells of the level before are joined
+    where they agree on all fixed dims but their last, then those with a dead parent go.
+
+    The cells that exist among them are those that `extensions` counts; the others cover no tuple.
+    """
+    m, gid = len(dims), F.col("gid")
+    if level == 1:
+        raise ValueError("all cells of one fixed dim are candidates")
+    # the last fixed dim has the lowest bit that is not set
+    lowest = reduce(lambda a, i: F.when(gid.bitwiseAND(1 << i) == 0, F.lit(1 << i)).otherwise(a), reversed(range(m)), F.lit(0))
+    cells = live.select("gid", *dims).withColumn("tail", lowest)
+    prefix = cells.withColumn("head", gid + F.col("tail"))
+    a, b = prefix.alias("a"), prefix.alias("b")
+    match = (F.col("a.head") == F.col("b.head")) & (F.col("a.tail") > F.col("b.tail"))
+    for d in dims:
+        shared = F.col("a.head").bitwiseAND(bit(dims, d)) == 0
+        both = [F.when(shared, F.col(f"{s}.{d}")) for s in "ab"]
+        match = match & both[0].eqNullSafe(both[1])
+    values = [F.when(F.col("a.gid").bitwiseAND(bit(dims, d)) == 0, F.col(f"a.{d}")).otherwise(F.when(F.col("b.tail") == bit(dims, d), F.col(f"b.{d}"))).alias(d) for d in dims]
+    made = a.join(b, match).select((F.col("a.gid") - F.col("b.tail")).alias("gid"), *values)
+    ups = F.filter(F.array(*[F.when(gid.bitwiseAND(bit(dims, d)) == 0, gid + bit(dims, d)) for d in dims]), lambda g: g.isNotNull())
+    parents = made.withColumn("up", F.explode(ups))
+    keyed = parents.select("gid", *[F.col(d) for d in dims], "up", *[F.when(F.col("up").bitwiseAND(bit(dims, d)) == 0, F.col(d)).alias(f"p_{d}") for d in dims])
     have = live.select(F.col("gid").alias("lg"), *[F.col(d).alias(f"l_{d}") for d in dims])
-    match = reduce(lambda a, d: a & F.col(f"p_{d}").eqNullSafe(F.col(f"l_{d}")), dims, F.col("pg") == F.col("lg"))
-    found = keyed.join(have, match, "left_semi").groupBy("gid", *dims).agg(F.count(F.lit(1)).alias("parents"))
-    need = F.lit(len(dims)) - F.bit_count(F.col("gid"))
-    return found.where(F.col("parents") == need).drop("parents")
-
-
-def semi(rows: DataFrame, cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
-    """Rows whose (gid, dims) is among the cells; AQE broadcasts the cells only where they are small."""
-    have = cells.select(F.col("gid").alias("lg"), *[F.col(d).alias(f"l_{d}") for d in dims])
-    match = reduce(lambda a, d: a & F.col(d).eqNullSafe(F.col(f"l_{d}")), dims, F.col("gid") == F.col("lg"))
-    return rows.join(have, match, "left_semi")
-
-
-def level_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, count: bool = True) -> CubeResult:
-    """Levels from the apex down; stops when no cell is live or none is a candidate. Each level is one pass over base cells."""
-    state, dims = State(spec, bins, low), spec.dims
-    base = materialise(base_cells(df, spec, state), "base")
-    report = RunReport("level_wise")
-    level = materialise(base.groupBy().agg(*state.merged()).where("n IS NOT NULL").select(F.lit(full(dims)).alias("gid"), *[F.lit(None).cast(base.schema[d].dataType).alias(d) for d in dims], *state.names), "level0")
-    out = [level.where(state.output)]
-    for j in range(len(dims) + 1):
-        live = level.where(state.live)
-        report.scans += 1
-        if count:
-            n, m = level.agg(F.count(F.lit(1)), F.count_if(state.live)).first()
-            report.candidates.append(n)
-            report.live.append(m)
-            if not m:
-                break
-        if j == len(dims):
+    known = reduce(lambda x, d: x & F.col(f"p_{d}").eqNullSafe(F.col(f"l_{d}")), dims, F.col("up") == F.col("lg"))
+    return keyed.join(have, known, "left_semi").groupBy("gid", *dims).agg(F.count(F.lit(1)).alias("parents")).where(F.col("parents") == level).drop("parents")
+
+
+class Exact:
+    """Summaries of a level by value: the mean of the k largest tuples itself is tested instead of its bound."""
+
+    def __init__(self, spec: IcebergSpec) -> None:
+        (c,) = spec.conditions
+        if c.kind != "avg_ge":
+            raise ValueError("the exact test takes one avg_ge")
+        self.spec, self.names = spec, ["m", "c"]
+        self.live = (F.col("n") >= spec.k) & (F.col("top") >= spec.units(c.value) * spec.k)
+
+    def base(self, own: DataFrame) -> DataFrame:
+        return own.groupBy(*self.spec.dims, "m").agg(F.count(F.lit(1)).alias("c"))
+
+    def merge(self, rows: DataFrame, keys: list[str]) -> DataFrame:
+        """A running count over the cell's distinct values takes the k largest tuples."""
+        values = rows.groupBy(*keys, "m").agg(F.sum("c").alias("c"))
+        order = Window.partitionBy(*keys).orderBy(F.col("m").desc())
+        before = F.coalesce(F.sum("c").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        taken = F.greatest(F.lit(0), F.least(F.col("c"), F.lit(self.spec.k) - before))
+        whole = values.withColumn("taken", taken).groupBy(*keys)
+        return whole.agg(F.sum("c").alias("n"), F.sum(F.col("m") * F.col("c")).alias("s"), F.sum(F.col("m") * F.col("taken")).alias("top"))
+
+
+def level_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, exact: bool = False) -> CubeResult:
+    """Levels from the apex down; stops when no cell is live or none is a candidate. Each level is one pass over base cells.
+
+    A base row remembers under which masks its cells are live, so it is counted for a further mask only if
+    all parents of that cell are live: nothing else is ever emitted. `exact` tests the mean of the k largest
+    tuples themselves, over base rows by value.
+    """
+    dims, own = spec.dims, spec.relevant(df)
+    state = State.over(own, spec, bins, low)
+    by = Exact(spec) if exact else state
+    base = by.base(own) if exact else base_cells(df, spec, state)
+    base = materialise(base.withColumn("rid", F.monotonically_increasing_id()), "base")
+    if exact:
+        r = by.merge(base.withColumn("gid", F.lit(0)), ["gid"]).select("n", "s", by.live.alias("live")).first()
+        found = None if r is None else {"n": r["n"], "s": r["s"]}
+        good, alive = (False, False) if r is None else (bool(state.rules.output.numpy(found)), r["live"])
+    else:
+        found, good, alive = apex_cell(base.drop("rid"), state)
+    report = RunReport("level_wise", [int(found is not None)], [int(alive)])
+    out, spare = [apex_frame(base, found, good, state)], [base]
+    rows = base.withColumn("alive", F.array(F.lit(full(dims))))
+    for j in range(1, len(dims) + 1 if alive else 0):
+        turn = rows.withColumn("gid", F.explode(extensions(F.col("alive"), dims, j)))
+        keyed = turn.select("rid", "gid", *masked(dims, F.col("gid")), *by.names)
+        level = materialise(by.merge(keyed.drop("rid"), ["gid", *dims]), f"level{j}")
+        out.append(passing(level, state))
+        n, m = level.agg(F.count(F.lit(1)), F.count_if(by.live)).first()
+        report.candidates.append(n)
+        report.live.append(m)
+        if not m or j == len(dims):
             break
-        masks = level_masks(dims, j + 1)
-        rows = spread(base, dims, masks, state)
-        candidates = level_candidates(rows.select("gid", *dims).distinct(), live, dims, masks)
-        level = materialise(state.merge(semi(rows, candidates, dims), ["gid", *dims]), f"level{j + 1}")
-        out.append(level.where(state.output))
-    return CubeResult(finish(reduce(DataFrame.unionByName, out), dims), report)
+        hits = within(keyed, level.where(by.live), dims).groupBy(F.col("rid").alias("r")).agg(F.collect_list("gid").alias("alive"))
+        rows = materialise(base.join(hits, F.col("rid") == F.col("r")).drop("r"), f"rows{j}")
+        spare.append(rows)
+    cells = materialise(finish(united(out), spec), "cells")
+    release(*spare)
+    return CubeResult(cells, report)

@@ -2,15 +2,14 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.state import State, finish
-from ..plans.lattice import bit, full, masked, order_dims
-from ..runtime import CubeResult, RunReport, materialise
+from ..plans.lattice import bit, full, masked
+from ..runtime import CubeResult, RunReport, materialise, release
 from ..spec import BinSpec, IcebergSpec
+from .generations import BUDGET, apex_frame, in_tasks, passing, test_apex, united, within
 
 
 def extend(order: tuple[str, ...], dims: tuple[str, ...]):
@@ -24,39 +23,53 @@ def extend(order: tuple[str, ...], dims: tuple[str, ...]):
     return F.array_compact(F.array(*steps))
 
 
-def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, order: tuple[str, ...] | None = None, count: bool = True) -> CubeResult:
-    """All partitions of one prefix length make up a generation: a frame of tuples with the gid of their prefix.
+def dealt(rows: DataFrame, order: tuple[str, ...], dims: tuple[str, ...]) -> DataFrame:
+    """Each tuple once per partition of the next generation, without the dims that partition can no longer use."""
+    out = rows.withColumn("gid", F.explode(extend(order, dims)))
+    gid, keep = F.col("gid"), []
+    for d in dims:
+        later = sum(bit(dims, x) for x in order[order.index(d) :])
+        # still of use: fixed, or free with nothing fixed behind it
+        use = (gid.bitwiseAND(bit(dims, d)) == 0) | (gid.bitwiseAND(later) == later)
+        keep.append(F.when(use, F.col(d)).alias(d))
+    return out.select("gid", *keep, "m")
+
 
-    Tuples are never merged on the way (that is the tree's trait); they are regrouped for each header, and
-    only those in live partitions go on. Stops when no partition is live. `order` sets the cost only.
+def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, order: tuple[str, ...] | None = None, budget_rows: int = BUDGET) -> CubeResult:
+    """All partitions of one prefix length make up a generation. Their summaries need partial sums only; tuples move
+    once to the tasks that refine them: by their leading dim, as long as no partition exceeds `budget_rows`, so at
+    most once per dim. A larger live partition (a hot value) is dealt again by its next dim. 0 refines nothing inside tasks.
+
+    Tuples are never merged on the way (that is the tree's trait). Stops when no partition is live. `order` sets the
+    cost only: most values first, unless given.
     """
-    state, dims = State(spec, bins, low), spec.dims
-    own = spec.relevant(df)
-    order = order or order_dims(own, dims)[0]
-    report = RunReport("partition_wise", scans=len(dims))
-    rows = own.select(F.lit(full(dims)).alias("gid"), *dims, "m")
-    apex = materialise(state.summarise(rows, ["gid"]), "apex")
-    apex = apex.select("gid", *[F.lit(None).cast(rows.schema[d].dataType).alias(d) for d in dims], *state.names)
-    out = [apex.where(state.output)]
-    report.candidates.append(apex.count())
-    report.live.append(apex.where(state.live).count())
-    going = report.live[-1] > 0
-    for g in range(len(dims)):
-        if not going:
-            break
-        dealt = rows.withColumn("gid", F.explode(extend(order, dims)))
-        keyed = dealt.select("gid", *masked(dims, F.col("gid")), "m")
-        header = materialise(state.summarise(keyed, ["gid", *dims]), f"header{g + 1}")
-        out.append(header.where(state.output))
-        n, m = header.agg(F.count(F.lit(1)), F.count_if(state.live)).first()
+    dims = spec.dims
+    tuples = materialise(spec.relevant(df), "tuples")
+    state = State.over(tuples, spec, bins, low)
+    many = [F.approx_count_distinct(d).alias(f"card {d}") for d in dims]
+    first = tuples.agg(*state.raw(), *many).first().asDict()
+    order = order or tuple(sorted(dims, key=lambda d: (-first[f"card {d}"], d)))
+    found, good, alive = test_apex({n: first[n] for n in state.names}, state)
+    report = RunReport("partition_wise", [int(found is not None)], [int(alive)])
+    out, spare = [apex_frame(tuples, found, good, state)], []
+    rows = tuples.select(F.lit(full(dims)).alias("gid"), *dims, "m")
+    last = F.col("gid").bitwiseAND(bit(dims, order[-1])) == 0
+    for g in range(len(dims) if alive else 0):
+        turn = dealt(rows, order, dims)
+        header = materialise(state.summarise(turn.select("gid", *masked(dims, F.col("gid")), "m"), ["gid", *dims]), f"header{g + 1}")
+        out.append(passing(header, state))
+        small, big = state.live & ~last & (F.col("n") <= budget_rows), state.live & ~last & (F.col("n") > budget_rows)
+        n, m, inside, beyond = header.agg(F.count(F.lit(1)), F.count_if(state.live), F.count_if(small), F.count_if(big)).first()
         report.candidates.append(n)
         report.live.append(m)
-        going = m > 0 and g + 1 < len(dims)
-        if going:
-            last = bit(dims, order[-1])
-            live = header.where(state.live & (F.col("gid").bitwiseAND(last) != 0)).select("gid", *[F.col(d).alias(f"k_{d}") for d in dims])
-            match = reduce(lambda a, d: a & F.when(F.col("gid").bitwiseAND(bit(dims, d)) == 0, F.col(d)).eqNullSafe(F.col(f"k_{d}")), dims, F.col("gid") == F.col("kg"))
-            rows = materialise(dealt.join(live.withColumnRenamed("gid", "kg"), match, "left_semi"), f"tuples{g + 1}")
-    return CubeResult(finish(reduce(DataFrame.unionByName, out), dims), report)
-
-
+        if inside and budget_rows and spec.null_measure == "drop":
+            out.append(in_tasks(within(turn, header.where(small), dims), state, order, "partition"))
+        elif inside:
+            big, beyond = big | small, beyond + inside
+        if not beyond:
+            break
+        rows = materialise(within(turn, header.where(big), dims), f"tuples{g + 1}")
+        spare.append(rows)
+    cells = materialise(finish(united(out), spec), "cells")
+    release(tuples, *spare)
+    return CubeResult(cells, report)

@@ -31,6 +31,7 @@ FACTS = {
     "W5": Fact(("l_returnflag", "l_linestatus", "p_type", "o_orderpriority", "c_mktsegment"), f"SELECT {_FIVE}, {_PRICE} AS price FROM {_LINE} JOIN part ON l_partkey = p_partkey"),
     "W7": Fact(("l_returnflag", "l_linestatus", "p_type", "o_orderpriority", "c_mktsegment", "yr", "l_linenumber"), f"SELECT {_FIVE}, {_i('year(l_shipdate)')} AS yr, l_linenumber, {_PRICE} AS price FROM {_LINE} JOIN part ON l_partkey = p_partkey"),
     "W10": Fact(("l_returnflag", "l_linestatus", "p_type", "o_orderpriority", "c_mktsegment", "yr", "l_linenumber", "mon", "disc", "tax"), f"SELECT {_FIVE}, {_i('year(l_shipdate)')} AS yr, l_linenumber, {_i('month(l_shipdate)')} AS mon, CAST(l_discount AS DECIMAL(4,2)) AS disc, CAST(l_tax AS DECIMAL(4,2)) AS tax, {_PRICE} AS price FROM {_LINE} JOIN part ON l_partkey = p_partkey"),
+    "WK": Fact(("p_type", "p_brand", "p_size", "l_returnflag", "c_mktsegment"), f"SELECT p_type, p_brand, p_size, l_returnflag, c_mktsegment, {_PRICE} AS price FROM {_LINE} JOIN part ON l_partkey = p_partkey"),
     "WP": Fact(("yr", "mon", "nation", "segment"), f"SELECT {_i('year(l_shipdate)')} AS yr, {_i('month(l_shipdate)')} AS mon, n_name AS nation, c_mktsegment AS segment, {_PROFIT} AS price FROM {_LINE} JOIN part ON l_partkey = p_partkey JOIN nation ON c_nationkey = n_nationkey"),
     "W3P": Fact(("mon", "nation", "segment"), f"SELECT {_i('month(l_shipdate)')} AS mon, n_name AS nation, c_mktsegment AS segment, o_custkey, {_PRICE} AS price, {_PROFIT} AS profit FROM {_LINE} JOIN part ON l_partkey = p_partkey JOIN nation ON c_nationkey = n_nationkey"),
     "WO": Fact(("yr", "o_orderstatus", "o_orderpriority", "segment", "nation"), f"SELECT {_i('year(o_orderdate)')} AS yr, o_orderstatus, o_orderpriority, c_mktsegment AS segment, n_name AS nation, CAST(o_totalprice AS DECIMAL(14,2)) AS price FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"),

@@ -2,16 +2,16 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from decimal import ROUND_CEILING, Decimal
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 KINDS = ("avg_ge", "avg_le", "sum_ge", "count_ge", "max_ge", "max_le", "min_ge", "min_le", "psum_ge", "count_le")
 HOLISTIC = ("median", "mode", "rank", "stddev", "variance")
-RESERVED = {"gid", "n", "s", "m", "nn", "ok", "room", "i", "mx", "mn", "pc", "ps", "cnt", "total", "avg", "parents"}
+RESERVED = {"gid", "n", "s", "m", "nn", "ok", "room", "i", "mx", "mn", "pc", "ps", "cnt", "total", "avg", "parents", "rid", "alive", "part", "nodes", "c", "top", "taken"}
 #: Lower edges of the five ranges, as parts of the threshold.
 FIVE = (1.0, 0.95, 0.85, 0.70, 0.50)
 
@@ -50,6 +50,8 @@ class BinSpec:
     """
 
     edges: tuple[Decimal, ...]
+    #: Keep the largest value of each bin and cap by it instead of the bin's upper edge: never looser, one more column a bin.
+    tight: bool = False
 
     @staticmethod
     def of(values) -> BinSpec:
@@ -73,6 +75,17 @@ class BinSpec:
             return BinSpec.single(v)
         return BinSpec.of([v - (1 - f) * (v - low) for f in FIVE])
 
+    @staticmethod
+    def mirrored(v: float, high: float | None = None) -> BinSpec:
+        """Edges for the mean of the k smallest, over the negated measure: beyond a positive threshold by the same factors,
+        at zero in steps towards the largest measure `high`."""
+        if v > 0:
+            return BinSpec.of([-v / f for f in FIVE])
+        return BinSpec.relative(-v, None if high is None else -high)
+
+    def tightened(self) -> BinSpec:
+        return BinSpec(self.edges, True)
+
     @staticmethod
     def graded(v: float, bins: int, low: float = 0.0) -> BinSpec:
         """`bins` bins between low and v, denser near v: widths grow linearly."""
@@ -95,6 +108,23 @@ class IcebergSpec:
     def avg(dims, measure: str, v: float, k: int, strict: bool = False) -> IcebergSpec:
         return IcebergSpec(tuple(dims), measure, (Cond("avg_ge", v, strict),), k)
 
+    @property
+    def unit(self) -> int:
+        """Measures and thresholds are kept as whole multiples of 1 / unit: cents, or finer where a threshold is."""
+        digits = [-money(c.value).normalize().as_tuple().exponent for c in self.conditions]
+        return 10 ** min(6, max([2, *digits]))
+
+    def units(self, x: float | Decimal) -> int:
+        return int((money(x) * self.unit).to_integral_value(ROUND_CEILING))
+
+    def money(self, x: Column) -> Column:
+        """A sum of units as an exact decimal."""
+        return (x.cast("decimal(22,0)") * F.lit(Decimal(1) / self.unit)).cast("decimal(24,2)")
+
+    def needs_range(self) -> bool:
+        """Whether edges follow from the threshold only together with the measure's range."""
+        return any(c.prune and ((c.kind == "avg_ge" and c.value <= 0) or (c.kind == "avg_le" and c.value <= 0) or (c.kind == "sum_ge" and not c.nonneg)) for c in self.conditions)
+
     def check(self, df: DataFrame) -> None:
         """Dims must be atomic and the measure numeric; NULL dims are values of their own, unlike the wildcard."""
         types = dict(zip(df.columns, [f.dataType for f in df.schema.fields], strict=True))
@@ -113,15 +143,12 @@ class IcebergSpec:
             raise ValueError("dims must be distinct and not empty")
 
     def relevant(self, df: DataFrame) -> DataFrame:
-        """Projection on dims and the measure as exact decimal `m`; rows without a measure leave under 'drop'."""
+        """Projection on dims and the measure as whole units `m`; rows without a measure leave under 'drop'.
+
+        Units are longs, whose sums raise beyond 9.2e18 under ANSI arithmetic (Spark's default). Where a session turns that
+        off they would wrap, so there they are decimals.
+        """
         self.check(df)
-        out = df.select(*self.dims, F.col(self.measure).cast("decimal(14,2)").alias("m"))
+        whole = "long" if df.sparkSession.conf.get("spark.sql.ansi.enabled") == "true" else "decimal(20,0)"
+        out = df.select(*self.dims, (F.col(self.measure).cast("decimal(14,2)") * F.lit(self.unit)).cast(whole).alias("m"))
         return out.where("m IS NOT NULL") if self.null_measure == "drop" else out
-
-
-@dataclass(frozen=True)
-class Options:
-    bins: BinSpec | None = None
-    mark_ok: bool = True
-    order: tuple[str, ...] | None = None
-    extra: dict = field(default_factory=dict)

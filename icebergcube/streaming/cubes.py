@@ -66,22 +66,41 @@ def enriched(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(s, "complete")
 
 
-def stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Count and sum per event type kept in managed state, one row per key and batch."""
+def stateful(spark: SparkSession, sf_dir: str, large: int = 60, ttl_ms: int = 3_600_000) -> DataFrame:
+    """Base cells (event type, user) in managed state: count, sum and the bin of large values, one row per key and batch.
+
+    Sums are whole cents, so their order is of no matter. A cell without events for `ttl_ms` leaves the state.
+    """
     import pandas as pd
 
     def fold(key, frames, state):
-        n, total = state.get if state.exists else (0, 0.0)
+        if state.hasTimedOut:
+            state.remove()
+            return
+        n, cents, c0, s0 = state.get if state.exists else (0, 0, 0, 0)
         for pdf in frames:
-            n, total = n + len(pdf), total + float(pdf["value"].sum())
-        state.update((n, total))
-        yield pd.DataFrame({"event_type": [key[0]], "cnt": [n], "total": [round(total, 2)]})
+            m = pdf["cents"]
+            big = m >= large * 100
+            n, cents, c0, s0 = n + len(m), cents + int(m.sum()), c0 + int(big.sum()), s0 + int(m[big].sum())
+        state.update((n, cents, c0, s0))
+        state.setTimeoutDuration(ttl_ms)
+        yield pd.DataFrame({"event_type": [key[0]], "user_id": [key[1]], "cnt": [n], "total": [cents / 100], "large": [c0], "large_total": [s0 / 100]})
 
-    s = events(spark, sf_dir).select("event_type", "value")
-    out = s.groupBy("event_type").applyInPandasWithState(fold, "event_type string, cnt long, total double", "n long, total double", "append", "NoTimeout")
-    return drain(out)
+    s = events(spark, sf_dir).select("event_type", "user_id", (F.col("price") * 100).cast("long").alias("cents"))
+    rows = "event_type string, user_id long, cnt long, total double, large long, large_total double"
+    return drain(s.groupBy("event_type", "user_id").applyInPandasWithState(fold, rows, "n long, cents long, c0 long, s0 long", "append", "ProcessingTimeTimeout"))
 
 
 def late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Days that the watermark has closed; what comes later for them is dropped, what is still open is held back."""
-    return drain(windowed(events(spark, sf_dir), F.window("ts", "1 day"), 1, 0).select("start", "event_type", "cnt"))
+    """Days by event type when a tenth of the events older than two days before the last arrives after all others: a second
+    batch whose rows lie behind the watermark, so their days are closed without them."""
+    path = f"{work_dir(spark)}/late-{uuid.uuid4().hex}"
+    table = spark.read.parquet(f"{sf_dir}/events.parquet")
+    last = table.agg(F.max("ts").alias("last"))
+    behind = (F.col("event_id") % 10 == 0) & (F.col("ts") < F.col("last") - F.expr("INTERVAL 2 DAYS"))
+    marked = table.crossJoin(F.broadcast(last))  # one row
+    for name, part in (("first", marked.where(~behind)), ("second", marked.where(behind))):
+        part.drop("last").repartition(1).write.parquet(f"{path}/{name}")
+    s = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(f"{path}/*")
+    s = s.withColumn("ts", F.col("ts").cast("timestamp")).withColumn("price", F.col("value").cast("decimal(14,2)"))
+    return drain(windowed(s, F.window("ts", "1 day"), 1, 0).select("start", "event_type", "cnt"))

@@ -76,7 +76,8 @@ for _n, _h in (("broadcast", "BROADCAST(nation)"), ("merge", "MERGE(customer)"),
     same(f"op_join_{_n}", _t.format(hint=""), _t.format(hint=f"/*+ {_h} */ "))
 same("op_join_left", "SELECT documents.doc_id, quality FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id")
 same("op_join_semi", "SELECT c_custkey FROM customer SEMI JOIN orders ON c_custkey = o_custkey", "SELECT c_custkey FROM customer LEFT SEMI JOIN orders ON c_custkey = o_custkey")
-same("op_join_anti", "SELECT c_custkey FROM customer ANTI JOIN orders ON c_custkey = o_custkey", "SELECT c_custkey FROM customer LEFT ANTI JOIN orders ON c_custkey = o_custkey")
+_anti = "SELECT c_custkey FROM customer {how} JOIN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT' AND o_totalprice > 200000) o ON c_custkey = o_custkey"
+same("op_join_anti", _anti.format(how="ANTI"), _anti.format(how="LEFT ANTI"))
 same("op_join_cross", "SELECT o_orderkey FROM orders CROSS JOIN (SELECT AVG(CAST(o_totalprice AS DOUBLE)) AS a FROM orders) t WHERE o_totalprice >= 1.5 * a")
 same("op_join_range", "SELECT lo, COUNT(*) AS n FROM (SELECT CAST(o_totalprice AS DECIMAL(14,2)) AS p FROM orders) o JOIN (VALUES (0, 100000), (100000, 200000), (200000, 900000)) b(lo, hi) ON p >= lo AND p < hi GROUP BY lo")
 
@@ -113,7 +114,10 @@ for _n, _e in {
 
 same("op_sort", "SELECT n_name FROM nation ORDER BY n_name")
 register("op_topn", cells(lambda c: c.orderBy(F.desc("avg"), "gid", "mon", "nation", "segment").limit(20)), f"{CELLS} SELECT * FROM cells ORDER BY avg DESC, gid, mon, nation, segment LIMIT 20")
-for _n, _op in (("union", "UNION ALL"), ("intersect", "INTERSECT"), ("except", "EXCEPT")):
+register("op_limit", cells(lambda c: c.orderBy("gid", "mon", "nation", "segment").limit(50)), f"{CELLS} SELECT * FROM cells ORDER BY gid, mon NULLS FIRST, nation NULLS FIRST, segment NULLS FIRST LIMIT 50")
+same("op_except", "SELECT user_id AS k FROM events EXCEPT SELECT user_id AS k FROM events WHERE event_type = 'purchase' AND value > 60")
+same("op_except_all", "SELECT o_orderpriority AS k, o_orderstatus AS st FROM orders EXCEPT ALL SELECT o_orderpriority AS k, o_orderstatus AS st FROM orders WHERE o_totalprice > 100000")
+for _n, _op in (("union", "UNION ALL"), ("intersect", "INTERSECT")):
     same(f"op_{_n}", f"SELECT c_nationkey AS k FROM customer WHERE c_acctbal > 5000 {_op} SELECT s_nationkey AS k FROM supplier")
 same("op_distinct", "SELECT DISTINCT event_type FROM events")
 same("op_fn_string", "SELECT page_id, lower(substring(url, 1, 12)) AS head, length(url) AS n, concat_ws('-', split_part(url, ':', 1), CAST(page_id AS VARCHAR(20))) AS tag FROM pages")
@@ -133,20 +137,38 @@ def stream_sql(start: str, having: str) -> str:
 # an append stream emits windows that the watermark has closed: those that end an hour before the last event
 _closed = "COUNT(*) >= 5 AND SUM(CAST(value AS DECIMAL(14,2))) >= 20 * COUNT(*)"
 register("s01_tumbling", cubes.tumbling, f"SELECT * FROM ({stream_sql('date_trunc($$day$$, ts)::TIMESTAMP', _closed)}) WHERE start + INTERVAL 1 DAY <= (SELECT MAX(ts) - INTERVAL 1 HOUR FROM events)".replace("$$day$$", "'day'"))
-register("s02_sliding", cubes.sliding)
-register("s02_session", cubes.sessions)
+_six = "date_trunc('day', ts) + to_hours(CAST(floor(hour(ts) / 6) * 6 - 6 * k AS BIGINT))"
+register("s02_sliding", cubes.sliding, f"SELECT * FROM (SELECT {_six} AS start, event_type, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events, range(4) r(k) GROUP BY ALL HAVING {_closed}) WHERE start + INTERVAL 1 DAY <= (SELECT MAX(ts) - INTERVAL 1 HOUR FROM events)")
+_gaps = "SELECT *, SUM(CASE WHEN ts > before + INTERVAL 30 MINUTE OR before IS NULL THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sess FROM (SELECT *, LAG(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events)"
+register("s02_session", cubes.sessions, f"SELECT start, user_id, cnt, total FROM (SELECT MIN(ts) AS start, MAX(ts) + INTERVAL 30 MINUTE AS stop, user_id, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM ({_gaps}) GROUP BY user_id, sess) WHERE cnt >= 2 AND stop <= (SELECT MAX(ts) - INTERVAL 1 HOUR FROM events)")
 register("s03_running_base", cubes.running_base, "SELECT event_type, user_id, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events GROUP BY ALL")
-register("s04_stateful", cubes.stateful, "SELECT event_type, COUNT(*) AS cnt, round(CAST(SUM(value) AS DOUBLE), 2) AS total FROM events GROUP BY event_type")
-register("s05_late", cubes.late)
+_cents = "CAST(value AS DECIMAL(14,2))"
+register("s04_stateful", cubes.stateful, f"SELECT event_type, user_id, COUNT(*) AS cnt, CAST(SUM({_cents}) AS DOUBLE) AS total, COUNT(*) FILTER ({_cents} >= 60) AS large, COALESCE(CAST(SUM({_cents}) FILTER ({_cents} >= 60) AS DOUBLE), 0) AS large_total FROM events GROUP BY ALL")
+register("s05_late", cubes.late, "WITH l AS (SELECT MAX(ts) AS last FROM events) SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, COUNT(*) AS cnt FROM events, l WHERE NOT (event_id % 10 = 0 AND ts < last - INTERVAL 2 DAY) GROUP BY ALL HAVING date_trunc('day', ts)::TIMESTAMP + INTERVAL 1 DAY <= MAX(last) - INTERVAL 1 HOUR")
 register("s06_static_join", cubes.enriched, "SELECT c_mktsegment, event_type, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events JOIN customer ON user_id = c_custkey GROUP BY ALL")
 
 
-def bound_udf(spark: SparkSession, _: str) -> DataFrame:
+_tops = [f"COUNT(*) FILTER (WHERE price >= {a}{b})" for a, b in ((100000, ""), (90000, " AND price < 100000"))], [f"CAST(SUM(price) FILTER (WHERE price >= {a}{b}) AS DOUBLE)" for a, b in ((100000, ""), (90000, " AND price < 100000"))]
+
+
+def bound_udf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The bound as a SQL function over the bins of each segment: 100,000 and up, 90,000 and up, the rest."""
+    sqlfunc.register(spark)
+    (c0, c1), (s0, s1) = _tops
+    text = f"{sql('W3', 'spark')}"
+    return spark.sql(views(spark, sf_dir, f"SELECT segment, topk_ub(array(CAST({c0} AS INT), CAST({c1} AS INT), 1000000), array({s0}, {s1}, 0.0D), array(100000.0D, 90000.0D), 2000) AS bound FROM ({text}) GROUP BY segment"))
+
+
+(_c0, _c1), (_s0, _s1) = _tops
+register("u01_udf", bound_udf, f"{W3} SELECT segment, CASE WHEN {_c0} >= 2000 THEN {_s0} / {_c0} WHEN {_c0} + {_c1} >= 2000 THEN ({_s0} + 100000.0::DOUBLE * (2000 - {_c0})) / 2000 ELSE ({_s0} + {_s1} + 90000.0::DOUBLE * (2000 - {_c0} - {_c1})) / 2000 END AS bound FROM f GROUP BY segment")
+
+
+def mean_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
     sqlfunc.register(spark)
-    return spark.sql("SELECT topk_ub(array(1, 1, 2), array(1280.0D, 780.0D, 900.0D), array(800.0D, 700.0D), 2) AS bound")
+    return spark.sql(views(spark, sf_dir, f"SELECT nation, round(topk_mean(CAST(price AS DOUBLE), 20), 3) AS top FROM ({sql('W3', 'spark')}) GROUP BY nation"))
 
 
-register("u01_udf", bound_udf, "SELECT (1280.0 + 800.0)::DOUBLE / 2 AS bound")
+register("u02_udaf", mean_udaf, f"{W3} SELECT nation, round(CAST(list_sum(max(price, 20)) AS DOUBLE) / 20, 3) AS top FROM f GROUP BY nation")
 
 
 def expand_udtf(spark: SparkSession, sf_dir: str) -> DataFrame:

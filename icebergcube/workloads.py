@@ -76,12 +76,7 @@ for _m, _f in METHODS.items():
 register("m05_level_wise", on("W5", lambda f: level_wise(f, avg_spec("W5", 56000, 50)).cells), cube_sql("W5", avg_having(56000, 50)))
 
 
-def level_candidates(f: DataFrame) -> DataFrame:
-    r = level_wise(f, avg_spec("W3", 55000, 50), BinSpec.relative(55000)).report
-    return f.sparkSession.createDataFrame([(j, c, lv) for j, (c, lv) in enumerate(zip(r.candidates, r.live, strict=True))], "lvl int, candidates long, live long")
-
-
-register("m05a_candidates_per_level", on("W3", level_candidates))
+register("m05_level_wise_exact", on("W5", lambda f: level_wise(f, avg_spec("W5", 56000, 50), exact=True).cells), cube_sql("W5", avg_having(56000, 50)))
 register("m06_partition_wise", on("W7", lambda f: partition_wise(f, avg_spec("W7", 60000, 10)).cells), cube_sql("W7", avg_having(60000, 10)))
 register("m06a_local", on("W5", lambda f: hybrid_cube(f, avg_spec("W5", 56000, 50), budget_rows=8000, how="partition").cells), cube_sql("W5", avg_having(56000, 50)))
 register("m06b_order_asc", on("W5", lambda f: partition_wise(f, avg_spec("W5", 56000, 50), order=("l_linestatus", "l_returnflag", "c_mktsegment", "o_orderpriority", "p_type")).cells), cube_sql("W5", avg_having(56000, 50)))
@@ -103,7 +98,7 @@ register(
 )
 register("m08_prefix_tree", on("W7", lambda f: prefix_tree_cube(f, avg_spec("W7", 60000, 10)).cells), cube_sql("W7", avg_having(60000, 10)))
 register("m08c_no_mark", on("W5", lambda f: prefix_tree_cube(f, avg_spec("W5", 53000, 50), mark_ok=False).cells), cube_sql("W5", avg_having(53000, 50)))
-register("m08b_roll_up", on("W5", lambda f: build_tree(f, IcebergSpec(FACTS["W5"].dims, "price"), order=TREE7[:5]).level(3).select(*TREE7[:3], "n", F.col("s").cast("double").alias("s"))), f"WITH f AS ({sql('W5')}) SELECT {', '.join(TREE7[:3])}, COUNT(*) AS n, CAST(SUM(price) AS DOUBLE) AS s FROM f GROUP BY ALL")
+register("m08b_roll_up", on("W5", lambda f: build_tree(f, IcebergSpec(FACTS["W5"].dims, "price"), order=TREE7[:5]).level(3).select(*TREE7[:3], "n", (F.col("s") / 100).alias("s"))), f"WITH f AS ({sql('W5')}) SELECT {', '.join(TREE7[:3])}, COUNT(*) AS n, CAST(SUM(price) AS DOUBLE) AS s FROM f GROUP BY ALL")
 register("m08d_last_dim", on("W3", lambda f: prefix_tree_cube(f, IcebergSpec.avg(("segment",), "price", 50000, 10)).cells), cube_sql("W3", avg_having(50000, 10), ("segment",)))
 register("m08e_local", on("W5", lambda f: hybrid_cube(f, avg_spec("W5", 56000, 50), budget_rows=8000).cells), cube_sql("W5", avg_having(56000, 50)))
 register("m09_dual_projection", on("W5", lambda f: dual_projection(f, avg_spec("W5", 56000, 50)).cells), cube_sql("W5", avg_having(56000, 50)))
@@ -138,14 +133,14 @@ def live_sql(name: str, v: float, k: int, side: str = "max") -> str:
 
 def live_exact(f: DataFrame, name: str, v: float, k: int, form=exact.topk_avg) -> DataFrame:
     spec = avg_spec(name, v, k)
-    return form(f, spec).where(F.col("top") >= v * k).select(*spec.dims, F.col("gid").cast("long").alias("gid"), "n")
+    return form(f, spec).where(F.col("top") >= spec.units(v) * k).select(*spec.dims, F.col("gid").cast("long").alias("gid"), "n")
 
 
 register("b01_topk_exact_hist", on("W3", lambda f: live_exact(f, "W3", 80000, 20)), live_sql("W3", 80000, 20))
 register("b01_topk_exact_rank", on("W3", lambda f: live_exact(f, "W3", 80000, 20, exact.topk_by_rank)), live_sql("W3", 80000, 20))
 register(
     "b01_topk_exact_udaf",
-    on("W3", lambda f: exact.topk_by_udaf(f, avg_spec("W3", 0, 5)).select(*FACTS["W3"].dims, F.col("gid").cast("long").alias("gid"), F.round("top", 2).alias("top"))),
+    on("W3", lambda f: exact.topk_by_udaf(f, avg_spec("W3", 0, 5)).select(*FACTS["W3"].dims, F.col("gid").cast("long").alias("gid"), F.round(F.col("top") / 100, 2).alias("top"))),
     f"WITH f AS ({sql('W3')}) SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, round(CASE WHEN COUNT(*) >= 5 THEN CAST(list_sum(max(price, 5)) AS DOUBLE) END, 2) AS top FROM f GROUP BY CUBE(mon, nation, segment)",
 )
 
@@ -192,9 +187,19 @@ def tight_sql(name: str, edges, v: float, k: int) -> str:
     return f"WITH f AS ({sql(name)}) SELECT {d}, CAST(GROUPING({d}) AS BIGINT) AS gid, COUNT(*) AS n FROM f GROUP BY CUBE({d}) HAVING COUNT(*) >= {k} AND CASE WHEN {c[0]} >= {k} THEN TRUE {' '.join(cases)} END"
 
 
-register("b02_bins_tight", on("W5", lambda f: measures.tight_cells(f, avg_spec("W5", 80000, 20), 80000, BinSpec.relative(80000))), tight_sql("W5", BinSpec.relative(80000).edges, 80000, 20))
+register("b02_bins_tight", on("W5", lambda f: bound_live(f, "W5", 80000, 20, BinSpec.relative(80000).tightened())), tight_sql("W5", BinSpec.relative(80000).edges, 80000, 20))
+register("b02_tight_tree", on("W7", lambda f: prefix_tree_cube(f, avg_spec("W7", 70000, 10), BinSpec.relative(70000).tightened()).cells), cube_sql("W7", avg_having(70000, 10)))
 register("m08a_descend_scope", on("W5", lambda f: choose.descendants(prefix_tree_cube(f, avg_spec("W5", 53000, 50)).cells, FACTS["W5"].dims, l_returnflag="R")), f"SELECT * FROM ({cube_sql('W5', avg_having(53000, 50))}) WHERE l_returnflag = 'R' AND gid <> 15")
-register("x10_cube_five_bins", on("W5", lambda f: prefix_tree_cube(f, avg_spec("W5", 56000, 10), BinSpec.graded(56000, 5)).cells), cube_sql("W5", avg_having(56000, 10)))
+BINS = (1, 2, 3, 4, 5, 6, 7, 8, 9, 10)
+
+
+def bins_cells(f: DataFrame) -> DataFrame:
+    """Cells of both methods for each number of bins: bins move the cost, never the answer. Run times are in bench.py."""
+    runs = [(b, how, run(f, avg_spec("W3", 55000, 20), BinSpec.graded(55000, b)).cells.agg(F.count(F.lit(1)).alias("cells"), F.sum("cnt").alias("tuples"))) for b in BINS for how, run in (("tree", prefix_tree_cube), ("partition", partition_wise))]
+    return reduce(DataFrame.unionByName, [r.select(F.lit(b).alias("bins"), F.lit(how).alias("method"), "cells", "tuples") for b, how, r in runs])
+
+
+register("x10_cells_by_bins", on("W3", bins_cells), f"SELECT CAST(b AS INT) AS bins, how AS method, COUNT(*) AS cells, CAST(SUM(cnt) AS BIGINT) AS tuples FROM ({cube_sql('W3', avg_having(55000, 20))}), range(1, 11) r(b), (VALUES ('tree'), ('partition')) h(how) GROUP BY ALL")
 
 
 def having(name: str, conds: tuple[Cond, ...], k: int, text: str, method: str = "tree", low: float | None = None, any_of: bool = False):
@@ -228,13 +233,43 @@ for _n, (_q, _o) in CONDITIONS.items():
     register(_n, _q, _o)
 
 
+def low_spec(name: str, v: float, k: int) -> IcebergSpec:
+    return IcebergSpec(FACTS[name].dims, "price", (Cond("avg_le", v),), k)
+
+
+def low_live(f: DataFrame, name: str, v: float, k: int) -> DataFrame:
+    cells = measures.bound_cells(f, low_spec(name, v, k)).where("live")
+    return cells.select(*FACTS[name].dims, F.col("gid").cast("long").alias("gid"), "n")
+
+
+def low_test(v: float, k: int) -> str:
+    """The binned test of the k smallest values as SQL: over the negated price and threshold."""
+    return bound_test(BinSpec.mirrored(v).edges, -v, k).replace("price", "(-price)")
+
+
+register("b03_bottomk_binned", on("W5", lambda f: low_live(f, "W5", 5000, 10)), f"WITH f AS ({sql('W5')}) SELECT {', '.join(FACTS['W5'].dims)}, CAST(GROUPING({', '.join(FACTS['W5'].dims)}) AS BIGINT) AS gid, COUNT(*) AS n FROM f GROUP BY CUBE({', '.join(FACTS['W5'].dims)}) HAVING {low_test(5000, 10)}")
+register("b03_bottomk_exact", on("W5", lambda f: exact.topk_avg(f, low_spec("W5", 5000, 10), False).where(F.col("top") <= 5000 * 100 * 10).select(*FACTS["W5"].dims, F.col("gid").cast("long").alias("gid"), "n")), live_sql("W5", 5000, 10, "min"))
+
+
+def low_counts(f: DataFrame) -> DataFrame:
+    """Cells, cells with k tuples, live by the exact and by the binned bound, passing: for an upper limit of the mean."""
+    spec = low_spec("W7", 45000, 10)
+    tops = exact.topk_avg(f, spec, False).agg(F.count(F.lit(1)).alias("all_cells"), F.count_if(F.col("n") >= 10).alias("enough"), F.count_if(F.col("top") <= 45000 * 100 * 10).alias("live_exact"))
+    return tops.crossJoin(measures.bound_cells(f, spec).agg(F.count_if("live").alias("live_binned"), F.count_if("good").alias("good_cells")))  # one row each
+
+
+register("x16_counts", on("W7", low_counts), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n, SUM(price) AS s, list_sum(min(price, 10)) AS t, {low_test(45000, 10)} AS b FROM f GROUP BY CUBE({', '.join(FACTS['W7'].dims)})) SELECT COUNT(*) AS all_cells, COUNT(*) FILTER (n >= 10) AS enough, COUNT(*) FILTER (n >= 10 AND t <= 450000) AS live_exact, COUNT(*) FILTER (b) AS live_binned, COUNT(*) FILTER (n >= 10 AND s <= 45000 * n) AS good_cells FROM c")
+
+
 def holistic(what: str, value: float):
     return on("W3", lambda f: bg.holistic_cube(f, FACTS["W3"].dims, "price", what, value, 20, True).select(*FACTS["W3"].dims, "gid", "cnt", F.round("value", 3).alias("value")))
 
 
 for _n, _e, _v in (("median", "quantile_cont(CAST(price AS DOUBLE), 0.5)", 55000), ("stddev", "stddev_samp(CAST(price AS DOUBLE))", 30000), ("variance", "var_samp(CAST(price AS DOUBLE))", 900000000)):
     register(f"b09_{_n}_fallback", holistic(_n, _v), f"WITH f AS ({sql('W3')}) SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, COUNT(*) AS cnt, round({_e}, 3) AS value FROM f GROUP BY CUBE(mon, nation, segment) HAVING COUNT(*) >= 20 AND {_e} >= {_v}")
-register("b09_mode_fallback", holistic("mode", 0))
+_mode = "SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, price, COUNT(*) AS c FROM f GROUP BY GROUPING SETS ((mon, nation, segment, price), (mon, nation, price), (mon, segment, price), (nation, segment, price), (mon, price), (nation, price), (segment, price), (price))"
+register("b09_mode_fallback", holistic("mode", 40000), f"WITH f AS ({sql('W3')}), h AS ({_mode}) SELECT mon, nation, segment, gid, CAST(SUM(c) AS BIGINT) AS cnt, round(CAST(arg_min(price, (-c, price)) AS DOUBLE), 3) AS value FROM h GROUP BY mon, nation, segment, gid HAVING SUM(c) >= 20 AND arg_min(price, (-c, price)) >= 40000")
+register("b09_rank_fallback", on("W3", lambda f: bg.rank_cube(f, IcebergSpec(FACTS["W3"].dims, "price", (), 20), 10, True)), f"SELECT * FROM (SELECT *, CAST(RANK() OVER (PARTITION BY gid ORDER BY avg DESC) AS INT) AS place FROM ({cube_sql('W3', 'COUNT(*) >= 20')})) WHERE place <= 10")
 
 # --- measures
 
@@ -244,22 +279,44 @@ def counts_sql(name: str, v: float, k: int, edges) -> str:
     return f"WITH f AS ({sql(name)}), c AS (SELECT COUNT(*) AS n, list_sum(max(price, {k})) AS t, SUM(price) AS s, {bound_test(edges, v, k)} AS b FROM f GROUP BY CUBE({d})) SELECT COUNT(*) AS all_cells, COUNT(*) FILTER (n >= {k} AND t >= {k} * {v}) AS live_exact, COUNT(*) FILTER (b) AS live_binned, COUNT(*) FILTER (n >= {k} AND s >= {v} * n) AS good_cells FROM c"
 
 
-register("a03_cell_counts", on("W5", lambda f: measures.cell_counts(f, avg_spec("W5", 60000, 10), 60000)), counts_sql("W5", 60000, 10, BinSpec.relative(60000).edges))
+register("a03_cell_counts", on("W5", lambda f: measures.cell_counts(f, avg_spec("W5", 60000, 10), [60000]).drop("v")), counts_sql("W5", 60000, 10, BinSpec.relative(60000).edges))
 register(
     "a04_bin_sweep",
     on("W5", lambda f: measures.bin_sweep(f, avg_spec("W5", 80000, 10), 80000, [1, 2, 3, 5, 8])),
     f"WITH f AS ({sql('W5')}) " + " UNION ALL ".join(f"SELECT CAST({b} AS INT) AS bins, COUNT(*) AS live FROM (SELECT 1 FROM f GROUP BY CUBE({', '.join(FACTS['W5'].dims)}) HAVING {bound_test(BinSpec.graded(80000, b).edges, 80000, 10)})" for b in (1, 2, 3, 5, 8)),
 )
-register("a06_tree_size", on("W7", lambda f: measures.tree_size(f, FACTS["W7"].dims, order=TREE7)), f"SELECT CAST(SUM(nodes) AS BIGINT) AS nodes, MAX(n) * 7 + 1 AS bound, MAX(n) * 8 AS db_values, CAST(SUM(nodes) AS DOUBLE) / (MAX(n) * 8) AS ratio FROM ({prefix_sql('W7', TREE7)}), (SELECT COUNT(*) AS n FROM lineitem)")
+register("a06_tree_size", on("W7", lambda f: measures.tree_size(f, FACTS["W7"].dims, order=TREE7)), f"SELECT CAST(SUM(nodes) AS BIGINT) AS nodes, MAX(n) * 7 + 1 AS bound, MAX(n) * 8 AS db_values, CAST(SUM(nodes) AS DOUBLE) / (MAX(n) * 8) AS ratio, CAST(8 * (SUM(nodes) + 12 * MAX(nodes) FILTER (depth = 7)) AS BIGINT) AS tree_bytes, MAX(n) * 64 AS db_bytes FROM ({prefix_sql('W7', TREE7)}), (SELECT COUNT(*) AS n FROM lineitem)")
 register("a08_scan_model", lambda spark, _: spark.createDataFrame([(k, *r) for k in ("single", "dual") for r in measures.scan_model(4, k)], "kind string, what string, lvl int, scans int"), values_sql([(k, "database" if i == 0 else "partition", i, (4 - i) if k == "single" else 1) for k in ("single", "dual") for i in range(4)], "kind, what, lvl, scans"))
 register("a09_header_model", lambda spark, _: spark.createDataFrame([(measures.header_model([100] * 20),)], "bytes int"), "SELECT CAST(20 * 20 * 100 * 20 AS INT) AS bytes")
 register("a10_dual_space", lambda spark, _: spark.createDataFrame([measures.dual_space_model(12, 300, 150)], "slots int, pages int"), "SELECT 24 AS slots, 450 AS pages")
-register("a11_visited", on("W3", lambda f: measures.visited(f.sparkSession, [run(f, avg_spec("W3", 55000, 50)) for run in (level_wise, partition_wise, prefix_tree_cube, dual_projection)])))
+NATIVE = {"level_wise": level_wise, "partition_wise": lambda f, s: partition_wise(f, s, budget_rows=0), "prefix_tree": lambda f, s: prefix_tree_cube(f, s, budget_rows=0), "dual_projection": dual_projection}
+
+
+def visited_sql(having: str, test: str) -> str:
+    """Cells that methods test, from their definitions over the whole cube: all parents live (level-wise), or the parent
+    without the last dim in the order nation, mon, segment live (the others)."""
+    bits = {"mon": 4, "nation": 2, "segment": 1}
+    same = lambda d: " AND ".join(f"p.{e} IS NOT DISTINCT FROM x.{e}" for e in bits if e != d)
+    alive = {d: f"EXISTS (SELECT 1 FROM c p WHERE p.live AND p.gid = x.gid + {b} AND {same(d)})" for d, b in bits.items()}
+    every = " AND ".join(f"((x.gid & {b}) > 0 OR {alive[d]})" for d, b in bits.items())
+    last = f"(x.gid = 7 OR CASE WHEN (x.gid & 1) = 0 THEN {alive['segment']} WHEN (x.gid & 4) = 0 THEN {alive['mon']} ELSE {alive['nation']} END)"
+    fixed = "CAST(3 - bit_count(x.gid) AS INT)"
+    counts = "COUNT(*) AS candidates, COUNT(*) FILTER (live) AS live"
+    parts = [f"SELECT 'level_wise' AS method, {fixed} AS generation, {counts} FROM c x WHERE {every} GROUP BY ALL"]
+    parts += [f"SELECT '{m}' AS method, {fixed} AS generation, {counts} FROM c x WHERE {last} GROUP BY ALL" for m in ("partition_wise", "prefix_tree")]
+    parts.append(f"SELECT 'dual_projection' AS method, CAST(CASE WHEN (x.gid & 1) = 0 THEN 2 WHEN (x.gid & 4) = 0 THEN 1 ELSE 0 END AS INT) AS generation, {counts} FROM c x WHERE x.gid < 7 AND {last} GROUP BY ALL")
+    return f"WITH f AS ({sql('W3')}), c AS (SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS INT) AS gid, {test} AS live FROM f GROUP BY CUBE(mon, nation, segment)) " + " UNION ALL ".join(f"({p})" for p in parts)
+
+
+_visited = visited_sql("", bound_test(BinSpec.relative(55000).edges, 55000, 50))
+register("a11_visited", on("W3", lambda f: measures.visited(f.sparkSession, [run(f, avg_spec("W3", 55000, 50)) for run in NATIVE.values()])), _visited)
+register("m05a_candidates_per_level", on("W3", lambda f: measures.visited(f.sparkSession, [level_wise(f, avg_spec("W3", 55000, 50))]).select(F.col("generation").alias("lvl"), "candidates", "live")), f"SELECT generation AS lvl, candidates, live FROM ({_visited}) WHERE method = 'level_wise'")
+register("a08_observed_scans", on("W3", lambda f: measures.observed_scans(f, {m: (lambda x, run=run: run(x, avg_spec("W3", 55000, 50))) for m, run in (("level_wise", level_wise), ("partition_wise", partition_wise), ("prefix_tree", prefix_tree_cube), ("dual_projection", dual_projection))})), values_sql([("level_wise", 1), ("partition_wise", 1), ("prefix_tree", 1), ("dual_projection", 1)], "method, scans"))
 register("a12_safety", on("W5", lambda f: measures.safety(prefix_tree_cube(f, avg_spec("W5", 56000, 50)).cells, bg.cube_then_filter(f, avg_spec("W5", 56000, 50)))), "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
 
 
 def bound_gap(f: DataFrame) -> DataFrame:
-    c = measures.cell_counts(f, avg_spec("W5", 60000, 10), 60000)
+    c = measures.cell_counts(f, avg_spec("W5", 60000, 10), [60000])
     return c.select((F.col("live_exact") / F.col("good_cells")).alias("exact_to_good"), (F.col("live_binned") / F.col("live_exact")).alias("binned_to_exact"))
 
 
@@ -303,44 +360,96 @@ def sales(spark: SparkSession) -> DataFrame:
 register("x05_table1", lambda spark, _: prefix_tree_cube(sales(spark), IcebergSpec.avg(("mon", "city", "segment"), "price", 800, 2)).cells, f"WITH f AS ({values_sql(SALES, 'mon, city, segment, price')}) SELECT mon, city, segment, CAST(GROUPING(mon, city, segment) AS BIGINT) AS gid, COUNT(*) AS cnt, CAST(SUM(price) AS DOUBLE) AS total, CAST(SUM(price) AS DOUBLE) / COUNT(*) AS avg FROM f GROUP BY CUBE(mon, city, segment) HAVING COUNT(*) >= 2 AND SUM(price) >= 800 * COUNT(*)")
 
 
+BOTH = (("tree", prefix_tree_cube), ("partition", partition_wise))
+COUNTS = (6, 10, 12, 30, 60)
+
+
+def count_spec(name: str, k: int) -> IcebergSpec:
+    return IcebergSpec(FACTS[name].dims, "price", (Cond("count_ge", k),), 1)
+
+
+def counted(runs) -> DataFrame:
+    """(label columns, cells) of finished cubes."""
+    return reduce(DataFrame.unionByName, [cells.agg(F.count(F.lit(1)).alias("cells")).select(*[F.lit(v).alias(n) for n, v in label.items()], "cells") for label, cells in runs])
+
+
 def count_sweep(f: DataFrame) -> DataFrame:
     """Cells per count threshold, from one cube at the lowest: higher thresholds select from it."""
-    cells = prefix_tree_cube(f, IcebergSpec(FACTS["W7"].dims, "price", (Cond("count_ge", 6),), 1)).cells
-    levels = f.sparkSession.createDataFrame([(k,) for k in (6, 10, 12, 30, 60)], "k int")
+    cells = prefix_tree_cube(f, count_spec("W7", 6)).cells
+    levels = f.sparkSession.createDataFrame([(k,) for k in COUNTS], "k int")
     return cells.join(F.broadcast(levels), F.col("cnt") >= F.col("k")).groupBy("k").agg(F.count(F.lit(1)).alias("cells"))  # five rows
 
 
-register("x06_count_sweep", on("W7", count_sweep), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n FROM f GROUP BY CUBE({', '.join(FACTS['W7'].dims)})) SELECT CAST(k AS INT) AS k, COUNT(*) AS cells FROM c JOIN (VALUES (6), (10), (12), (30), (60)) t(k) ON n >= k GROUP BY k")
+_d7 = ", ".join(FACTS["W7"].dims)
+register("x06_count_sweep", on("W7", count_sweep), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n FROM f GROUP BY CUBE({_d7})) SELECT CAST(k AS INT) AS k, COUNT(*) AS cells FROM c JOIN (VALUES (6), (10), (12), (30), (60)) t(k) ON n >= k GROUP BY k")
+register("x07_cells_per_run", on("W7", lambda f: counted([({"method": m, "k": k}, run(f, count_spec("W7", k)).cells) for k in COUNTS for m, run in BOTH])), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n FROM f GROUP BY CUBE({_d7})) SELECT m AS method, CAST(k AS INT) AS k, COUNT(*) AS cells FROM c JOIN (VALUES (6), (10), (12), (30), (60)) t(k) ON n >= k, (VALUES ('tree'), ('partition')) h(m) GROUP BY ALL")
+SWEEP = (0, 53000, 60000, 70000, 80000, 95000)
 
 
-def avg_sweep(f: DataFrame, name: str, vs: tuple[int, ...], k: int) -> DataFrame:
-    return reduce(DataFrame.unionByName, [bg.base_first_cube(f, avg_spec(name, v, k)).agg(F.lit(v).cast("int").alias("v"), F.count(F.lit(1)).alias("good")) for v in vs])
+def avg_sweep(f: DataFrame) -> DataFrame:
+    """Cells of both methods by threshold of the mean at k = 10; 95,000 leaves none."""
+    runs = [({"method": m, "v": v}, run(f, avg_spec("W7", v, 10)).cells) for v in SWEEP for m, run in BOTH]
+    return counted(runs).withColumnRenamed("cells", "good")
 
 
-SWEEP = (0, 53000, 60000, 70000, 80000)
-register("x08_avg_sweep", on("W5", lambda f: avg_sweep(f, "W5", SWEEP, 10)), f"WITH f AS ({sql('W5')}), c AS (SELECT COUNT(*) AS n, SUM(price) AS s FROM f GROUP BY CUBE({', '.join(FACTS['W5'].dims)})) " + " UNION ALL ".join(f"SELECT CAST({v} AS INT) AS v, COUNT(*) FILTER (n >= 10 AND s >= {v} * n) AS good FROM c" for v in SWEEP))
-register(
-    "x09_counts_sweep",
-    on("W5", lambda f: reduce(DataFrame.unionByName, [measures.cell_counts(f, avg_spec("W5", v, 10), v).withColumn("v", F.lit(v)) for v in (53000, 60000, 80000)])),
-    " UNION ALL ".join(f"SELECT *, CAST({v} AS INT) AS v FROM ({counts_sql('W5', v, 10, BinSpec.relative(v).edges)})" for v in (53000, 60000, 80000)),
-)
-register("x11_bins_sweep", on("W3", lambda f: measures.bin_sweep(f, avg_spec("W3", 80000, 20), 80000, [1, 2, 4])), f"WITH f AS ({sql('W3')}) " + " UNION ALL ".join(f"SELECT CAST({b} AS INT) AS bins, COUNT(*) AS live FROM (SELECT 1 FROM f GROUP BY CUBE(mon, nation, segment) HAVING {bound_test(BinSpec.graded(80000, b).edges, 80000, 20)})" for b in (1, 2, 4)))
+register("x08_avg_sweep", on("W7", avg_sweep), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n, SUM(price) AS s FROM f GROUP BY CUBE({_d7})) SELECT m AS method, CAST(v AS INT) AS v, COUNT(*) FILTER (n >= 10 AND s >= v * n) AS good FROM c, (VALUES (0), (53000), (60000), (70000), (80000), (95000)) t(v), (VALUES ('tree'), ('partition')) h(m) GROUP BY ALL")
+register("x09_counts_sweep", on("W7", lambda f: measures.cell_counts(f, avg_spec("W7", 60000, 10), list(SWEEP[1:]))), " UNION ALL ".join(f"SELECT CAST({v} AS INT) AS v, * FROM ({counts_sql('W7', v, 10, BinSpec.relative(v).edges)})" for v in SWEEP[1:]))
+_bins = (1, 2, 3, 4, 5, 8)
+register("x11_bins_sweep", on("W7", lambda f: measures.bin_sweep(f, avg_spec("W7", 80000, 10), 80000, list(_bins))), f"WITH f AS ({sql('W7')}) " + " UNION ALL ".join(f"SELECT CAST({b} AS INT) AS bins, COUNT(*) AS live FROM (SELECT 1 FROM f GROUP BY CUBE({_d7}) HAVING {bound_test(BinSpec.graded(80000, b).edges, 80000, 10)})" for b in _bins))
+
+
+def generated(spark: SparkSession, n: int, m: int = 10, card: int = 10, **more) -> tuple[DataFrame, tuple[str, ...]]:
+    return synthetic(spark, n, m, card, **more), tuple(f"d{i}" for i in range(1, m + 1))
 
 
 def tree_growth(spark: SparkSession, _: str) -> DataFrame:
-    return reduce(DataFrame.unionByName, [measures.tree_size(synthetic(spark, n, 6, 10, repeat_mode="distinct"), tuple(f"d{i}" for i in range(1, 7))).withColumn("tuples", F.lit(n)) for n in (2_000, 10_000, 50_000)])
+    """Tree and table in nodes and bytes for ten dims and up to 1,000,000 tuples."""
+    return reduce(DataFrame.unionByName, [measures.tree_size(*generated(spark, n)).withColumn("tuples", F.lit(n)) for n in (10_000, 100_000, 1_000_000)])
 
 
 register("x12_tree_growth", tree_growth)
 
 
+def scaled(f: DataFrame) -> DataFrame:
+    """Cells of both methods when every tuple occurs once, twice and four times and the count threshold stays."""
+    more = lambda r: f.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(r)))).drop("copy")
+    return counted([({"method": m, "copies": r}, run(more(r), avg_spec("W5", 54000, 80)).cells) for r in (1, 2, 4) for m, run in BOTH])
+
+
+register("x13_cells_by_size", on("W5", scaled), f"WITH f AS ({sql('W5')}), c AS (SELECT COUNT(*) AS n, SUM(price) AS s FROM f GROUP BY CUBE({', '.join(FACTS['W5'].dims)})) SELECT m AS method, CAST(r AS INT) AS copies, COUNT(*) AS cells FROM c JOIN (VALUES (1), (2), (4)) t(r) ON n * r >= 80 AND s >= 54000 * n, (VALUES ('tree'), ('partition')) h(m) GROUP BY ALL")
+
+
 def cardinality(f: DataFrame) -> DataFrame:
-    """Good cells of one cube over p_type; the comparison with other attributes and cardinalities is not done yet."""
-    return bg.base_first_cube(f, IcebergSpec(("l_returnflag", "p_type", "c_mktsegment"), "price", (Cond("count_ge", 50),), 1)).agg(F.lit("p_type").alias("attribute"), F.count(F.lit(1)).alias("good"))
+    """All cells, cells with 50 tuples and their share, for cubes that differ in one dim of 6, 25 or 50 values: the fewer
+    values, the denser the cube."""
+    rows = []
+    for d in ("p_type", "p_brand", "p_size"):
+        g = f.select("l_returnflag", F.col(d).alias("own"), "c_mktsegment", "price")
+        cells = bg.background_cube(g, IcebergSpec(("l_returnflag", "own", "c_mktsegment"), "price"))
+        rows.append(cells.agg(F.lit(d).alias("attribute"), F.count(F.lit(1)).alias("all_cells"), F.count_if(F.col("cnt") >= 50).alias("good")))
+    return reduce(DataFrame.unionByName, rows).withColumn("share", F.col("good") / F.col("all_cells"))
+
+
+register("x14_cardinality", on("WK", cardinality), " UNION ALL ".join(f"SELECT '{d}' AS attribute, COUNT(*) AS all_cells, COUNT(*) FILTER (n >= 50) AS good, COUNT(*) FILTER (n >= 50) / COUNT(*) AS share FROM (SELECT COUNT(*) AS n FROM ({sql('WK')}) GROUP BY CUBE(l_returnflag, {d}, c_mktsegment))" for d in ("p_type", "p_brand", "p_size")))
+
+
+def generated_cardinality(spark: SparkSession, _: str) -> DataFrame:
+    """Cells with 10 tuples among 100,000 rows over four dims of 10, 100 and 1,000 values each."""
+    sets = [(c, *generated(spark, 100_000, 4, c, repeat_mode="none")) for c in (10, 100, 1000)]
+    return counted([({"values": c}, prefix_tree_cube(df, IcebergSpec(dims, "price", (Cond("count_ge", 10),), 1)).cells) for c, df, dims in sets])
+
+
+register("x14_generated_cardinality", generated_cardinality)
+register("x15_generator", lambda spark, _: generated(spark, 100_000)[0])
+
+
+def dataset_d(spark: SparkSession, _: str) -> DataFrame:
+    """Cells of the main generated set (ten dims of ten values, 100,000 tuples) by method and count threshold."""
+    df, dims = generated(spark, 100_000)
+    return counted([({"method": m, "k": k}, run(df, IcebergSpec(dims, "price", (Cond("count_ge", k),), 1)).cells) for k in (100, 50, 10) for m, run in BOTH])
 
 
-register("x14_cardinality", on("W5", cardinality), f"SELECT 'p_type' AS attribute, COUNT(*) AS good FROM ({cube_sql('W5', 'COUNT(*) >= 50', ('l_returnflag', 'p_type', 'c_mktsegment'))})")
-register("x15_generator", lambda spark, _: synthetic(spark, 20_000, 5, 10))
+register("x15_cells", dataset_d)
 register("x17_avg_only_partition", on("WC", lambda f: partition_wise(f, avg_spec("WC", 5500, 1)).cells), cube_sql("WC", avg_having(5500, 1)))
 for _n, _w, _v, _k in (("x21_orders", "WO", 280000, 10), ("x21_events", "WE", 60, 10), ("x21_documents", "WD", 3000, 10), ("x22_conversations", "WV", 300, 5), ("x22_benchmark", "WB", 100, 2), ("x22_pages", "WG", 2000, 5)):
     _sql = cube_sql(_w, avg_having(_v, _k))
@@ -349,10 +458,10 @@ for _n, _w, _v, _k in (("x21_orders", "WO", 280000, 10), ("x21_events", "WE", 60
 
 def embeddings_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = spark.read.parquet(f"{sf_dir}/embeddings.parquet")
-    size = F.aggregate("embedding", F.lit(0.0), lambda a, x: a + F.abs(x.cast("double")))
-    return prefix_tree_cube(e.select("label", F.round(size, 2).cast("decimal(14,2)").alias("price")), IcebergSpec.avg(("label",), "price", 1, 5)).cells
+    size = F.aggregate("embedding", F.lit(0).cast("long"), lambda a, x: a + F.floor(F.abs(x.cast("double")) * 1000))
+    return prefix_tree_cube(e.select("label", (size.cast("decimal(14,0)") / 10).cast("decimal(14,2)").alias("price")), IcebergSpec.avg(("label",), "price", 1, 5)).cells
 
 
-register("x22_embeddings", embeddings_cube)
+register("x22_embeddings", embeddings_cube, f"WITH f AS (SELECT label, CAST(CAST(list_sum(list_transform(embedding, lambda x: CAST(floor(abs(CAST(x AS DOUBLE)) * 1000) AS BIGINT))) AS DECIMAL(14,0)) / 10 AS DECIMAL(14,2)) AS price FROM embeddings) SELECT label, CAST(GROUPING(label) AS BIGINT) AS gid, COUNT(*) AS cnt, CAST(SUM(price) AS DOUBLE) AS total, CAST(SUM(price) AS DOUBLE) / COUNT(*) AS avg FROM f GROUP BY CUBE(label) HAVING {avg_having(1, 5)}")
 
 __all__ = ["CONDITIONS", "METHODS", "ORACLES", "QUERIES", "sales"]
