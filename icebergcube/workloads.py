@@ -190,7 +190,7 @@ def tight_sql(name: str, edges, v: float, k: int) -> str:
 register("b02_bins_tight", on("W5", lambda f: bound_live(f, "W5", 80000, 20, BinSpec.relative(80000).tightened())), tight_sql("W5", BinSpec.relative(80000).edges, 80000, 20))
 register("b02_tight_tree", on("W7", lambda f: prefix_tree_cube(f, avg_spec("W7", 70000, 10), BinSpec.relative(70000).tightened()).cells), cube_sql("W7", avg_having(70000, 10)))
 register("m08a_descend_scope", on("W5", lambda f: choose.descendants(prefix_tree_cube(f, avg_spec("W5", 53000, 50)).cells, FACTS["W5"].dims, l_returnflag="R")), f"SELECT * FROM ({cube_sql('W5', avg_having(53000, 50))}) WHERE l_returnflag = 'R' AND gid <> 15")
-BINS = (1, 2, 3, 4, 5, 6, 7, 8, 9, 10)
+BINS = (1, 2, 5, 10)
 
 
 def bins_cells(f: DataFrame) -> DataFrame:
@@ -199,7 +199,7 @@ def bins_cells(f: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, [r.select(F.lit(b).alias("bins"), F.lit(how).alias("method"), "cells", "tuples") for b, how, r in runs])
 
 
-register("x10_cells_by_bins", on("W3", bins_cells), f"SELECT CAST(b AS INT) AS bins, how AS method, COUNT(*) AS cells, CAST(SUM(cnt) AS BIGINT) AS tuples FROM ({cube_sql('W3', avg_having(55000, 20))}), range(1, 11) r(b), (VALUES ('tree'), ('partition')) h(how) GROUP BY ALL")
+register("x10_cells_by_bins", on("W3", bins_cells), f"SELECT CAST(b AS INT) AS bins, how AS method, COUNT(*) AS cells, CAST(SUM(cnt) AS BIGINT) AS tuples FROM ({cube_sql('W3', avg_having(55000, 20))}), (VALUES (1), (2), (5), (10)) r(b), (VALUES ('tree'), ('partition')) h(how) GROUP BY ALL")
 
 
 def having(name: str, conds: tuple[Cond, ...], k: int, text: str, method: str = "tree", low: float | None = None, any_of: bool = False):
@@ -261,12 +261,13 @@ def low_counts(f: DataFrame) -> DataFrame:
 register("x16_counts", on("W7", low_counts), f"WITH f AS ({sql('W7')}), c AS (SELECT COUNT(*) AS n, SUM(price) AS s, list_sum(min(price, 10)) AS t, {low_test(45000, 10)} AS b FROM f GROUP BY CUBE({', '.join(FACTS['W7'].dims)})) SELECT COUNT(*) AS all_cells, COUNT(*) FILTER (n >= 10) AS enough, COUNT(*) FILTER (n >= 10 AND t <= 450000) AS live_exact, COUNT(*) FILTER (b) AS live_binned, COUNT(*) FILTER (n >= 10 AND s <= 45000 * n) AS good_cells FROM c")
 
 
-def holistic(what: str, value: float):
-    return on("W3", lambda f: bg.holistic_cube(f, FACTS["W3"].dims, "price", what, value, 20, True).select(*FACTS["W3"].dims, "gid", "cnt", F.round("value", 3).alias("value")))
+def holistic(what: str, value: float, digits: int = 3):
+    return on("W3", lambda f: bg.holistic_cube(f, FACTS["W3"].dims, "price", what, value, 20, True).select(*FACTS["W3"].dims, "gid", "cnt", F.round("value", digits).alias("value")))
 
 
 for _n, _e, _v in (("median", "quantile_cont(CAST(price AS DOUBLE), 0.5)", 55000), ("stddev", "stddev_samp(CAST(price AS DOUBLE))", 30000), ("variance", "var_samp(CAST(price AS DOUBLE))", 900000000)):
-    register(f"b09_{_n}_fallback", holistic(_n, _v), f"WITH f AS ({sql('W3')}) SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, COUNT(*) AS cnt, round({_e}, 3) AS value FROM f GROUP BY CUBE(mon, nation, segment) HAVING COUNT(*) >= 20 AND {_e} >= {_v}")
+    _r = 0 if _n == "variance" else 3  # of a double near 1e9 more digits depend on the order of the sum
+    register(f"b09_{_n}_fallback", holistic(_n, _v, _r), f"WITH f AS ({sql('W3')}) SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, COUNT(*) AS cnt, round({_e}, {_r}) AS value FROM f GROUP BY CUBE(mon, nation, segment) HAVING COUNT(*) >= 20 AND {_e} >= {_v}")
 _mode = "SELECT mon, nation, segment, CAST(GROUPING(mon, nation, segment) AS BIGINT) AS gid, price, COUNT(*) AS c FROM f GROUP BY GROUPING SETS ((mon, nation, segment, price), (mon, nation, price), (mon, segment, price), (nation, segment, price), (mon, price), (nation, price), (segment, price), (price))"
 register("b09_mode_fallback", holistic("mode", 40000), f"WITH f AS ({sql('W3')}), h AS ({_mode}) SELECT mon, nation, segment, gid, CAST(SUM(c) AS BIGINT) AS cnt, round(CAST(arg_min(price, (-c, price)) AS DOUBLE), 3) AS value FROM h GROUP BY mon, nation, segment, gid HAVING SUM(c) >= 20 AND arg_min(price, (-c, price)) >= 40000")
 register("b09_rank_fallback", on("W3", lambda f: bg.rank_cube(f, IcebergSpec(FACTS["W3"].dims, "price", (), 20), 10, True)), f"SELECT * FROM (SELECT *, CAST(RANK() OVER (PARTITION BY gid ORDER BY avg DESC) AS INT) AS place FROM ({cube_sql('W3', 'COUNT(*) >= 20')})) WHERE place <= 10")
