@@ -31,6 +31,7 @@ def dual_projection(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = Non
     for i, d in enumerate(order if alive else ()):
         header = materialise(state.merge(rows.select("gid", *masked(dims, F.col("gid")), *state.names), ["gid", *dims]), f"header{i + 1}")
         out.append(passing(header, state))
+        spare.append(header)
         n, m = header.agg(F.count(F.lit(1)), F.count_if(state.live)).first()
         report.candidates.append(n)
         report.live.append(m)

@@ -102,6 +102,7 @@ def level_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, lo
         keyed = turn.select("rid", "gid", *masked(dims, F.col("gid")), *by.names)
         level = materialise(by.merge(keyed.drop("rid"), ["gid", *dims]), f"level{j}")
         out.append(passing(level, state))
+        spare.append(level)
         n, m = level.agg(F.count(F.lit(1)), F.count_if(by.live)).first()
         report.candidates.append(n)
         report.live.append(m)

@@ -41,22 +41,28 @@ def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None
     most once per dim. A larger live partition (a hot value) is dealt again by its next dim. 0 refines nothing inside tasks.
 
     Tuples are never merged on the way (that is the tree's trait). Stops when no partition is live. `order` sets the
-    cost only: most values first, unless given.
+    cost only: most values first, unless given; one pass over grouping sets counts them, and is the first header.
     """
     dims = spec.dims
     tuples = materialise(spec.relevant(df), "tuples")
     state = State.over(tuples, spec, bins, low)
-    many = [F.approx_count_distinct(d).alias(f"card {d}") for d in dims]
-    first = tuples.agg(*state.raw(), *many).first().asDict()
-    order = order or tuple(sorted(dims, key=lambda d: (-first[f"card {d}"], d)))
-    found, good, alive = test_apex({n: first[n] for n in state.names}, state)
+    sets = [*[[F.col(d)] for d in dims], []]
+    first = materialise(tuples.groupingSets(sets, *[F.col(d) for d in dims]).agg(F.grouping_id().cast("long").alias("gid"), *state.raw()), "header1")
+    card = {r["gid"]: r["count"] for r in first.groupBy("gid").count().collect()}  # a row per dim, and one
+    order = order or tuple(sorted(dims, key=lambda d: (-card.get(full(dims) - bit(dims, d), 0), d)))
+    apex = first.where(F.col("gid") == full(dims)).select(*state.names).first()
+    found, good, alive = test_apex(apex.asDict(), state) if apex else (None, False, False)
     report = RunReport("partition_wise", [int(found is not None)], [int(alive)])
-    out, spare = [apex_frame(tuples, found, good, state)], []
+    out, spare = [apex_frame(tuples, found, good, state)], [tuples, first]
     rows = tuples.select(F.lit(full(dims)).alias("gid"), *dims, "m")
     last = F.col("gid").bitwiseAND(bit(dims, order[-1])) == 0
     for g in range(len(dims) if alive else 0):
         turn = dealt(rows, order, dims)
-        header = materialise(state.summarise(turn.select("gid", *masked(dims, F.col("gid")), "m"), ["gid", *dims]), f"header{g + 1}")
+        if g == 0:
+            header = first.where(F.col("gid") != full(dims))
+        else:
+            header = materialise(state.summarise(turn.select("gid", *masked(dims, F.col("gid")), "m"), ["gid", *dims]), f"header{g + 1}")
+            spare.append(header)
         out.append(passing(header, state))
         small, big = state.live & ~last & (F.col("n") <= budget_rows), state.live & ~last & (F.col("n") > budget_rows)
         n, m, inside, beyond = header.agg(F.count(F.lit(1)), F.count_if(state.live), F.count_if(small), F.count_if(big)).first()
@@ -71,5 +77,5 @@ def partition_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None
         rows = materialise(within(turn, header.where(big), dims), f"tuples{g + 1}")
         spare.append(rows)
     cells = materialise(finish(united(out), spec), "cells")
-    release(tuples, *spare)
+    release(*spare)
     return CubeResult(cells, report)

@@ -87,6 +87,7 @@ def prefix_tree_cube(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = No
         keyed = turn.select("gid", *masked(dims, F.col("gid")), *state.names, *extra)
         header = materialise(mark(keyed.groupBy("gid", *dims).agg(*agg, F.count(F.lit(1)).alias("nodes")), state, on), f"header{g + 1}")
         out.append(passing(header, state))
+        spare.append(header)
         small, big = live & ~shallow & (F.col("nodes") <= budget_rows), live & ~shallow & (F.col("nodes") > budget_rows)
         n, m, inside, beyond = header.agg(F.count(F.lit(1)), F.count_if(live), F.count_if(small), F.count_if(big)).first()
         report.candidates.append(n)

@@ -69,7 +69,7 @@ def enriched(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stateful(spark: SparkSession, sf_dir: str, large: int = 60, ttl_ms: int = 3_600_000) -> DataFrame:
     """Base cells (event type, user) in managed state: count, sum and the bin of large values, one row per key and batch.
 
-    Sums are whole cents, so their order is of no matter. A cell without events for `ttl_ms` leaves the state.
+    Sums are whole cents, so their order is of no matter. A cell leaves the state once the watermark is `ttl_ms` past its last event.
     """
     import pandas as pd
 
@@ -77,29 +77,32 @@ def stateful(spark: SparkSession, sf_dir: str, large: int = 60, ttl_ms: int = 3_
         if state.hasTimedOut:
             state.remove()
             return
-        n, cents, c0, s0 = state.get if state.exists else (0, 0, 0, 0)
+        n, cents, c0, s0, last = state.get if state.exists else (0, 0, 0, 0, state.getCurrentWatermarkMs())
         for pdf in frames:
-            m = pdf["cents"]
+            m, last = pdf["cents"], max(last, int(pdf["ms"].max()))
             big = m >= large * 100
             n, cents, c0, s0 = n + len(m), cents + int(m.sum()), c0 + int(big.sum()), s0 + int(m[big].sum())
-        state.update((n, cents, c0, s0))
-        state.setTimeoutDuration(ttl_ms)
+        state.update((n, cents, c0, s0, last))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + ttl_ms)
         yield pd.DataFrame({"event_type": [key[0]], "user_id": [key[1]], "cnt": [n], "total": [cents / 100], "large": [c0], "large_total": [s0 / 100]})
 
-    s = events(spark, sf_dir).select("event_type", "user_id", (F.col("price") * 100).cast("long").alias("cents"))
+    s = events(spark, sf_dir).withWatermark("ts", "1 hour").select("event_type", "user_id", "ts", F.unix_millis("ts").alias("ms"), (F.col("price") * 100).cast("long").alias("cents"))
     rows = "event_type string, user_id long, cnt long, total double, large long, large_total double"
-    return drain(s.groupBy("event_type", "user_id").applyInPandasWithState(fold, rows, "n long, cents long, c0 long, s0 long", "append", "ProcessingTimeTimeout"))
+    return drain(s.groupBy("event_type", "user_id").applyInPandasWithState(fold, rows, "n long, cents long, c0 long, s0 long, last long", "append", "EventTimeTimeout"))
 
 
 def late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Days by event type when a tenth of the events older than two days before the last arrives after all others: a second
-    batch whose rows lie behind the watermark, so their days are closed without them."""
+    """Days by event type when a tenth of the events older than three days before the last arrives after all others.
+
+    Three files make three batches: the bulk, the last day, the late rows. A batch drops rows whose windows ended before
+    the watermark that the batch before it worked with, so the late rows meet the watermark of the bulk."""
     path = f"{work_dir(spark)}/late-{uuid.uuid4().hex}"
     table = spark.read.parquet(f"{sf_dir}/events.parquet")
     last = table.agg(F.max("ts").alias("last"))
-    behind = (F.col("event_id") % 10 == 0) & (F.col("ts") < F.col("last") - F.expr("INTERVAL 2 DAYS"))
+    behind = (F.col("event_id") % 10 == 0) & (F.col("ts") < F.col("last") - F.expr("INTERVAL 3 DAYS"))
     marked = table.crossJoin(F.broadcast(last))  # one row
-    for name, part in (("first", marked.where(~behind)), ("second", marked.where(behind))):
+    newest = F.col("ts") >= F.col("last") - F.expr("INTERVAL 1 DAY")
+    for name, part in (("first", marked.where(~behind & ~newest)), ("second", marked.where(newest)), ("third", marked.where(behind))):
         part.drop("last").repartition(1).write.parquet(f"{path}/{name}")
     s = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(f"{path}/*")
     s = s.withColumn("ts", F.col("ts").cast("timestamp")).withColumn("price", F.col("value").cast("decimal(14,2)"))

@@ -144,7 +144,7 @@ register("s02_session", cubes.sessions, f"SELECT start, user_id, cnt, total FROM
 register("s03_running_base", cubes.running_base, "SELECT event_type, user_id, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events GROUP BY ALL")
 _cents = "CAST(value AS DECIMAL(14,2))"
 register("s04_stateful", cubes.stateful, f"SELECT event_type, user_id, COUNT(*) AS cnt, CAST(SUM({_cents}) AS DOUBLE) AS total, COUNT(*) FILTER ({_cents} >= 60) AS large, COALESCE(CAST(SUM({_cents}) FILTER ({_cents} >= 60) AS DOUBLE), 0) AS large_total FROM events GROUP BY ALL")
-register("s05_late", cubes.late, "WITH l AS (SELECT MAX(ts) AS last FROM events) SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, COUNT(*) AS cnt FROM events, l WHERE NOT (event_id % 10 = 0 AND ts < last - INTERVAL 2 DAY) GROUP BY ALL HAVING date_trunc('day', ts)::TIMESTAMP + INTERVAL 1 DAY <= MAX(last) - INTERVAL 1 HOUR")
+register("s05_late", cubes.late, "WITH l AS (SELECT MAX(ts) AS last FROM events), kept AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type FROM events, l WHERE NOT (event_id % 10 = 0 AND ts < last - INTERVAL 3 DAY)) SELECT start, event_type, COUNT(*) AS cnt FROM kept WHERE start + INTERVAL 1 DAY <= (SELECT last - INTERVAL 1 HOUR FROM l) GROUP BY start, event_type")
 register("s06_static_join", cubes.enriched, "SELECT c_mktsegment, event_type, COUNT(*) AS cnt, CAST(SUM(CAST(value AS DECIMAL(14,2))) AS DOUBLE) AS total FROM events JOIN customer ON user_id = c_custkey GROUP BY ALL")
 
 
