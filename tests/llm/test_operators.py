@@ -347,7 +347,8 @@ def test_chat_markers():
 
 
 def test_queries_named():
-    assert {int(n[2:].split("_")[0]) for n in registry.QUERIES} == set(range(1, 11))
+    assert {int(n[2:].split("_")[0]) for n in registry.QUERIES if n.startswith("op")} == set(range(1, 11))
+    assert set(registry.ORACLES) <= set(registry.QUERIES)
 
 
 def test_pipeline(spark):
