@@ -407,9 +407,10 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     met = stars.select("ref").union(stars.select("hub")).distinct()
     words = spark.sparkContext.broadcast(bytes(key_filter(reps.join(met, "ref", "left_semi").select("key"))))
     sets = materialise(own.select("key", "text").mapInArrow(fetch(n, words), SETS).dropDuplicates(["ref"]), "arrays")
+    release()  # from here on each step moves sets anew, and its shuffle files go before the next begins
     links = materialise(linked(pairs, sets, percent), "links")
-    parts = materialise(connected_components(links), "parts")
     release()
+    parts = materialise(connected_components(links), "parts")
 
     full = materialise(stars.select("sign", "ref").union(stars.select("sign", F.col("hub").alias("ref"))).distinct(), "members")
     release(stars)
@@ -418,11 +419,15 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
         dealt = mixed_tiles(full.where(F.pmod("sign", F.lit(share)) == 0), parts, sets)
         across = dealt.mapInArrow(tile_blocks(percent, limit), "a long, b long").distinct()
         more = materialise(across.join(pairs, ["a", "b"], "left_anti"), "across")
+        del dealt, across
+        release()
         pairs = pairs.unionByName(more)
-        old, parts = parts, materialise(joined_parts(parts, linked(more, sets, percent)), "parts")
-        spare += [more, old]
-        release()  # each pass moves sets anew
-    del dealt, across, more, pairs, old, full, sets, links
+        new = materialise(linked(more, sets, percent), "links")
+        release()
+        old, parts = parts, materialise(joined_parts(parts, new), "parts")
+        spare += [more, new, old]
+        release()
+    del more, new, pairs, old, full, sets, links
     release(*spare)
     classed = reps.join(parts, F.col("ref") == F.col("node"), "left").select("ref", "low", F.coalesce("component", "ref").alias("root"))
     roots = classed.groupBy("root").agg(F.min("low").alias("component_id"))
