@@ -24,8 +24,9 @@ BAND = 1.3
 BITS = 4096
 #: Members of a tile that are compared in one block.
 BLOCK = 256
-#: (one tile of so many, partners for each member): early passes join most components, the last leaves nothing untested.
-PASSES = ((8, 1), (1, 1 << 30))
+#: (slices of all tiles, the slice, partners for each member): the first pass joins most components; the others cover
+#: all tiles and leave nothing untested, each with the bitmaps of its own slice on the move.
+PASSES = ((8, 0, 1), (2, 0, 1 << 30), (2, 1, 1 << 30))
 #: Pairs or sets that a task remembers as sent; beyond, it forgets them and may send one again.
 SEEN = 200_000
 #: Signatures that a task gathers before it ties equal ones and sends them.
@@ -415,8 +416,8 @@ def classes(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_i
     full = materialise(stars.select("sign", "ref").union(stars.select("sign", F.col("hub").alias("ref"))).distinct(), "members")
     release(stars)
     spare = [full, pairs, sets, links]
-    for share, limit in PASSES:
-        dealt = mixed_tiles(full.where(F.pmod("sign", F.lit(share)) == 0), parts, sets)
+    for slices, turn, limit in PASSES:
+        dealt = mixed_tiles(full.where(F.pmod("sign", F.lit(slices)) == turn), parts, sets)
         across = dealt.mapInArrow(tile_blocks(percent, limit), "a long, b long").distinct()
         more = materialise(across.join(pairs, ["a", "b"], "left_anti"), "across")
         del dealt, across
@@ -448,7 +449,9 @@ def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     keep = out.groupBy(F.coalesce("component_id", "key").alias("part"), F.col("component_id").isNull().alias("none")).agg(best)
     keep = keep.select(F.col("best.key").alias(key), F.col("best.doc_id").alias(low))
     keyed = docs.withColumn(own, F.xxhash64("text", F.col("doc_id").cast("long"), F.lit(17)))
-    one = keyed.join(keep, (F.col(own) == F.col(key)) & F.col("doc_id").cast("long").eqNullSafe(F.col(low)), "left_semi")
+    mine = F.col("doc_id").cast("long")  # no join key: whole texts then move once, by their hash, for join and window alike
+    same = (mine.isNull() & F.col(low).isNull()) | ((mine >= F.col(low)) & (mine <= F.col(low)))
+    one = keyed.join(keep, (F.col(own) == F.col(key)) & same, "left_semi")
     one = one.withColumn(turn, F.row_number().over(Window.partitionBy(own, "doc_id").orderBy(own)))
     return one.where(F.col(turn) == 1).select(*[column(c) for c in docs.columns])
 
