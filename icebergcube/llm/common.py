@@ -16,6 +16,8 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 _LOCAL: dict[str, str] = {}
+#: With this setting of a session a query's shuffle files go when it ends, not when the driver next collects garbage.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -76,10 +78,20 @@ def column(name: str):
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Writes df as Parquet to the shared folder and rereads it: cuts lineage and survives lost executors."""
+    """Writes df as Parquet to the shared folder and rereads it: cuts lineage and survives lost executors.
+
+    The shuffle files of the write are deleted as it ends; what it reads of earlier steps lies in the shared folder.
+    """
     spark = df.sparkSession
     path = new_path(spark, name)
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, None)
+    if spark.conf.isModifiable(CLEANUP):
+        spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if before is not None:
+            spark.conf.set(CLEANUP, before)
     out = spark.read.schema(df.schema).parquet(path)
     out.work_path = path
     return out
