@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import gc
 import math
 import os
@@ -10,11 +11,14 @@ import tempfile
 import uuid
 from pathlib import Path
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from .textnum import hand_back
+
 _LOCAL: dict[str, str] = {}
 #: With this setting of a session a query's shuffle files go when it ends, not when the driver next collects garbage.
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
@@ -77,10 +81,27 @@ def column(name: str):
     return F.col("`" + name.replace("`", "``") + "`")
 
 
+def hand_back_driver(spark: SparkSession) -> None:
+    """Returns memory that the driver has freed to the system: that of its Python and what planning and compiling many
+    queries took outside the JVM's heap, which its allocator else keeps for good. A JVM without that command keeps it."""
+    hand_back()
+    jvm, array = spark.sparkContext._jvm, spark.sparkContext._gateway.new_array
+    java, kinds = jvm.java.lang, ("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")
+    types, given = array(java.Class, len(kinds)), array(java.Object, len(kinds))
+    for k, kind in enumerate(kinds):
+        types[k] = java.Class.forName(kind)
+    given[0] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+    given[1], given[2], given[3] = "systemTrimNativeHeap", array(java.Object, 0), array(java.String, 0)
+    call = java.Class.forName("javax.management.MBeanServerConnection").getMethod("invoke", types)  # the server's own class is not open
+    with contextlib.suppress(Py4JJavaError):
+        call.invoke(java.management.ManagementFactory.getPlatformMBeanServer(), given)
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Writes df as Parquet to the shared folder and rereads it: cuts lineage and survives lost executors.
 
-    The shuffle files of the write are deleted as it ends; what it reads of earlier steps lies in the shared folder.
+    The shuffle files of the write are deleted as it ends; what it reads of earlier steps lies in the shared folder. So
+    that the driver's memory does not grow with the number of steps, it hands back what each has freed.
     """
     spark = df.sparkSession
     path = new_path(spark, name)
@@ -92,14 +113,15 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     finally:
         if before is not None:
             spark.conf.set(CLEANUP, before)
+    hand_back_driver(spark)
     out = spark.read.schema(df.schema).parquet(path)
     out.work_path = path
     return out
 
 
 def release(*steps: DataFrame | str) -> None:
-    """Deletes what materialise wrote (or a path) once no later plan reads it, and lets Spark's cleaner drop the shuffle
-    files of plans that nothing refers to any more."""
+    """Deletes what materialise wrote (or a path) once no later plan reads it, lets Spark's cleaner drop the shuffle
+    files of plans that nothing refers to any more, and hands back the driver's freed memory."""
     spark = SparkSession.active()
     for step in steps:
         path = step if isinstance(step, str) else getattr(step, "work_path", None)
@@ -107,6 +129,7 @@ def release(*steps: DataFrame | str) -> None:
             remove(spark, path)
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    hand_back_driver(spark)
 
 
 def ranked(df: DataFrame, key: str, row_id: str, rows: int, out: str, first=None, per_bucket: int = 250_000) -> DataFrame:

@@ -389,7 +389,10 @@ def train(docs: DataFrame, labels: DataFrame, limit: int = FIT_DOCS) -> Net:
     own = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id")
     rows = own.groupBy("doc_id", "toxic").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).cast("binary").alias("text"))
     rows = rows.orderBy("doc_id").select("text", "toxic").toArrow()  # `limit` rows
-    return fit((t.as_buffer() for t in rows.column("text")), len(rows), rows.column("toxic").to_numpy().astype(np.int64))
+    net = fit((t.as_buffer() for t in rows.column("text")), len(rows), rows.column("toxic").to_numpy().astype(np.int64))
+    del rows
+    hand_back()  # the driver's own Python
+    return net
 
 
 def score(docs: DataFrame, net: Net, keep: list[str]) -> DataFrame:
