@@ -2,13 +2,50 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..plans.lattice import bit
+from ..runtime import materialise, release
 from ..spec import IcebergSpec
 
+#: Ranges of values in which tuples of a base cell are counted before any is sorted.
+RANGES = 1024
+
+
+def best_of(rows: DataFrame, keys: list[str], k: int, largest: bool) -> DataFrame:
+    """Of rows (keys, m, c: so many tuples of value m) those that make up the k largest (smallest) tuples per key."""
+    m = F.col("m")
+    order = Window.partitionBy(*keys).orderBy(m.desc_nulls_last() if largest else m.asc_nulls_last())
+    before = F.coalesce(F.sum("c").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return rows.withColumn("c", F.least(F.col("c"), F.lit(k) - before)).where("c > 0")
+
+
+def base_tops(own: DataFrame, dims: tuple[str, ...], k: int, largest: bool = True) -> tuple[DataFrame, DataFrame]:
+    """((dims, n, s), (dims, m, c)): all tuples of each base cell summed up, and its k largest (smallest) tuples by value.
+
+    The k best of any cell are among the k best of its base cells, so these two tell every cell's. `own` (dims, m) is
+    read three times: for the range of m, to count tuples by base cell and range of values, and for the tuples of those
+    ranges that the k best reach into. Only these are ordered.
+    """
+    least, most = own.agg(F.min("m"), F.max("m")).first()
+    width = float((int(most) - int(least)) // RANGES + 1) if least is not None else 1.0
+    away = (F.lit(most).cast(own.schema["m"].dataType) - F.col("m")) if largest else (F.col("m") - F.lit(least).cast(own.schema["m"].dataType))
+    at = F.coalesce(F.floor(away.cast("double") / F.lit(width)), F.lit(RANGES + 1)).cast("long")  # 0 holds the best, tuples without m come last
+    ranges = own.groupBy(*dims, at.alias("at")).agg(F.count(F.lit(1)).alias("n"), F.sum("m").alias("s"))
+    order = Window.partitionBy(*dims).orderBy("at")
+    before = F.coalesce(F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    cells = ranges.withColumn("reached", F.when(before < k, F.col("at"))).groupBy(*dims).agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.max("reached").alias("upto"))
+    cells = materialise(cells, "sums")
+    ends = cells.select(*[F.col(d).alias(f"k_{d}") for d in dims], "upto")
+    near = own.withColumn("at", at).join(ends, reduce(lambda a, d: a & F.col(d).eqNullSafe(F.col(f"k_{d}")), dims, F.col("at") <= F.col("upto")))
+    tops = materialise(best_of(near.groupBy(*dims, "m").agg(F.count(F.lit(1)).alias("c")), list(dims), k, largest), "tops")
+    return cells, tops
+
 
 def exploded(df: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """Tuples in all their cells, as (gid, dims, m), with equal tuples of a cell counted together: c."""
@@ -18,14 +55,25 @@ def exploded(df: DataFrame, dims: tuple[str, ...]) -> DataFrame:
 
 
 def topk_avg(df: DataFrame, spec: IcebergSpec, largest: bool = True) -> DataFrame:
-    """(dims, gid, n, s, top in units): a running count over the value histogram takes k tuples; spills like any sort. NULL under k tuples."""
-    own = exploded(spec.relevant(df), spec.dims)
-    cell = Window.partitionBy("gid", *spec.dims)
-    order = cell.orderBy(F.col("m").desc() if largest else F.col("m").asc())
-    before = F.coalesce(F.sum("c").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    take = F.greatest(F.lit(0), F.least(F.col("c"), F.lit(spec.k) - before))
-    got = own.withColumn("take", take).groupBy("gid", *spec.dims).agg(F.sum("c").alias("n"), F.sum(F.col("m") * F.col("c")).alias("s"), F.sum(F.col("m") * F.col("take")).alias("top"), F.sum("take").alias("taken"))
-    return got.withColumn("top", F.when(F.col("taken") >= spec.k, F.col("top"))).drop("taken")
+    """(dims, gid, n, s, top in units): the k best tuples of base cells, rolled up by one dim after another, at most k of a
+    cell going on to the next. NULL under k tuples."""
+    dims = spec.dims
+    own = spec.relevant(df)
+    facts = own if hasattr(df, "work_path") else materialise(own, "facts")
+    cells, tops = base_tops(facts, dims, spec.k, largest)
+    rows = tops.select(F.lit(0).alias("gid"), *dims, "m", "c")
+    for d in dims:
+        turn = rows.withColumn("up", F.explode(F.array(F.lit(0), F.lit(bit(dims, d)))))
+        turn = turn.select((F.col("gid") + F.col("up")).alias("gid"), *[F.when(F.col("up") == 0, F.col(d)).alias(d) if x == d else F.col(x) for x in dims], "m", "c")
+        rows = best_of(turn, ["gid", *dims], spec.k, largest)
+    sums = cells.cube(*dims).agg(F.grouping_id().cast("int").alias("gid"), F.sum("n").alias("n"), F.sum("s").alias("s"))
+    none = F.lit(None)
+    parts = sums.select("gid", *dims, "n", "s", none.cast(sums.schema["s"].dataType).alias("top"), none.cast("long").alias("taken"))
+    parts = parts.unionByName(rows.select("gid", *dims, none.cast("long").alias("n"), none.cast(sums.schema["s"].dataType).alias("s"), (F.col("m") * F.col("c")).cast(sums.schema["s"].dataType).alias("top"), F.col("c").alias("taken")))
+    got = parts.groupBy("gid", *dims).agg(*[F.sum(x).alias(x) for x in ("n", "s", "top", "taken")])
+    got = materialise(got.withColumn("top", F.when(F.col("taken") >= spec.k, F.col("top"))).drop("taken"), "topk")
+    release(cells, tops, *([facts] if facts is not own else []))
+    return got
 
 
 def topk_by_rank(df: DataFrame, spec: IcebergSpec) -> DataFrame:
