@@ -27,6 +27,7 @@ def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, l
 def cell_counts(df: DataFrame, spec: IcebergSpec, vs: list[float], bins: BinSpec | None = None) -> DataFrame:
     """v, all_cells, live_exact, live_binned, good_cells: one row per threshold of the mean; k is the spec's."""
     of = lambda v: IcebergSpec.avg(spec.dims, spec.measure, v, spec.k)
+    df = materialise(df.select(*spec.dims, spec.measure), "facts")  # the joins run once, not once a threshold
     tops = topk_avg(df, spec).agg(F.count(F.lit(1)).alias("all_cells"), *[F.count_if(F.col("top") >= spec.units(v) * spec.k).alias(f"e{i}") for i, v in enumerate(vs)])
     exact = tops.select("all_cells", F.posexplode(F.array(*[f"e{i}" for i in range(len(vs))])).alias("i", "live_exact"))  # a row per threshold
     binned = []
