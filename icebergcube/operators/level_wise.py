@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..functions.exact import base_tops
 from ..functions.state import State, finish
 from ..plans.lattice import bit, full, masked
 from ..runtime import CubeResult, RunReport, materialise, release
@@ -60,20 +61,26 @@ class Exact:
         (c,) = spec.conditions
         if c.kind != "avg_ge":
             raise ValueError("the exact test takes one avg_ge")
-        self.spec, self.names = spec, ["m", "c"]
+        self.spec, self.names = spec, ["m", "c", "n", "s"]
         self.live = (F.col("n") >= spec.k) & (F.col("top") >= spec.units(c.value) * spec.k)
 
     def base(self, own: DataFrame) -> DataFrame:
-        return own.groupBy(*self.spec.dims, "m").agg(F.count(F.lit(1)).alias("c"))
+        """The k largest tuples of each base cell by value, and a row of it (c = 0) with the count and sum of all its tuples."""
+        facts = materialise(own, "facts")
+        cells, tops = base_tops(facts, self.spec.dims, self.spec.k)
+        sums = cells.select(*self.spec.dims, F.lit(None).cast(own.schema["m"].dataType).alias("m"), F.lit(0).cast("long").alias("c"), "n", "s")
+        whole = materialise(sums.unionByName(tops.withColumns({"n": F.lit(0).cast("long"), "s": F.lit(0).cast(cells.schema["s"].dataType)})), "base_tops")
+        release(facts, cells, tops)
+        return whole
 
     def merge(self, rows: DataFrame, keys: list[str]) -> DataFrame:
         """A running count over the cell's distinct values takes the k largest tuples."""
-        values = rows.groupBy(*keys, "m").agg(F.sum("c").alias("c"))
+        values = rows.groupBy(*keys, "m").agg(*[F.sum(x).alias(x) for x in ("c", "n", "s")])
         order = Window.partitionBy(*keys).orderBy(F.col("m").desc())
         before = F.coalesce(F.sum("c").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
         taken = F.greatest(F.lit(0), F.least(F.col("c"), F.lit(self.spec.k) - before))
         whole = values.withColumn("taken", taken).groupBy(*keys)
-        return whole.agg(F.sum("c").alias("n"), F.sum(F.col("m") * F.col("c")).alias("s"), F.sum(F.col("m") * F.col("taken")).alias("top"))
+        return whole.agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum(F.col("m") * F.col("taken")).alias("top"))
 
 
 def level_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None, exact: bool = False) -> CubeResult:
@@ -81,14 +88,15 @@ def level_wise(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, lo
 
     A base row remembers under which masks its cells are live, so it is counted for a further mask only if
     all parents of that cell are live: nothing else is ever emitted. `exact` tests the mean of the k largest
-    tuples themselves, over base rows by value.
+    tuples themselves, over those of each base cell by value.
     """
     dims, own = spec.dims, spec.relevant(df)
     state = State.over(own, spec, bins, low)
     by = Exact(spec) if exact else state
-    base = by.base(own) if exact else base_cells(df, spec, state)
-    base = materialise(base.withColumn("rid", F.monotonically_increasing_id()), "base")
+    cells = by.base(own) if exact else base_cells(df, spec, state)
+    base = materialise(cells.withColumn("rid", F.monotonically_increasing_id()), "base")
     if exact:
+        release(cells)
         r = by.merge(base.withColumn("gid", F.lit(0)), ["gid"]).select("n", "s", by.live.alias("live")).first()
         found = None if r is None else {"n": r["n"], "s": r["s"]}
         good, alive = (False, False) if r is None else (bool(state.rules.output.numpy(found)), r["live"])
