@@ -62,14 +62,14 @@ def passing(cells: DataFrame, state: State) -> DataFrame:
 
 
 def in_tasks(rows: DataFrame, state: State, order: tuple[str, ...], how: str) -> DataFrame:
-    """Passing proper descendants of the partitions that `rows` (gid, dims, m or summaries) make up.
+    """Passing proper descendants of the partitions that `rows` (gid, dims, summaries) make up.
 
     Each partition lies in one task, which takes many small ones at a time. A partition is addressed by a
     hash; should two share one, they share a batch, not a cell.
     """
     dims = state.spec.dims
     part = F.xxhash64("gid", *masked(dims, F.col("gid")))
-    own = ["m"] if how == "partition" else [*state.names, *(["ok"] if "ok" in rows.columns else [])]
+    own = [*state.names, *(["ok"] if "ok" in rows.columns else [])]
     numbers = [F.col(c).cast("long").alias(c) for c in own]
     laid = rows.select("gid", part.alias("part"), *dims, *numbers).repartition("part").sortWithinPartitions("gid", "part")
     schema = T.StructType([*[T.StructField(d, rows.schema[d].dataType) for d in dims], *[T.StructField(c, T.LongType()) for c in ("gid", "n", "s")]])

@@ -59,7 +59,7 @@ class Engine:
         return live | (sums["ok"] > 0) if "ok" in sums else live
 
     def partitions(self, at: np.ndarray, count: int, x: dict[str, np.ndarray], cells: dict[int, np.ndarray], codes: list[np.ndarray], first: int = 0) -> None:
-        """Tuples of `count` partitions, never merged: split by each later dim, test all parts, go on with the live ones."""
+        """Rows of `count` partitions, never merged: split by each later dim, test all parts, go on with the live ones."""
         for d in range(first, len(self.cards)):
             card, code = self.cards[d], codes[d - first]
             keys, to = grouped(at * card + code, count * card)
@@ -137,7 +137,7 @@ def coded(column: pa.ChunkedArray) -> tuple[np.ndarray, pa.Array]:
 
 
 def measures_of(table: pa.Table, rules: Rules, tuples: bool) -> dict[str, np.ndarray]:
-    """The summary columns of rows; of tuples without n, which is one each."""
+    """The summary columns of rows; of tuples (rows with m) without n, which is one each."""
     if tuples:
         m = table.column("m").to_numpy().astype(np.float64)
         x = {f.name: f.numpy({"m": m}) for f in rules.fields if f.name != "n"}
@@ -185,7 +185,7 @@ def local_cells(rules: Rules, dims: tuple[str, ...], order: tuple[str, ...], how
             own = {d: (codes[head], values) for d, (codes, values) in keys.items()}
             coding = [coded(table.column(d)) for d in free]
             engine = Engine(rules, [c for c, _ in coding], [len(v) for _, v in coding])
-            x, start = measures_of(table, rules, how == "partition"), {-1: np.arange(count)}
+            x, start = measures_of(table, rules, "m" in table.column_names), {-1: np.arange(count)}
             if how == "partition":
                 engine.partitions(at, count, x, start, engine.codes)
             else:
