@@ -2,19 +2,24 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
+from itertools import combinations
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..plans.lattice import bit
+from ..plans.lattice import bit, order_dims
 from ..runtime import materialise, release
 from ..spec import IcebergSpec
+from .state import State
 
 #: Ranges of values in which tuples of a base cell are counted before any is sorted.
 RANGES = 1024
+#: Combinations of values whose tops a cell gathers at once.
+TOGETHER = 512
 
 
 def best_of(rows: DataFrame, keys: list[str], k: int, largest: bool) -> DataFrame:
@@ -76,6 +81,46 @@ def topk_avg(df: DataFrame, spec: IcebergSpec, largest: bool = True) -> DataFram
     return got
 
 
+def reaching(facts: DataFrame, spec: IcebergSpec, vs: list[int]) -> DataFrame:
+    """(gid, dims, summaries of the output test, taken, top): every cell with its number of tuples that reach max(vs) and its
+    k largest tuples in descending order. These are NULL where k tuples reach max(vs), for there all means do.
+
+    `facts` (dims, m) is read twice: for base cells, and for tuples from the largest of vs on that k tuples of their base cell
+    reach. Then a row a cell is rolled up, a few dims at a time. Where k tuples of a cell reach max(vs), so do k of its
+    ancestors, which need no tops of it.
+    """
+    dims, k, most, m = spec.dims, spec.k, max(vs), F.col("m")
+    state = State(spec, prune=False)
+    upto = [F.when(F.count_if(m >= v) >= k, F.lit(v).cast(facts.schema["m"].dataType)) for v in sorted(set(vs), reverse=True)]
+    base = materialise(facts.groupBy(*dims).agg(*state.raw(), F.count_if(m >= most).alias("taken"), F.coalesce(*upto).alias("mn")), "base")
+    ends = base.where(F.col("taken") < k).select(*[F.col(d).alias(f"k_{d}") for d in dims], "mn")
+    same = reduce(lambda a, d: a & F.col(d).eqNullSafe(F.col(f"k_{d}")), dims, F.col("mn").isNull() | (m >= F.col("mn")))
+    near = materialise(facts.where("m IS NOT NULL").join(ends, same).select(*dims, "m"), "near")
+    sums, best = base_tops(near, dims, k)
+    tops = best.groupBy(*dims).agg(F.flatten(F.collect_list(F.array_repeat("m", F.col("c").cast("int")))).alias("top"))
+    rows = base.drop("mn").withColumn("top", F.lit(None).cast(tops.schema["top"].dataType))
+    rows = rows.unionByName(tops.select(*dims, *[F.lit(0).cast(rows.schema[x].dataType).alias(x) for x in (*state.names, "taken")], "top")).withColumn("gid", F.lit(0))
+    merged = [*state.merged(), F.sum("taken").alias("taken"), F.when(F.sum("taken") < k, F.slice(F.sort_array(F.flatten(F.collect_list("top")), asc=False), 1, k)).alias("top")]
+    order, cards = order_dims(base, dims)
+    steps: list[list[str]] = []
+    for d in order:  # at most three dims at once, and no more than TOGETHER combinations of their values
+        fits = steps and len(steps[-1]) < 3 and math.prod(cards[x] for x in (*steps[-1], d)) <= TOGETHER
+        steps[-1].append(d) if fits else steps.append([d])
+    for step in steps:
+        ups = [sum(c) for r in range(len(step) + 1) for c in combinations([bit(dims, d) for d in step], r)]
+        turn = rows.withColumn("up", F.explode(F.array(*map(F.lit, ups))))
+        keys = [["gid", *dims]]
+        if cards[step[0]] > TOGETHER:  # a dim by itself: no cell gathers the tops of so many values at once
+            turn = turn.withColumn("part", F.when(F.col("up") > 0, F.pmod(F.hash(step[0]), F.lit(int(cards[step[0]] ** 0.5)))))
+            keys.insert(0, ["part", *keys[0]])
+        rows = turn.withColumns({"gid": F.col("gid") + F.col("up"), **{d: F.when(F.col("up").bitwiseAND(bit(dims, d)) == 0, F.col(d)) for d in step}})
+        for on in keys:
+            rows = rows.groupBy(*on).agg(*merged)
+    got = materialise(rows, "reaching")
+    release(base, near, sums, best)
+    return got
+
+
 def topk_by_rank(df: DataFrame, spec: IcebergSpec) -> DataFrame:
     """The same by row_number over tuples."""
     own = exploded(spec.relevant(df), spec.dims).withColumn("one", F.explode(F.sequence(F.lit(1), F.col("c").cast("int"))))

@@ -5,16 +5,17 @@ from __future__ import annotations
 import re
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .functions.exact import topk_avg
+from .functions.exact import reaching
 from .functions.state import State
 from .operators.background import base_cells
 from .operators.prefix_tree import Tree, build_tree
 from .plans.lattice import parents
 from .runtime import CubeResult, materialise, release
-from .spec import BinSpec, IcebergSpec
+from .spec import BinSpec, Cond, IcebergSpec
 
 
 def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, low: float | None = None) -> DataFrame:
@@ -24,17 +25,44 @@ def bound_cells(df: DataFrame, spec: IcebergSpec, bins: BinSpec | None = None, l
     return cells.withColumn("live", state.live).withColumn("good", state.output).select("gid", *spec.dims, "n", "s", "live", "good")
 
 
+def top_sum(cells: DataFrame, cap: Column | None = None) -> Column:
+    """Sum of a cell's k largest tuples, of those under `cap` as of the cap."""
+    kind = cells.schema["top"].dataType.elementType
+    whole = kind if isinstance(kind, T.LongType) else T.DecimalType(38, 0)
+    return F.aggregate("top", F.lit(0).cast(whole), lambda a, x: (a + (x if cap is None else F.greatest(x, cap.cast(kind)))).cast(whole))
+
+
+def top_bound(cells: DataFrame, spec: IcebergSpec, v: float, bins: BinSpec) -> Column:
+    """The binned live test of 'mean >= v' from the k largest tuples of a cell with k tuples.
+
+    Bins above the one of the k-th largest hold none but tuples of the k largest, and the rest of these count as that bin's
+    upper end (its largest value, if that is kept): so the bound is a sum of max(x, end). No bins are kept for k = 1.
+    """
+    edges, kth = [spec.units(e) for e in bins.edges], F.get("top", F.lit(spec.k - 1))
+    if spec.k == 1:
+        return kth >= spec.units(v)
+    end = F.lit(edges[-1])
+    for upper, e in reversed(list(zip(edges, edges[1:], strict=False))):
+        end = F.when(kth >= e, F.lit(upper)).otherwise(end)
+    cap = F.array_max(F.filter("top", lambda x: x < end)) if bins.tight else end
+    return (kth >= edges[0]) | (top_sum(cells, cap) >= spec.units(v) * spec.k)
+
+
 def cell_counts(df: DataFrame, spec: IcebergSpec, vs: list[float], bins: BinSpec | None = None) -> DataFrame:
-    """v, all_cells, live_exact, live_binned, good_cells: one row per threshold of the mean; k is the spec's."""
-    of = lambda v: IcebergSpec.avg(spec.dims, spec.measure, v, spec.k)
-    df = materialise(df.select(*spec.dims, spec.measure), "facts")  # the joins run once, not once a threshold
-    tops = topk_avg(df, spec).agg(F.count(F.lit(1)).alias("all_cells"), *[F.count_if(F.col("top") >= spec.units(v) * spec.k).alias(f"e{i}") for i, v in enumerate(vs)])
-    exact = tops.select("all_cells", F.posexplode(F.array(*[f"e{i}" for i in range(len(vs))])).alias("i", "live_exact"))  # a row per threshold
-    binned = []
+    """v, all_cells, live_exact, live_binned, good_cells: one row per threshold of the mean; k is the spec's. One cube serves
+    all thresholds; rows without a measure are left out."""
+    whole = IcebergSpec(spec.dims, spec.measure, tuple(Cond("avg_ge", v) for v in vs), spec.k)
+    facts = materialise(whole.relevant(df), "facts")  # the joins run once
+    cells = reaching(facts, whole, [whole.units(v) for v in vs])
+    n, reached, rows = F.col("n"), F.col("taken") >= spec.k, []
     for i, v in enumerate(vs):
-        cells = bound_cells(df, of(v), bins)
-        binned.append(cells.agg(F.lit(i).alias("j"), F.lit(v).cast("int").alias("v"), F.count_if("live").alias("live_binned"), F.count_if("good").alias("good_cells")))
-    return exact.join(reduce(DataFrame.unionByName, binned), F.col("i") == F.col("j")).select("v", "all_cells", "live_exact", "live_binned", "good_cells")
+        at = whole.units(v)
+        tests = {"live_exact": reached | (top_sum(cells) >= at * spec.k), "live_binned": reached | top_bound(cells, whole, v, bins or BinSpec.relative(v)), "good_cells": F.col("s") >= n * F.lit(at)}
+        rows.append(F.struct(F.lit(v).cast("int").alias("v"), *[F.count_if((n >= spec.k) & x).alias(name) for name, x in tests.items()]).alias(f"v{i}"))
+    got = cells.agg(F.count(F.lit(1)).alias("all_cells"), *rows).select("all_cells", F.inline(F.array(*[f"v{i}" for i in range(len(vs))])))
+    got = materialise(got.select("v", "all_cells", "live_exact", "live_binned", "good_cells"), "counts")
+    release(facts, cells)
+    return got
 
 
 def bin_sweep(df: DataFrame, spec: IcebergSpec, v: float, counts: list[int], low: float = 0.0) -> DataFrame:

@@ -7,7 +7,7 @@ from icebergcube import measures
 from icebergcube.functions import exact
 from icebergcube.operators.level_wise import Exact
 from icebergcube.sources.datagen import synthetic
-from icebergcube.spec import Cond, IcebergSpec
+from icebergcube.spec import BinSpec, Cond, IcebergSpec
 from icebergcube.workloads import bound_gap, ratio
 
 DIMS = ("d1", "d2", "d3")
@@ -76,3 +76,42 @@ def test_quotients_over_no_cells(spark):
 def test_topk_of_no_rows(spark):
     empty = spark.createDataFrame([], "d1 int, d2 int, d3 int, price double")
     assert exact.topk_avg(empty, IcebergSpec(DIMS, "price", (Cond("avg_le", 1),), 2), False).count() == 0
+
+
+def test_counts_share_one_cube(spark, monkeypatch):
+    """However many thresholds, the written facts are read twice: for base cells and for the tuples that can be their best."""
+    seen, keep = spark.sparkContext.accumulator(0), measures.materialise
+
+    def watched(df, name):
+        def pass_on(batches):
+            for b in batches:
+                seen.add(b.num_rows)
+                yield b
+
+        step = keep(df, name)
+        if name == "facts":
+            path, step = step.work_path, step.mapInArrow(pass_on, step.schema)
+            step.work_path = path
+        return step
+
+    monkeypatch.setattr(measures, "materialise", watched)
+    df = synthetic(spark, 400, 3, 3, repeat_mode="none")
+    assert measures.cell_counts(df, IcebergSpec.avg(DIMS, "price", 1, 3), [100, 300, 500, 700]).count() == 4
+    assert seen.value == 800
+
+
+@pytest.mark.parametrize("k,vs,bins,together", [(3, [100, 700, 500, 950], None, 512), (9, [400, 900.005], None, 2), (5, [0, -3, 600], None, 3), (4, [500, 800], BinSpec.relative(800).tightened(), 512), (1, [300, 900], None, 1)])
+def test_counts_of_thresholds(spark, k, vs, bins, together, monkeypatch):
+    """Nulls in a dim and in the measure, ties on edges of bins, values under zero; dims rolled up together, alone and in parts."""
+    monkeypatch.setattr(exact, "TOGETHER", together)
+    df = synthetic(spark, 500, 3, 4, repeat_mode="none").withColumn("price", F.floor(F.col("price") / 5) * 5 - 50).withColumn("d2", F.when(F.col("d2") != 1, F.col("d2")))
+    df = df.withColumn("price", F.when(F.col("price") != 350, F.col("price"))).cache()
+    spec, want = IcebergSpec.avg(DIMS, "price", 1, k), []
+    for v in vs:
+        own = IcebergSpec.avg(DIMS, "price", v, k)
+        cells = measures.bound_cells(df, own, bins).agg(F.count(F.lit(1)), F.count_if("live"), F.count_if("good")).first()
+        want.append((int(v), cells[0], exact.topk_by_rank(df, own).where(F.col("top") >= own.units(v) * k).count(), cells[1], cells[2]))
+    got = measures.cell_counts(df, spec, vs, bins)
+    assert got.columns == ["v", "all_cells", "live_exact", "live_binned", "good_cells"]
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+    assert any(0 < w[2] < w[1] for w in want)
